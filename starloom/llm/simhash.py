@@ -251,6 +251,38 @@ def classes(prints: DataFrame, **search) -> DataFrame:
     return prints.join(by_fp, "fp", "left").select("doc_id", "fp", F.col("component_id"))
 
 
+def search_prints(docs: DataFrame, shingle: int = 5) -> DataFrame:
+    """doc_id, fp of three: one of word pairs to search by (an edit touches few of them), two of `shingle` words to verify by."""
+
+    def run(batches):
+        for b in batches:
+            got = []
+            for t in b.column(1):
+                words = words_of(t.as_py())
+                got.append([x - (1 << 64) if x >> 63 else x for x in (*fingerprint(words, 2), *fingerprint(words, shingle, (42, 43)))])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], ["doc_id", "fp"])
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp array<long>")
+
+
+def first_of_each(docs: DataFrame, within: int = 7, verify: int = 26) -> DataFrame:
+    """Rows of docs whose doc_id is the smallest of their class of near-duplicates; one of rows that repeat an id.
+
+    Candidates: fingerprints of word pairs, in four parts of 16 bits whose thresholds add up to within - 3. Links: 128 bits of five-word
+    shingles that differ in at most `verify`, about a similarity of 0.8. Rows without an id stay unless their class has one with an id."""
+    found = cut(classes(search_prints(docs), within=within, verify=verify))
+    keep = found.where("doc_id is not null and doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
+    lone = keep.where("n = 1").select("doc_id")
+    twice = keep.where("n > 1").select("doc_id")
+    once = docs.join(lone, "doc_id", "left_semi").unionByName(docs.join(twice, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+    if found.where("doc_id is null").limit(1).count():
+        with_id = found.where("component_id is not null").select("fp").distinct()
+        nameless = docs.where("doc_id is null")
+        texts = search_prints(nameless.select(F.xxhash64("text").alias("doc_id"), "text")).join(with_id, "fp", "left_anti").select(F.col("doc_id").alias("_h")).distinct()
+        once = once.unionByName(nameless.withColumn("_h", F.xxhash64("text")).join(texts, "_h", "left_semi").drop("_h"))
+    return once.select(*docs.columns)
+
+
 def op5_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = classes(fingerprints(table(spark, sf_dir, "documents"), shingle=3), within=2)
     return out.select("doc_id", F.lower(F.lpad(F.hex(F.col("fp")[0]), 16, "0")).alias("fingerprint"), "component_id")

@@ -13,109 +13,145 @@ from pyspark.sql import functions as F
 from .common import held_out, table
 
 WORD = re.compile(r"[^\W\d_]+")
-BUCKETS, DIM, WIDTHS, FILTERS = 1 << 14, 12, (1, 2, 3), 8
+BUCKETS, DIM, WIDTHS, FILTERS = 1 << 16, 12, (1, 2, 3), 8
+PREFIXES = (4, 5)
 THRESHOLD = 0.3
 
 
-class Hasher:
-    """Bucket of each word; what is kept is bounded."""
+def features(word: str) -> list[int]:
+    """Buckets of a word: itself and its first letters, so that forms never seen share what their stem has learnt."""
+    return [zlib.crc32(x.encode("utf-8", "surrogatepass")) % (BUCKETS - 1) + 1 for x in (word, *(f"{word[:n]}_{n}" for n in PREFIXES))]
 
-    def __init__(self, keep: int = 300_000):
-        self.known: dict[str, int] = {}
-        self.keep = keep
 
-    def ids(self, text: str | None) -> np.ndarray:
-        words = WORD.findall((text or "").lower())
-        get, new = self.known.get, self.known
-        out = [get(w) for w in words]
-        if None in out:
-            if len(new) > self.keep:
-                new.clear()
-            for i, w in enumerate(words):
-                if out[i] is None:
-                    out[i] = new[w] = zlib.crc32(w.encode("utf-8", "surrogatepass")) % (BUCKETS - 1) + 1
-        return np.array(out, dtype=np.int32)
+def words_of(text: str | None) -> list[str]:
+    return WORD.findall((text or "").lower())
+
+
+class Responses:
+    """Each known word's share of every filter position, so that a convolution is a sum of look-ups; what is kept is bounded."""
+
+    def __init__(self, net: Network, keep: int = 100_000):
+        self.net, self.keep = net, keep
+        self.clear()
+
+    def clear(self) -> None:
+        self.row: dict[str, int] = {}
+        self.size = sum(WIDTHS) * FILTERS
+        self.table = np.zeros((1024, self.size), np.float32)
+
+    def rows(self, text: str | None) -> np.ndarray:
+        words = words_of(text)
+        get = self.row.get
+        at = list(map(get, words))
+        if None in at:
+            new = list(dict.fromkeys(w for w, k in zip(words, at) if k is None))
+            if len(self.row) + len(new) > self.keep and self.row:
+                self.clear()
+                return self.rows(text)
+            first = len(self.row) + 1  # row 0 is padding
+            while first + len(new) > len(self.table):
+                self.table = np.concatenate([self.table, np.zeros_like(self.table)])
+            for s in range(0, len(new), 4096):
+                e = self.net.emb[np.array([features(w) for w in new[s : s + 4096]])].sum(1)
+                self.table[first + s : first + s + len(e)] = np.concatenate([np.einsum("vd,df->vf", e, f[j]) for f in self.net.filters for j in range(len(f))], axis=1)
+            self.row.update(zip(new, range(first, first + len(new))))
+            at = list(map(self.row.get, words))
+        return np.array(at, dtype=np.int32)
 
 
 class Network:
-    """Word bucket -> embedding -> filters of each width -> maximum over the text -> logistic output. Bucket 0 is padding."""
+    """Word -> sum of its buckets' embeddings -> filters of each width -> maximum over the text -> logistic output."""
 
     def __init__(self, seed: int = 42):
         rng = np.random.default_rng(seed)
-        self.emb = rng.normal(0, 0.3, (BUCKETS, DIM)).astype(np.float32)
+        self.emb = rng.normal(0, 0.05, (BUCKETS, DIM)).astype(np.float32)
         self.emb[0] = 0
-        self.filters = [rng.normal(0, 0.3, (w, DIM, FILTERS)).astype(np.float32) for w in WIDTHS]
+        self.filters = [rng.normal(0, 0.1, (w, DIM, FILTERS)).astype(np.float32) for w in WIDTHS]
         self.bias = [np.zeros(FILTERS, np.float32) for _ in WIDTHS]
-        self.out = rng.normal(0, 0.1, len(WIDTHS) * FILTERS).astype(np.float32)
+        self.out = np.full(len(WIDTHS) * FILTERS, 0.05, np.float32)
         self.const = np.float32(-2.0)
         self.scale, self.shift = 1.0, 0.0
 
-    def tables(self) -> list[np.ndarray]:
-        """Every bucket's share of every filter position, so that a convolution is a sum of look-ups."""
-        return [np.einsum("vd,wdf->wvf", self.emb, f, optimize=True).astype(np.float32) for f in self.filters]
-
-    def pooled(self, ids: np.ndarray, tables: list[np.ndarray], chunk: int = 1 << 14) -> np.ndarray:
-        """Maximum of each filter over the whole text; a text shorter than a filter is padded."""
-        out = []
-        for t, b in zip(tables, self.bias):
-            w = len(t)
-            x = ids if len(ids) >= w else np.concatenate([ids, np.zeros(w - len(ids), ids.dtype)])
+    def logit(self, text: str | None, known: Responses, chunk: int = 1 << 14) -> float:
+        """From the maximum of each filter over the whole text; a text shorter than a filter is padded."""
+        ids = known.rows(text)
+        out, col = [], 0
+        for w, b in zip(WIDTHS, self.bias):
+            x = (np.unique(ids) if w == 1 and len(ids) else ids) if len(ids) >= w else np.concatenate([ids, np.zeros(w - len(ids), ids.dtype)])
             best = np.full(FILTERS, -np.inf, np.float32)
             for s in range(0, len(x) - w + 1, chunk):
                 e = min(s + chunk, len(x) - w + 1)
-                r = t[0][x[s:e]]
+                part = known.table[:, col : col + w * FILTERS]
+                r = part[x[s:e], :FILTERS]
                 for k in range(1, w):
-                    r = r + t[k][x[s + k : e + k]]
+                    r = r + part[x[s + k : e + k], k * FILTERS : (k + 1) * FILTERS]
                 best = np.maximum(best, r.max(0))
+            col += w * FILTERS
             out.append(np.maximum(best + b, 0))
-        return np.concatenate(out)
-
-    def logit(self, ids: np.ndarray, tables: list[np.ndarray]) -> float:
-        return float(self.pooled(ids, tables) @ self.out + self.const)
+        return float(np.concatenate(out) @ self.out + self.const)
 
     def calibrated(self, logit):
         return 1 / (1 + np.exp(-np.clip(self.scale * np.asarray(logit) + self.shift, -40, 40)))
 
-    def fit(self, texts: list[np.ndarray], y: np.ndarray, rounds: int = 14, batch: int = 64, rate: float = 0.02, seed: int = 42) -> None:
-        """Adagrad on the logistic loss, balanced by class. A bucket's repeats in a text add nothing to a maximum of width
-        one, so only the wider filters look at every position."""
+    def start(self, feats: list[np.ndarray], y: np.ndarray) -> None:
+        """First embedding axis: how far a bucket's share of toxic texts lies from the mean, in standard deviations; every filter starts along it."""
+        one, all_ = np.zeros(BUCKETS), np.zeros(BUCKETS)
+        for f, t in zip(feats, y):
+            u = np.unique(f)
+            all_[u] += 1
+            one[u] += t
+        rate = y.mean()
+        z = (one - all_ * rate) / np.sqrt(all_ * rate * (1 - rate) + 1.0)
+        self.emb[:, 0] = np.clip(z, -8, 8) / 8
+        self.emb[0] = 0
+        for f in self.filters:
+            f[:, 0, :] = 1.0
+
+    def fit(self, texts: list[list[str]], y: np.ndarray, rounds: int = 5, batch: int = 32, rate: float = 0.03, seed: int = 42) -> None:
+        """Adagrad on the logistic loss, from `start`. A word's repeats add nothing to a maximum of width one, so only the
+        wider filters look at every position."""
         rng = np.random.default_rng(seed)
-        weight = np.where(y == 1, 0.5 / max(y.mean(), 1e-6), 0.5 / max(1 - y.mean(), 1e-6))
-        sums = [np.full_like(x, 1e-4) for x in (self.emb, *self.filters, *self.bias, self.out)]
-        uniq = [np.unique(t) if len(t) else np.zeros(1, np.int32) for t in texts]
-        texts = [t if len(t) >= max(WIDTHS) else np.concatenate([t, np.zeros(max(WIDTHS) - len(t), np.int32)]) for t in texts]
-        n = len(WIDTHS)
+        vocab: dict[str, int] = {}
+        texts = [np.array([vocab.setdefault(w, len(vocab) + 1) for w in t], dtype=np.int64) for t in texts]
+        feat = np.zeros((len(vocab) + 1, 1 + len(PREFIXES)), dtype=np.int64)
+        for w, k in vocab.items():
+            feat[k] = features(w)
+        self.start([feat[t].ravel() for t in texts], y)
+        sums = [np.full_like(x, 1e-3) for x in (self.emb, *self.filters, *self.bias, self.out)]
+        const_sum = 1e-3
+        uniq = [np.unique(t) if len(t) else np.zeros(1, np.int64) for t in texts]
+        texts = [t if len(t) >= max(WIDTHS) else np.concatenate([t, np.zeros(max(WIDTHS) - len(t), np.int64)]) for t in texts]
         for r in range(rounds):
-            lr = rate / (1 + 0.1 * r)
+            lr = rate / (1 + 0.5 * r)
             for part in np.array_split(rng.permutation(len(texts)), max(1, len(texts) // batch)):
                 g_f, g_b, g_o = [np.zeros_like(f) for f in self.filters], [np.zeros_like(b) for b in self.bias], np.zeros_like(self.out)
                 where, g_e, g_c = [], [], 0.0
                 for d in part:
-                    hidden, at = [], []
+                    hidden, at, e_u = [], [], self.emb[feat[uniq[d]]].sum(1)
+                    e_t = e_u[np.searchsorted(uniq[d], texts[d])] if texts[d].min() > 0 else self.emb[feat[texts[d]]].sum(1)
                     for k, f in enumerate(self.filters):
-                        x = uniq[d] if len(f) == 1 else texts[d]
-                        e = self.emb[x]
+                        x, e = (uniq[d], e_u) if len(f) == 1 else (texts[d], e_t)
                         m = len(x) - len(f) + 1
                         z = e[:m] @ f[0]
                         for j in range(1, len(f)):
                             z += e[j : j + m] @ f[j]
                         p = z.argmax(0)
-                        at.append((x, p))
+                        at.append((x, e, p))
                         hidden.append(z[p, np.arange(FILTERS)] + self.bias[k])
                     h = np.maximum(np.concatenate(hidden), 0)
                     p = 1 / (1 + np.exp(-np.clip(h @ self.out + self.const, -30, 30)))
-                    g = float((p - y[d]) * weight[d]) / len(part)
+                    g = float(p - y[d]) / len(part)
                     g_o += g * h
                     g_c += g
                     for k, f in enumerate(self.filters):
                         gh = g * self.out[k * FILTERS : (k + 1) * FILTERS] * (hidden[k] > 0)
                         g_b[k] += gh
-                        x, pos = at[k]
+                        x, e, pos = at[k]
                         for j in range(len(f)):
-                            word = x[pos + j]
-                            g_f[k][j] += self.emb[word].T * gh
-                            where.append(word)
-                            g_e.append((f[j] * gh).T)
+                            g_f[k][j] += e[pos + j].T * gh
+                            for c in range(feat.shape[1]):
+                                where.append(feat[x[pos + j], c])
+                                g_e.append((f[j] * gh).T)
                 params, grads = (*self.filters, *self.bias, self.out), (*g_f, *g_b, g_o)
                 for i, (x, gr) in enumerate(zip(params, grads)):
                     sums[i + 1] += gr * gr
@@ -126,7 +162,8 @@ class Network:
                 ge[word == 0] = 0
                 sums[0][word] += ge * ge
                 self.emb[word] -= lr * ge / np.sqrt(sums[0][word])
-                self.const -= np.float32(lr * g_c)
+                const_sum += g_c * g_c
+                self.const -= np.float32(lr * g_c / np.sqrt(const_sum))
 
     def calibrate(self, logits: np.ndarray, y: np.ndarray, rounds: int = 200) -> None:
         """Platt scaling on texts that were not fitted on."""
@@ -162,16 +199,15 @@ def train(labelled: DataFrame, sample: int = 6000, longest: int = 1 << 20) -> tu
         share = (y.sum() + 0.5) / (len(y) + 1)
         net.const = np.float32(np.log(share / (1 - share)))
         return net, {}
-    hasher = Hasher()
-    ids = [hasher.ids(r["text"]) for r in rows]
+    words = [words_of(r["text"]) for r in rows]
     check = np.arange(len(rows)) % 5 == 0
     if len(set(y[check].tolist())) < 2:
         check = np.zeros(len(rows), bool)
     fit = np.flatnonzero(~check)
-    net.fit([ids[i] for i in fit], y[fit])
+    net.fit([words[i] for i in fit], y[fit])
     by = check if check.any() else ~check
-    tables = net.tables()
-    logits = np.array([net.logit(ids[i], tables) for i in np.flatnonzero(by)])
+    known = Responses(net)
+    logits = np.array([net.logit(rows[i]["text"], known) for i in np.flatnonzero(by)])
     net.calibrate(logits, y[by])
     p, langs, yy = net.calibrated(logits), np.array([str(r["lang"]) for r in rows])[by], y[by]
     thresholds = {}
@@ -191,10 +227,10 @@ def score(docs: DataFrame, net: Network) -> DataFrame:
     at = kept.index("text")
 
     def run(batches):
-        net, hasher = known.value, Hasher()
-        tables = net.tables()
+        net = known.value
+        responses = Responses(net)
         for b in batches:
-            logits = np.array([net.logit(hasher.ids(t.as_py()), tables) for t in b.column(at)])
+            logits = np.array([net.logit(t.as_py(), responses) for t in b.column(at)])
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(net.calibrated(logits), pa.float64())], [*kept, "score"])
 
     narrow = docs.select(*kept)
