@@ -22,8 +22,8 @@ def _bits(hashes: np.ndarray) -> np.ndarray:
     return total
 
 
-def fingerprint(words: list[bytes], shingle: int, seeds: tuple[int, ...] = (42,)) -> list[int]:
-    """One unsigned 64-bit fingerprint per seed of the words' shingles, repeats included; no words: zero.
+def fingerprint(words: list[bytes], shingle: int, seeds: tuple[int, ...] = (42,), repeats: bool = True) -> list[int]:
+    """One unsigned 64-bit fingerprint per seed of the words' shingles, with or without repeats; no words: zero.
 
     A bit is set if it is set in over half of the shingles' XXH64 hashes. Fewer words than a shingle: the whole sequence is one."""
     if not words:
@@ -32,6 +32,8 @@ def fingerprint(words: list[bytes], shingle: int, seeds: tuple[int, ...] = (42,)
         grams = [b" ".join(words)]
     else:
         grams = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)))))
+    if not repeats:
+        grams = list(set(grams))
     out = []
     for seed in seeds:
         digest = xxhash.xxh64_intdigest
@@ -259,7 +261,7 @@ def search_prints(docs: DataFrame, shingle: int = 5) -> DataFrame:
             got = []
             for t in b.column(1):
                 words = words_of(t.as_py())
-                got.append([x - (1 << 64) if x >> 63 else x for x in (*fingerprint(words, 2), *fingerprint(words, shingle, (42, 43)))])
+                got.append([x - (1 << 64) if x >> 63 else x for x in (*fingerprint(words, 2, repeats=False), *fingerprint(words, shingle, (42, 43), repeats=False))])
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], ["doc_id", "fp"])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp array<long>")
