@@ -15,7 +15,7 @@ from starloom.llm.common import cut, shared_dir, table
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score stays under the threshold; the classifier learns from labelled rows that aren't held out."""
-    net, _ = toxicity.train(toxicity.labelled_rows(docs, table(spark, sf_dir, "labels")))
+    net, _ = toxicity.train(docs, table(spark, sf_dir, "labels"))
     return toxicity.score(docs.select(*docs.columns), net).where(F.col("score") < toxicity.THRESHOLD).select(*docs.columns)
 
 

@@ -181,17 +181,21 @@ class Network:
         self.scale, self.shift = float(max(a, 1e-3)), float(b)
 
 
-def train(labelled: DataFrame, sample: int = 6000, longest: int = 1 << 20) -> tuple[Network, dict[str, float]]:
-    """A network and a threshold for each language, from (text, lang, toxic) rows.
-
-    The fit uses at most `sample` labelled rows (those with the smallest hash of their text; rows whose text exceeds `longest` characters aren't fitted on, but are scored whole).
-    A fifth of them only calibrates: scores become probabilities, and each language's threshold is the one with the best F1 there (0.3 where it
-    has fewer than 20 toxic rows). No labelled rows of both classes: all scores are the share of toxic rows."""
+def train(docs: DataFrame, labels: DataFrame, sample: int = 6000, longest: int = 20_000) -> tuple[Network, dict[str, float]]:
+    """A network and a threshold for each language, from docs (doc_id, text, lang) and labels (doc_id, toxic) that may be learnt from.
+
+    The fit uses at most `sample` labelled documents, those with the smallest hash of their id (chosen among the narrow labels, so that no other
+    text moves); texts of over `longest` characters aren't fitted on, but are scored whole. A fifth of them only calibrates: scores become
+    probabilities, and each language's threshold is the one with the best F1 there (0.3 where it has fewer than 20 toxic rows). No labelled rows of both classes: all scores are the share of toxic rows."""
+    pick = (
+        labels.where(~held_out()).where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
+        .orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
+    )
     rows = (
-        labelled.where("toxic is not null and text is not null").where(F.length("text") <= longest)
-        .select("text", "lang", F.col("toxic").cast("int").alias("toxic"))
-        .orderBy(F.xxhash64("text"), "toxic").limit(sample).collect()
+        docs.where("text is not null").where(F.length("text") <= longest).select("doc_id", "text", "lang")
+        .join(F.broadcast(pick), "doc_id").limit(2 * sample).collect()  # repeated ids may give more rows than ids
     )
+    rows = sorted(rows, key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"], r["text"]))
     net = Network()
     y = np.array([min(max(r["toxic"], 0), 1) for r in rows], dtype=float)
     if len(rows) < 10 or len(set(y.tolist())) < 2:
@@ -238,14 +242,9 @@ def score(docs: DataFrame, net: Network) -> DataFrame:
     return narrow.mapInArrow(run, f"{kinds}, score double")
 
 
-def labelled_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Text, language and label of documents that may be learnt from."""
-    return docs.where(~held_out()).select("doc_id", "text", "lang").join(labels.select("doc_id", "toxic"), "doc_id")
-
-
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    net, by_lang = train(labelled_rows(docs, table(spark, sf_dir, "labels")))
+    net, by_lang = train(docs, table(spark, sf_dir, "labels"))
     out = score(docs.select("doc_id", "text"), net)
     return out.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
