@@ -134,20 +134,77 @@ def allocate(values: np.ndarray, cost: np.ndarray, total: int, most: int, probe:
     return out
 
 
-def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, light: int = 256, block: int = 1024, sample: int = 4096) -> DataFrame:
+def linked(batches, width: int, verify: int, most_pairs: int = 1 << 21):
+    """Edges (a, b) from rows sorted by group (key, bi, bp) and role: within a group every probe row meets every index row.
+
+    Pairs are compared in slices of at most about `most_pairs` and only their spanning forest is kept, so neither memory nor
+    output grows with the square of a group."""
+
+    def compare(x):
+        start = np.flatnonzero(np.r_[True, (x[:3, 1:] != x[:3, :-1]).any(0)])
+        group = np.repeat(np.arange(len(start)), np.diff(np.r_[start, x.shape[1]]))
+        n_index = np.bincount(group, weights=x[3] == 0, minlength=len(start)).astype(np.int64)
+        probes = np.flatnonzero((x[3] == 1) & (n_index[group] > 0))
+        per = n_index[group[probes]]
+        ends = np.cumsum(per)
+        lo = 0
+        while lo < len(probes):
+            hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + most_pairs, side="right")))
+            p, n = probes[lo:hi], per[lo:hi]
+            b = np.repeat(p, n)
+            a = np.repeat(start[group[p]], n) + np.arange(len(b)) - np.repeat(np.cumsum(n) - n, n)
+            off = sum(np.bitwise_count((x[5 + k, a] ^ x[5 + k, b]).view(U64)).astype(np.int16) for k in range(width))
+            near = (off <= verify) & (x[4, a] != x[4, b])
+            if near.any():
+                yield forest(a[near], b[near], x[4], x[4])
+            lo = hi
+
+    edges, held, rest = [], 0, None
+
+    def settle():
+        if not edges:
+            return []
+        a, b = (np.concatenate([e[i] for e in edges]) for i in (0, 1))
+        return [forest(np.arange(len(a)), np.arange(len(b)), a, b)]
+
+    def rows(batches):
+        for x in batches:
+            yield np.stack([np.asarray(x.column(i).to_numpy(zero_copy_only=False)).astype(np.int64) for i in range(5 + width)])
+        yield None
+
+    for x in rows(batches):
+        if x is not None:
+            x = x if rest is None else np.concatenate([rest, x], axis=1)
+            new = np.flatnonzero((x[:3, 1:] != x[:3, :-1]).any(0))
+            at = int(new[-1]) + 1 if len(new) else 0
+            x, rest = x[:, :at], x[:, at:]
+        else:
+            x = rest
+        if x is not None and x.shape[1]:
+            for e in compare(x):
+                edges.append(e)
+                held += len(e[0])
+            if held > 1 << 20:
+                edges = settle()
+                held = len(edges[0][0])
+    for a, b in settle():
+        yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+
+def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, block: int = 512, sample: int = 4096) -> DataFrame:
     """Edges (a, b) that connect all nodes whose first fingerprints differ in at most `within` bits.
 
-    nodes: node, fp (array of longs; fp[0] is searched by, and the last one is verified with at most `verify` bits,
-    `within` by default); one row per distinct fp. Every pair within reach is compared: thresholds of a fingerprint's parts add up
-    to within - parts + 1, so at least one part of any such pair is found by its probe. Values with at most `light`
-    index rows are joined; larger ones are refined by a second part where all the other parts' budget allows it, and what
-    is still larger is compared in blocks of `block` x `block` that give a spanning forest, never all pairs.
+    nodes: node, fp (array of longs; fp[0] is searched by, and is verified with at most `verify` bits, `within` by default; where there
+    are more, those are verified instead); one row per distinct fp. Every pair within reach is compared: thresholds of a fingerprint's parts add up
+    to within - parts + 1, so at least one part of any such pair is found by its probe. A value with over `block` index rows
+    is refined by a second part where the other parts' budget allows it, and what is still larger is compared in blocks of `block` x `block`.
     On the driver: a sample of at most `sample` fingerprints and parts x 65,536 counts.
     """
     spark = nodes.sparkSession
     verify = within if verify is None else verify
     refine = within < parts - 1
-    width = len(nodes.select("fp").head()[0]) if nodes.head(1) else 1
+    first = nodes.select("fp").head(1)
+    width = len(first[0][0]) if first else 1
     some = np.array([r[0] for r in nodes.select(F.col("fp")[0], "node").orderBy(F.xxhash64("node")).limit(sample).collect()], dtype=np.int64).view(U64)
     order = group_bits(some, parts)
 
@@ -164,6 +221,8 @@ def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, ver
     known = spark.sparkContext.broadcast((order, hist, expected(hist, most)))
     masks = balls(most)
     total = within - parts + 1
+    sig = [f"s{k}" for k in range(0 if width == 1 else 1, width)]
+    names = ["key", "role", "heavy", "node", *sig]
 
     def emit(batches):
         order, hist, cost = known.value
@@ -172,19 +231,17 @@ def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, ver
             fps = np.array(b.column(1).to_pylist(), dtype=np.int64).reshape(len(node), -1)
             v = split_parts(fps[:, 0].copy().view(U64), order, parts)
             t = allocate(v, cost, total, most, 1.0)
-            rows = []  # role, row, key, heavy
+            rows = []  # role, rows, keys, heavy
 
             def put(role, who, i, value):
-                heavy = hist[i][value] > light
+                heavy = hist[i][value] > block
+                some = heavy if role == 0 else heavy | (hist[i][value] > 0)  # probes of values that nothing has find nothing
+                heavy, who, value = heavy[some | (role == 0)], who[some | (role == 0)], value[some | (role == 0)]
                 key = value | (i << PART_BITS)
                 rows.append((role, who[~heavy], key[~heavy], False))
                 who, key = who[heavy], key[heavy]
-                if not len(who):
-                    return
                 if refine:
-                    for j in range(parts):
-                        if j != i:
-                            rows.append((role, who, key | ((j + 1) << 20) | (v[who, j] << 24), True))
+                    rows.extend((role, who, key | ((j + 1) << 20) | (v[who, j] << 24), True) for j in range(parts) if j != i)
                 else:
                     rows.append((role, who, key, True))
 
@@ -193,52 +250,27 @@ def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, ver
                 put(0, all_rows, i, v[:, i])
                 for d, m in enumerate(masks):
                     who = np.flatnonzero(t[:, i] >= d)
-                    if len(who):
-                        put(1, np.repeat(who, len(m)), i, (v[who, i][:, None] ^ m).ravel())
+                    put(1, np.repeat(who, len(m)), i, (v[who, i][:, None] ^ m).ravel())
             rows = [r for r in rows if len(r[1])]
             if not rows:
                 continue
             who = np.concatenate([r[1] for r in rows])
             size = [len(r[1]) for r in rows]
             full = [pa.array(np.concatenate([r[2] for r in rows])), pa.array(np.repeat([r[0] for r in rows], size).astype(np.int32)), pa.array(np.repeat([r[3] for r in rows], size)), pa.array(node[who])]
-            full += [pa.array(fps[who, k]) for k in range(0 if width == 1 else 1, width)]
+            full += [pa.array(fps[who, int(s[1:])]) for s in sig]
             for s in range(0, len(who), 1 << 16):
                 yield pa.RecordBatch.from_arrays([x.slice(s, 1 << 16) for x in full], names)
 
-    sig = [f"s{k}" for k in range(0 if width == 1 else 1, width)]
-    names = ["key", "role", "heavy", "node", *sig]
     rows = nodes.select("node", "fp").mapInArrow(emit, "key long, role int, heavy boolean, node long, " + ", ".join(f"{s} long" for s in sig))
-    any_heavy = bool((hist > light).any())
-    rows = cut(rows) if any_heavy else rows
-
-    def joined(index, probe):
-        off = sum((F.bit_count(F.col(f"x.{s}").bitwiseXOR(F.col(f"y.{s}"))) for s in sig), F.lit(0))
-        on = (F.col("x.key") == F.col("y.key")) & (F.col("y.node") < F.col("x.node")) & (off <= verify)
-        return index.alias("x").join(probe.alias("y"), on).select(F.col("y.node").alias("a"), F.col("x.node").alias("b"))
-
-    few = rows.where("not heavy")
-    links = joined(few.where("role = 0"), few.where("role = 1"))
-    if not any_heavy:
-        return links
-
-    many = rows.where("heavy")
-    big = many.where("role = 0").groupBy("key").count().where(F.col("count") > light).select("key")
-
-    def compare(pdf):
-        import pandas as pd
-
-        x, y = pdf[pdf.role == 0], pdf[pdf.role == 1]
-        off = sum(np.bitwise_count(x[s].to_numpy().view(U64)[:, None] ^ y[s].to_numpy().view(U64)[None, :]).astype(np.int16) for s in sig)
-        a, b = np.nonzero(off <= verify)
-        xn, yn = x.node.to_numpy(), y.node.to_numpy()
-        differ = xn[a] != yn[b]
-        p, q = forest(a[differ], b[differ], xn, yn)
-        return pd.DataFrame({"a": p, "b": q})
-
-    if refine:
-        links = links.unionByName(joined(many.where("role = 0").join(big, "key", "left_anti"), many.where("role = 1").join(big, "key", "left_anti")))
-    dense = blocked(many.join(big, "key", "left_semi"), block).groupBy("key", "bi", "bp").applyInPandas(compare, "a long, b long")
-    return links.unionByName(dense)
+    if (hist > block).any():
+        rows = cut(rows)
+        few, many = rows.where("not heavy"), blocked(rows.where("heavy"), block)
+        rows = few.withColumns({"bi": F.lit(0).cast("long"), "bp": F.lit(0).cast("long")}).unionByName(many.select(*few.columns, "bi", "bp"))
+    else:
+        rows = rows.withColumns({"bi": F.lit(0).cast("long"), "bp": F.lit(0).cast("long")})
+    rows = rows.repartition("key", "bi", "bp").sortWithinPartitions("key", "bi", "bp", "role")
+    n_sig = len(sig)
+    return rows.select("key", "bi", "bp", "role", "node", *sig).mapInArrow(lambda batches: linked(batches, n_sig, verify), "a long, b long")
 
 
 def classes(prints: DataFrame, **search) -> DataFrame:
