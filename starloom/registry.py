@@ -2,10 +2,336 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from .functions import similarity as sim
+from .model import SearchConfig, StarQuery
+from .operators import baselines, bounded, general, relational, scoring, slot_lists, star
+from .plans import metrics, workloads as wl
+from .sources.graphs import COMMERCE_SQL, build_activity_graph, build_commerce_graph, build_content_graph
+from .streaming import events
+
+CFG = SearchConfig()
+LOOSE = CFG.with_(injective=False, pruning="sum")
+S = StarQuery.from_graph
+Q: dict = {}
+SQL: dict[str, str] = {}
+
+
+def key(name: str, f, sql: str | None = None) -> None:
+    Q[name] = f
+    if sql:
+        SQL[name] = sql
+
+
+def _star(name: str, q, k: int = 20, cfg: SearchConfig = CFG, oracle: SearchConfig | None = None, **more) -> None:
+    key(name, lambda spark, d: star.star_topk(build_commerce_graph(spark, d), S(q), k, cfg, **more), star.star_sql(S(q), k, oracle or cfg, COMMERCE_SQL))
+
+
+def _general(name: str, q, run, k: int = 20, cfg: SearchConfig = CFG, sql: bool = True) -> None:
+    key(name, lambda spark, d: run(build_commerce_graph(spark, d), q, k, cfg), general.exact_sql(q, k, cfg, COMMERCE_SQL) if sql else None)
+
+
+G = lambda body: f"WITH {COMMERCE_SQL}\n{body}"
+
+# graph
+key("kg_nodes_commerce", lambda s, d: build_commerce_graph(s, d).nodes.select("node_id", "node_type", "label"), G("SELECT node_id, node_type, label FROM nodes"))
+key("kg_edges_commerce", lambda s, d: build_commerce_graph(s, d).edges.select("src", "dst", "relation"), G("SELECT src, dst, relation FROM edges"))
+key("kg_degree", lambda s, d: build_commerce_graph(s, d).adj.groupBy("node_id").agg(F.count("*").alias("degree")), G("SELECT node_id, count(*)::BIGINT AS degree FROM adj GROUP BY node_id"))
+key(
+    "kg_relation_stats",
+    lambda s, d: build_commerce_graph(s, d).edges.groupBy("relation").agg(F.count("*").alias("n"), F.count_distinct("src").alias("n_src"), F.count_distinct("dst").alias("n_dst"), F.min("src").alias("lo"), F.max("dst").alias("hi")),
+    G("SELECT relation, count(*)::BIGINT AS n, count(DISTINCT src)::BIGINT AS n_src, count(DISTINCT dst)::BIGINT AS n_dst, min(src) AS lo, max(dst) AS hi FROM edges GROUP BY relation"),
+)
+key(
+    "kg_content_edges", lambda s, d: build_content_graph(s, d).edges.select("src", "dst", "relation"),
+    "SELECT DISTINCT 11000000000 + doc_id AS src, 12000000000 + dense_rank() OVER (ORDER BY source) AS dst, 'has_source' AS relation FROM documents WHERE source IS NOT NULL"
+    " UNION ALL SELECT DISTINCT 11000000000 + doc_id, 13000000000 + dense_rank() OVER (ORDER BY lang), 'in_lang' FROM documents WHERE lang IS NOT NULL"
+    " UNION ALL SELECT DISTINCT 15000000000 + page_id, 16000000000 + dense_rank() OVER (ORDER BY regexp_extract(url, '://([^/?#]*)', 1)), 'on_host' FROM pages WHERE url IS NOT NULL"
+    " UNION ALL SELECT DISTINCT 22000000000 + vec_id, 23000000000 + dense_rank() OVER (ORDER BY label), 'labelled' FROM embeddings WHERE label IS NOT NULL"
+    " UNION ALL SELECT DISTINCT 18000000000 + conv_id, 19000000000 + dense_rank() OVER (ORDER BY role), 'spoken_by' FROM conversations WHERE role IS NOT NULL",
+)
+key("kg_activity_edges", lambda s, d: build_activity_graph(s, d).edges.select("src", "dst", F.col("weight").cast("long").alias("n")), "SELECT 20000000000 + user_id AS src, 21000000000 + dense_rank() OVER (ORDER BY event_type) AS dst, count(*)::BIGINT AS n FROM events WHERE event_type IS NOT NULL GROUP BY user_id, event_type")
+
+# similarity families
+part = lambda f: lambda s, d: relational.t(s, d, "part").select("p_partkey", f(F.col("p_name")).alias("score"))
+TOK = "list_distinct(regexp_split_to_array(lower(p_name), '[^a-z0-9]+'))"
+GRAM = "list_distinct(list_transform(range(1, length(p_name) - 1), lambda i: substr(lower(p_name), i, 3)))"
+key("sim_edit", part(lambda c: sim.edit_ratio(c, "smal ring")), f"SELECT p_partkey, {sim.edit_ratio_sql('p_name', sim.sql_text('smal ring'))} AS score FROM part")
+key("sim_token", part(lambda c: sim.token_jaccard(c, "small ring")), f"SELECT p_partkey, (len(list_intersect({TOK}, ['small', 'ring'])) * 1000000 // len(list_distinct(list_concat({TOK}, ['small', 'ring']))))::BIGINT AS score FROM part")
+key("sim_trigram", part(lambda c: sim.trigram_jaccard(c, "small ring")), f"SELECT p_partkey, (len(list_intersect({GRAM}, g)) * 1000000 // len(list_distinct(list_concat({GRAM}, g))))::BIGINT AS score FROM part, (SELECT list_distinct(list_transform(range(1, 9), lambda i: substr('small ring', i, 3))) AS g)")
+key("sim_acronym", part(lambda c: sim.initials_match(c, "s.r.")), "SELECT p_partkey, (CASE WHEN array_to_string(list_transform(string_split(lower(p_name), ' '), lambda w: w[1]), '') = 'sr' THEN 1000000 ELSE 0 END)::BIGINT AS score FROM part")
+key("sim_abbreviation", part(lambda c: sim.prefix_abbrev(c, "sma.")), "SELECT p_partkey, (CASE WHEN starts_with(lower(p_name), 'sma') THEN 3000000 // length(p_name) ELSE 0 END)::BIGINT AS score FROM part")
+key("sim_synonym", part(lambda c: sim.synonym(c, "big ring")), "SELECT p_partkey, (CASE WHEN lower(p_name) IN ('large ring', 'big ring') THEN 1000000 ELSE 0 END)::BIGINT AS score FROM part")
+key("sim_token_order", part(lambda c: sim.token_order_distance(c, "ring small")), "SELECT p_partkey, ((CASE WHEN split_part(lower(p_name), ' ', 1) = 'ring' THEN 1 ELSE 0 END + CASE WHEN split_part(lower(p_name), ' ', 2) = 'small' THEN 1 ELSE 0 END) * 1000000 // greatest(2, len(string_split(p_name, ' '))))::BIGINT AS score FROM part")
+key("sim_first_or_last", part(lambda c: sim.first_or_last_token(c, "ring")), "SELECT p_partkey, (CASE WHEN string_split(lower(p_name), ' ')[1] = 'ring' OR string_split(lower(p_name), ' ')[-1] = 'ring' THEN 1000000 ELSE 0 END)::BIGINT AS score FROM part")
+key("sim_same_label", part(lambda c: sim.same_label_ci(c, "SMALL ring")), "SELECT p_partkey, (CASE WHEN lower(p_name) = 'small ring' THEN 1000000 ELSE 0 END)::BIGINT AS score FROM part")
+key("sim_soundex", part(lambda c: sim.soundex_match(c, "smal ring")))
+key("sim_numeric", lambda s, d: relational.t(s, d, "part").select("p_partkey", sim.numeric_closeness(F.col("p_size").cast("double"), 20.0, 16.0).alias("score")), "SELECT p_partkey, floor(greatest(0.0, 1 - abs(p_size::DOUBLE - 20.0) / 16.0) * 1000000)::BIGINT AS score FROM part")
+key("sim_unit", lambda s, d: relational.t(s, d, "part").select("p_partkey", sim.unit_closeness(F.col("p_size").cast("double"), 40.0, 2.5, 64.0).alias("score")), "SELECT p_partkey, floor(greatest(0.0, 1 - abs(p_size::DOUBLE * 2.5 - 40.0) / 64.0) * 1000000)::BIGINT AS score FROM part")
+key("sim_date", lambda s, d: relational.t(s, d, "orders").select("o_orderkey", sim.date_closeness(F.col("o_orderdate"), "1995-06-17", 365).alias("score")), "SELECT o_orderkey, (greatest(0, 365 - abs(date_diff('day', o_orderdate::DATE, DATE '1995-06-17'))) * 1000000 // 365)::BIGINT AS score FROM orders")
+key(
+    "sim_rarity",
+    lambda s, d: relational.t(s, d, "part").groupBy("p_name").agg(F.count("*").alias("n")).select("p_name", F.floor(F.lit(1_000_000) / F.col("n")).cast("long").alias("score")),
+    "SELECT p_name, (1000000 // count(*))::BIGINT AS score FROM part GROUP BY p_name",
+)
+key("sim_vector", lambda s, d: (lambda e: e.select("vec_id", F.round(sim.cosine_embedding(F.col("embedding"), F.array(*(F.lit(float(i % 3 - 1)) for i in range(64)))), 6).alias("cosine")))(relational.t(s, d, "embeddings")))
+key("sim_combined", part(lambda c: sim.combine([(0.5, sim.edit_ratio(c, "smal ring")), (0.5, sim.token_jaccard(c, "small ring"))])))
+
+# candidates
+key("cand_nodes", lambda s, d: scoring.all_candidates(build_commerce_graph(s, d), wl.FOUR_STAR, CFG), G(" UNION ALL ".join(f"SELECT {i} AS slot, node_id, score FROM ({scoring.candidates_sql(n, CFG)})" for i, n in enumerate(wl.FOUR_STAR.nodes))))
+key("cand_wildcard", lambda s, d: scoring.node_candidates(build_commerce_graph(s, d), wl.ANY_ORDER, CFG), G(scoring.candidates_sql(wl.ANY_ORDER, CFG)))
+key("cand_edges", lambda s, d: scoring.edge_candidates(build_commerce_graph(s, d), wl.SIZES[2], CFG), G(f"SELECT 0 AS slot, e.node_id AS a, e.nbr AS b, 1000000::BIGINT AS score FROM adj e JOIN ({scoring.candidates_sql(wl.PART, CFG)}) p ON p.node_id = e.node_id JOIN ({scoring.candidates_sql(wl.SUPPLIER, CFG)}) s ON s.node_id = e.nbr WHERE e.relation = 'part_supp'"))
+key("cutoff_filter", lambda s, d: scoring.node_candidates(build_commerce_graph(s, d), wl.PART, CFG.with_(node_cutoff=700_000)), G(scoring.candidates_sql(wl.PART, CFG.with_(node_cutoff=700_000))))
+
+# star search
+_OPT = lambda i, n, r: f"SELECT a.node_id AS pivot, {i} AS slot, a.nbr AS leaf, c.score + 1000000 AS s FROM adj a JOIN ({scoring.candidates_sql(n, CFG)}) c ON c.node_id = a.nbr JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = a.node_id WHERE a.relation = '{r}'"
+_FOUR = S(wl.FOUR_STAR)
+_ALL = " UNION ALL ".join(_OPT(i, n, r) for i, (n, r) in enumerate(zip(_FOUR.leaves, _FOUR.relations)))
+_BEST = f"SELECT pivot, slot, leaf, s, row_number() OVER (PARTITION BY pivot, slot ORDER BY s DESC, leaf) AS l FROM ({_ALL})"
+_TOP1 = f"SELECT pivot, (p.score + sum(s))::BIGINT AS score, max(CASE WHEN slot = 0 THEN leaf END) AS leaf_0, max(CASE WHEN slot = 1 THEN leaf END) AS leaf_1, max(CASE WHEN slot = 2 THEN leaf END) AS leaf_2 FROM ({_BEST}) b JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = b.pivot WHERE l = 1 GROUP BY pivot, p.score HAVING count(*) = 3"
+key("star_top1", lambda s, d: star.star_top1(build_commerce_graph(s, d), _FOUR, CFG), G(_TOP1))
+
+
+def star_pivots(s, d):
+    g = build_commerce_graph(s, d)
+    p = star.pivot_candidates(g, _FOUR, CFG)
+    return star.select_pivots(star.best_per_pivot(p, star.leaf_options(g, _FOUR, CFG, p), _FOUR, CFG), 20)
+
+
+key("star_pivots", star_pivots, G(f"SELECT pivot FROM ({_TOP1}) ORDER BY score DESC, pivot LIMIT 20"))
+
+
+def star_slot_prune(s, d):
+    g = build_commerce_graph(s, d)
+    p = star.pivot_candidates(g, _FOUR, CFG)
+    return slot_lists.prune(star.leaf_options(g, _FOUR, CFG, p), 5, 3, "injective").select("pivot", F.col("slot").cast("int").alias("slot"), "leaf", F.col("l").cast("long").alias("l"))
+
+
+key("star_slot_prune", star_slot_prune, G(f"SELECT pivot, slot, leaf, l FROM ({_BEST}) WHERE l <= 7"))
+for k in (1, 20, 100):
+    _star(f"star_topk_k{k}", wl.FOUR_STAR, k)
+_star("star_topk_noninjective", wl.SIZES[5], 20, LOOSE)
+_star("star_topk_per_list", wl.SIZES[3], 20, CFG.with_(injective=False, pruning="per_list"))
+_star("star_heap_lattice", wl.SIZES[5], 20, lattice="heap")
+for n, q in wl.SIZES.items():
+    _star(f"star_size_{n}", q)
+
+
+def star_push(s, d):
+    """The best leaf of every slot, aggregated at the leaves' neighbours first and shared by all pivots."""
+    g = build_commerce_graph(s, d)
+    out = None
+    for i, (leaf, relation) in enumerate(zip(_FOUR.leaves, _FOUR.relations)):
+        c = scoring.node_candidates(g, leaf, CFG)
+        a = scoring.neighbours(g, relation).select(F.col("nbr").alias("node_id"), F.col("node_id").alias("pivot"))
+        best = c.join(a, "node_id").groupBy("pivot").agg((F.max("score") + CFG.edge_score).alias(f"s{i}"))
+        out = best if out is None else out.join(best, "pivot")
+    p = star.pivot_candidates(g, _FOUR, CFG)
+    return out.join(p, "pivot").select("pivot", (F.col("score") + F.col("s0") + F.col("s1") + F.col("s2")).alias("score"))
+
+
+key("star_push", star_push, G(f"SELECT pivot, score FROM ({_TOP1})"))
+
+# bounded search
+for h in (1, 2, 3):
+    _star(f"bounded_d{h}", wl.BOUNDED, 20, CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=h))
+B2 = CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=2)
+_star("bounded_traverse_d2", wl.BOUNDED, 20, B2.with_(strategy="traverse"))
+_star("bounded_potential_d3", wl.BOUNDED, 20, B2.with_(max_hops=3, prune="potential"))
+_star("bounded_backups_d2", wl.BOUNDED, 20, B2.with_(backups=3))
+_star("bounded_noninjective_d2", wl.BOUNDED, 20, B2.with_(injective=False, pruning="injective"))
+
+
+def _messages(h):
+    return lambda s, d: bounded.rounds(build_commerce_graph(s, d), S(wl.BOUNDED), B2.with_(backups=10_000), h).select(F.col("at").alias("node_id"), F.col("slot").cast("int").alias("slot"), "origin", "hops")
+
+
+for h in (1, 2):
+    c = [f"SELECT {i} AS slot, node_id FROM ({scoring.candidates_sql(n, B2)})" for i, n in enumerate(S(wl.BOUNDED).leaves)]
+    hops = "".join(f", m{i} AS (SELECT DISTINCT p.nbr AS node_id, m.slot, m.origin FROM m{i - 1} m JOIN pair p ON p.node_id = m.node_id)" for i in range(1, h + 1))
+    every = " UNION ALL ".join(f"SELECT node_id, slot, origin, {i} AS hops FROM m{i}" for i in range(h + 1))
+    key(f"bounded_messages_round{h}", _messages(h), G(f", pair AS (SELECT DISTINCT node_id, nbr FROM adj), m0 AS (SELECT node_id, slot, node_id AS origin FROM ({' UNION ALL '.join(c)})){hops} SELECT node_id, slot, origin, min(hops)::INT AS hops FROM ({every}) GROUP BY node_id, slot, origin").replace("\n, pair", ", pair"))
+key("alternating_star", lambda s, d: baselines.alternating_star_topk(build_commerce_graph(s, d), _FOUR, 20)[0], star.star_sql(_FOUR, 20, CFG, COMMERCE_SQL))
+
+# rank join
+for name in wl.GENERAL:
+    _general(f"rj_{name}", wl.GENERAL[name], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree")[0])
+    _general(f"exact_{name}", wl.GENERAL[name], general.exact_topk)
+_general("rj_plain_bound", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree", bound="plain")[0])
+_general("rj_one_fetch", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "size_balance", fetch="one")[0])
+
+
+def rj_depth_by_alpha(s, d):
+    g, q = build_commerce_graph(s, d), wl.GENERAL["triangle"]
+    rows = []
+    for a in (0.1, 0.3, 0.5, 0.7, 0.9):
+        _, trace = general.topk_search(g, q, 20, CFG, "max_degree", a, fetch="one")
+        rows.append((a, trace.depth_total, *trace.depth[:2]))
+    return s.createDataFrame(rows, "alpha double, depth_total int, depth_1 int, depth_2 int")
+
+
+key("rj_depth_by_alpha", rj_depth_by_alpha)
+
+
+def _decomposed(strategy):
+    def run(s, d):
+        g, rows = build_commerce_graph(s, d), []
+        for name, q in wl.GENERAL.items():
+            x = general.decompose(q, general.collect_stats(g, q, CFG), strategy)
+            rows += [(name, i, p, len(own)) for i, (p, own) in enumerate(zip(x.pivots, x.stars))]
+        return s.createDataFrame(rows, "query_id string, star int, pivot string, edges int")
+
+    return run
+
+
+for x in general.STRATEGIES:
+    key(f"decompose_{x}", _decomposed(x))
+key("link_probability", lambda s, d: general.estimate_link_probability(build_commerce_graph(s, d)), G("SELECT relation, count(*)::BIGINT AS pairs, (count(*) * 1000000 // (count(DISTINCT src) * count(DISTINCT dst)))::BIGINT AS link_ppm FROM edges GROUP BY relation"))
+
+# baselines
+_general("threshold_scan_star", wl.FOUR_STAR, lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg)[0])
+_general("threshold_scan_triangle", wl.GENERAL["triangle"], lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg)[0])
+_general("belief_star", wl.FOUR_STAR, baselines.belief_topk, cfg=CFG.with_(injective=False))
+_general("belief_triangle", wl.GENERAL["triangle"], baselines.belief_topk, sql=False)
+_general("exact_star", wl.FOUR_STAR, general.exact_topk)
+key("closure_nations", lambda s, d: (lambda g: bounded.walked(g, g.nodes.where("node_type = 'region'").select(F.col("node_id").alias("pivot")), 2))(build_commerce_graph(s, d)), G("SELECT n.dst AS pivot, n.src AS at, 1 AS hops FROM edges n WHERE n.relation = 'in_region' UNION ALL SELECT n.dst, e.src, 2 FROM edges n JOIN edges e ON e.dst = n.src AND e.relation IN ('cust_nation', 'supp_nation') WHERE n.relation = 'in_region'").replace(" AS at,", ' AS "at",'))
+
+
+# measures
+def recall_report(s, d):
+    g = build_commerce_graph(s, d)
+    rows = []
+    for name, q in (("star", wl.FOUR_STAR), ("triangle", wl.GENERAL["triangle"])):
+        names = [f"q_{n}" for n in q.names()]
+        take = lambda df: (lambda r: ([tuple(x[c] for c in names) for x in r], [x["score"] for x in r]))(df.orderBy("rn").collect())
+        best, best_scores = take(general.exact_topk(g, q, 20))
+        for method in ("threshold", "belief", "rank_join"):
+            ids, scores = take(wl.METHODS[method](g, q, 20, CFG)[0])
+            rows.append((name, method, metrics.recall_at_k(ids, best), metrics.precision_at_k(ids, best), metrics.score_ratio(scores, best_scores), metrics.first_rank_error(scores, best_scores), metrics.kendall_tau(ids, best)))
+    return s.createDataFrame(rows, "query_id string, method string, recall double, precision double, score_ratio double, first_error int, tau double")
+
+
+def depth_report(s, d):
+    g, rows = build_commerce_graph(s, d), []
+    for strategy in general.STRATEGIES:
+        depths = []
+        for name in ("triangle", "q44"):
+            _, trace = general.topk_search(g, wl.GENERAL[name], 20, CFG, strategy, 0.5, fetch="one")
+            depths.append(trace.depth)
+        x = metrics.depth_summary(depths)
+        rows.append((strategy, x["total"], float(x["mean"]), float(x["deviation"])))
+    return s.createDataFrame(rows, "strategy string, total long, mean double, deviation double")
+
+
+key("recall_report", recall_report)
+key("depth_report", depth_report)
+
+
+# workloads
+def _runs(*runs):
+    """(name of query, query, method, k, cfg) of each run, as one report of results (not of times)."""
+
+    def run(s, d):
+        g, out = build_commerce_graph(s, d), None
+        for name, q, method, k, cfg in runs:
+            x = wl.run_workload(g, {name: q}, method, k, cfg).select("query_id", "method", "k", "d", "rows", "best", "kth")
+            out = x if out is None else out.unionByName(x)
+        return out
+
+    return run
+
+
+def _runs_sql(*runs):
+    parts = []
+    for name, q, method, k, cfg in runs:
+        body = star.star_sql(S(q), k, cfg, COMMERCE_SQL) if q.pivots_of_star() else general.exact_sql(q, k, cfg, COMMERCE_SQL)
+        parts.append(f"SELECT '{name}' AS query_id, '{method}' AS method, {k}::INT AS k, {cfg.max_hops}::INT AS d, count(*)::INT AS rows, max(score) AS best, min(score) AS kth FROM ({body})")
+    return " UNION ALL ".join(parts)
+
+
+D = {h: CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=h) for h in (1, 2, 3)}
+W = {
+    "w1_vary_d": [("star4", wl.FOUR_STAR, m, 20, CFG) for m in ("star", "threshold", "alternating")] + [("bounded", wl.BOUNDED, m, 20, D[2]) for m in ("star", "traverse")],
+    "w2_vary_k": [("star4", wl.FOUR_STAR, "star", k, CFG) for k in (1, 5, 10, 20, 50, 100)],
+    "w3_star_size": [(f"size{n}", q, "star", 20, CFG) for n, q in wl.SIZES.items()],
+    "w4_complex": [(n, wl.GENERAL[n], "threshold", k, CFG) for n in ("triangle", "q55") for k in (1, 20)],
+    "w7_query_size": [(n, q, "exact", 20, CFG) for n, q in wl.GENERAL.items()],
+}
+for name, runs in W.items():
+    key(name, _runs(*runs), _runs_sql(*runs))
+
+
+def w5_vary_alpha(s, d):
+    g, rows = build_commerce_graph(s, d), []
+    for strategy in ("max_degree", "size_balance", "decay_balance"):
+        for a in (0.3, 0.5, 0.9):
+            _, tr = general.topk_search(g, wl.GENERAL["triangle"], 50, CFG, strategy, a, fetch="one")
+            rows.append((strategy, a, tr.depth_total))
+    return s.createDataFrame(rows, "strategy string, alpha double, depth_total int")
+
+
+def w6_strategies_k(s, d):
+    g, rows = build_commerce_graph(s, d), []
+    for strategy in general.STRATEGIES:
+        for k in (10, 50):
+            _, tr = general.topk_search(g, wl.GENERAL["triangle"], k, CFG, strategy, 0.5, fetch="one")
+            rows.append((strategy, k, tr.depth_total))
+    return s.createDataFrame(rows, "strategy string, k int, depth_total int")
+
+
+def w9_tuning(s, d):
+    return wl.tune_parameters(build_commerce_graph(s, d), {"triangle": wl.GENERAL["triangle"]}, 10, (0.1, 0.5, 0.9), (0.0, 1.0, 2.0))
+
+
+def w10_scale(s, d):
+    from .sources.graphs import grow_subgraph
+
+    g, rows = build_commerce_graph(s, d), []
+    for hops in (2, 3, 4):
+        sub = grow_subgraph(g, hops)
+        top = star.star_topk(sub, _FOUR, 20).agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
+        rows.append((hops, sub.edges.count(), top["n"], top["best"]))
+    return s.createDataFrame(rows, "hops int, edges long, rows long, best long")
+
+
+def w12_content(s, d):
+    a = star.star_topk(build_content_graph(s, d), S(wl.DOC_STAR), 20, CFG).select(F.lit("documents").alias("graph"), F.col("q_document").alias("pivot"), "score")
+    b = star.star_topk(build_activity_graph(s, d), S(wl.USER_STAR), 20, CFG).select(F.lit("activity").alias("graph"), F.col("q_user").alias("pivot"), "score")
+    return a.unionByName(b)
+
+
+key("w5_vary_alpha", w5_vary_alpha)
+key("w6_strategies_k", w6_strategies_k)
+key("w8_depth_deviation", depth_report)
+key("w9_tuning", w9_tuning)
+key("w10_scale", w10_scale)
+_star("w11_two_hop_edge", wl.BOUNDED, 10, B2)
+key("w12_content", w12_content)
+key("w13_link_probability", Q["link_probability"], SQL["link_probability"])
+
+
+def workload_templates(s, d):
+    """The star templates and their instances with the commonest labels."""
+    labels = wl.commonest_labels(build_commerce_graph(s, d))
+    rows = []
+    for i, x in enumerate(wl.star_templates()):
+        q = wl.instantiate(x, labels)
+        rows.append((i, x.nodes[0].kind, len(x.nodes), len(x.edges), sum(n.label is None for n in q.nodes), ";".join(e.relation or "" for e in q.edges)))
+    return s.createDataFrame(rows, "template_id int, pivot string, nodes int, edges int, variables int, relations string")
+
+
+key("workload_templates", workload_templates)
+for name, f in relational.OPS.items():
+    key(name, f, relational.SQL.get(name))
+for name, f in events.OPS.items():
+    key(name, f, events.SQL.get(name))
+
 
 def queries() -> dict:
-    return {}
+    return dict(Q)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
