@@ -56,7 +56,7 @@ def lattice_topk(pivots: DataFrame, lists: DataFrame, slots: int, k: int, inject
 
         import pandas as pd
 
-        pivot, base = int(pdf.pivot.iloc[0]), int(pdf.base.iloc[0])
+        pivot, base = int(pdf["pivot"].iloc[0]), int(pdf["base"].iloc[0])
         options = [sorted(((-int(r.score), int(r.leaf)) for r in pdf[pdf.slot == i].itertuples())) for i in range(slots)]
         rows = []
         if all(options):

@@ -86,11 +86,11 @@ key("cand_edges", lambda s, d: scoring.edge_candidates(build_commerce_graph(s, d
 key("cutoff_filter", lambda s, d: scoring.node_candidates(build_commerce_graph(s, d), wl.PART, CFG.with_(node_cutoff=700_000)), G(scoring.candidates_sql(wl.PART, CFG.with_(node_cutoff=700_000))))
 
 # star search
-_OPT = lambda i, n, r: f"SELECT a.node_id AS pivot, {i} AS slot, a.nbr AS leaf, c.score + 1000000 AS s FROM adj a JOIN ({scoring.candidates_sql(n, CFG)}) c ON c.node_id = a.nbr JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = a.node_id WHERE a.relation = '{r}'"
+_OPT = lambda i, n, r: f"""SELECT a.node_id AS "pivot", {i} AS slot, a.nbr AS leaf, c.score + 1000000 AS s FROM adj a JOIN ({scoring.candidates_sql(n, CFG)}) c ON c.node_id = a.nbr JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = a.node_id WHERE a.relation = '{r}'"""
 _FOUR = S(wl.FOUR_STAR)
 _ALL = " UNION ALL ".join(_OPT(i, n, r) for i, (n, r) in enumerate(zip(_FOUR.leaves, _FOUR.relations)))
-_BEST = f"SELECT pivot, slot, leaf, s, row_number() OVER (PARTITION BY pivot, slot ORDER BY s DESC, leaf) AS l FROM ({_ALL})"
-_TOP1 = f"SELECT pivot, (p.score + sum(s))::BIGINT AS score, max(CASE WHEN slot = 0 THEN leaf END) AS leaf_0, max(CASE WHEN slot = 1 THEN leaf END) AS leaf_1, max(CASE WHEN slot = 2 THEN leaf END) AS leaf_2 FROM ({_BEST}) b JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = b.pivot WHERE l = 1 GROUP BY pivot, p.score HAVING count(*) = 3"
+_BEST = f'''SELECT "pivot", slot, leaf, s, row_number() OVER (PARTITION BY "pivot", slot ORDER BY s DESC, leaf) AS l FROM ({_ALL})'''
+_TOP1 = f'''SELECT "pivot", (p.score + sum(s))::BIGINT AS score, max(CASE WHEN slot = 0 THEN leaf END) AS leaf_0, max(CASE WHEN slot = 1 THEN leaf END) AS leaf_1, max(CASE WHEN slot = 2 THEN leaf END) AS leaf_2 FROM ({_BEST}) b JOIN ({scoring.candidates_sql(wl.ORDER, CFG)}) p ON p.node_id = b."pivot" WHERE l = 1 GROUP BY "pivot", p.score HAVING count(*) = 3'''
 key("star_top1", lambda s, d: star.star_top1(build_commerce_graph(s, d), _FOUR, CFG), G(_TOP1))
 
 
@@ -100,7 +100,7 @@ def star_pivots(s, d):
     return star.select_pivots(star.best_per_pivot(p, star.leaf_options(g, _FOUR, CFG, p), _FOUR, CFG), 20)
 
 
-key("star_pivots", star_pivots, G(f"SELECT pivot FROM ({_TOP1}) ORDER BY score DESC, pivot LIMIT 20"))
+key("star_pivots", star_pivots, G(f'SELECT "pivot" FROM ({_TOP1}) ORDER BY score DESC, "pivot" LIMIT 20'))
 
 
 def star_slot_prune(s, d):
@@ -109,7 +109,7 @@ def star_slot_prune(s, d):
     return slot_lists.prune(star.leaf_options(g, _FOUR, CFG, p), 5, 3, "injective").select("pivot", F.col("slot").cast("int").alias("slot"), "leaf", F.col("l").cast("long").alias("l"))
 
 
-key("star_slot_prune", star_slot_prune, G(f"SELECT pivot, slot, leaf, l FROM ({_BEST}) WHERE l <= 7"))
+key("star_slot_prune", star_slot_prune, G(f'SELECT "pivot", slot, leaf, l FROM ({_BEST}) WHERE l <= 7'))
 for k in (1, 20, 100):
     _star(f"star_topk_k{k}", wl.FOUR_STAR, k)
 _star("star_topk_noninjective", wl.SIZES[5], 20, LOOSE)
@@ -132,7 +132,7 @@ def star_push(s, d):
     return out.join(p, "pivot").select("pivot", (F.col("score") + F.col("s0") + F.col("s1") + F.col("s2")).alias("score"))
 
 
-key("star_push", star_push, G(f"SELECT pivot, score FROM ({_TOP1})"))
+key("star_push", star_push, G(f'SELECT "pivot", score FROM ({_TOP1})'))
 
 # bounded search
 for h in (1, 2, 3):
@@ -196,7 +196,7 @@ _general("threshold_scan_triangle", wl.GENERAL["triangle"], lambda g, q, k, cfg:
 _general("belief_star", wl.FOUR_STAR, baselines.belief_topk, cfg=CFG.with_(injective=False))
 _general("belief_triangle", wl.GENERAL["triangle"], baselines.belief_topk, sql=False)
 _general("exact_star", wl.FOUR_STAR, general.exact_topk)
-key("closure_nations", lambda s, d: (lambda g: bounded.walked(g, g.nodes.where("node_type = 'region'").select(F.col("node_id").alias("pivot")), 2))(build_commerce_graph(s, d)), G("SELECT n.dst AS pivot, n.src AS at, 1 AS hops FROM edges n WHERE n.relation = 'in_region' UNION ALL SELECT n.dst, e.src, 2 FROM edges n JOIN edges e ON e.dst = n.src AND e.relation IN ('cust_nation', 'supp_nation') WHERE n.relation = 'in_region'").replace(" AS at,", ' AS "at",'))
+key("closure_nations", lambda s, d: (lambda g: bounded.walked(g, g.nodes.where("node_type = 'region'").select(F.col("node_id").alias("pivot")), 2))(build_commerce_graph(s, d)), G("SELECT n.dst AS pivot, n.src AS at, 1 AS hops FROM edges n WHERE n.relation = 'in_region' UNION ALL SELECT n.dst, e.src, 2 FROM edges n JOIN edges e ON e.dst = n.src AND e.relation IN ('cust_nation', 'supp_nation') WHERE n.relation = 'in_region'").replace(" AS at,", ' AS "at",').replace("AS pivot", 'AS "pivot"'))
 
 
 # measures

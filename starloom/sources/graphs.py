@@ -105,12 +105,14 @@ def build_activity_graph(spark: SparkSession, sf_dir: str) -> GraphTables:
 
 def grow_subgraph(g: GraphTables, hops: int, start_kind: str = "region") -> GraphTables:
     """Nested graphs grown breadth-first: nodes within `hops` of all nodes of one kind, and the edges among them."""
-    adj = g.adj.select("node_id", "nbr")
+    from ..operators.bounded import cut
+
+    adj = cut(g.adj.select("node_id", "nbr"))
     seen = g.nodes.where(F.col("node_type") == start_kind).select("node_id")
     front = seen
     for _ in range(hops):
-        front = adj.join(front, "node_id", "left_semi").select(F.col("nbr").alias("node_id")).distinct().join(seen, "node_id", "left_anti")
-        seen = seen.unionByName(front)
+        front = cut(adj.join(front, "node_id", "left_semi").select(F.col("nbr").alias("node_id")).distinct().join(seen, "node_id", "left_anti"))
+        seen = cut(seen.unionByName(front))
     e = g.edges.join(seen.withColumnRenamed("node_id", "src"), "src", "left_semi").join(seen.withColumnRenamed("node_id", "dst"), "dst", "left_semi")
     return GraphTables(g.nodes.join(seen, "node_id", "left_semi"), e.select(*g.edges.columns))
 
