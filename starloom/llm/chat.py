@@ -28,22 +28,26 @@ def branches(messages: DataFrame, best: int | None = None, most_rounds: int = 40
     so a thread of n messages takes log2(n) rounds. Equal scores rank by leaf; a message whose parent is missing is a root; on a
     circle of parents it fails after most_rounds."""
     own = messages.select("tree", "node", "parent", F.coalesce("score", F.lit(0.0)).cast("double").alias("score"))
-    known = own.select(F.col("node").alias("parent"))
-    own = own.join(known.distinct().withColumn("there", F.lit(True)), "parent", "left").select("tree", "node", F.when(F.col("there"), F.col("parent")).alias("up"), F.array("node").alias("path"), "score")
-    own = cut(own)
+    known = own.select(F.col("node").alias("parent")).where("parent is not null").distinct().withColumn("there", F.lit(True))
+    shape = ("tree", "node", F.when(F.col("there"), F.col("parent")).alias("up"), F.array("node").alias("path"), "score")
+    replies = own.where("parent is not null").join(known, "parent", "left").select(*shape)
+    own = cut(replies.unionByName(own.where("parent is null").withColumn("there", F.lit(False)).select(*shape)))
     inner = own.where("up is not null").select(F.col("up").alias("node")).distinct()
-    tips, steps = own.join(inner, "node", "left_anti"), own
+    tips, steps = cut(own.join(inner, "node", "left_anti")), own
     for _ in range(most_rounds):
         if not tips.where("up is not null").limit(1).count():
             break
         right = steps.select(F.col("node").alias("r_node"), F.col("up").alias("r_up"), F.col("path").alias("r_path"), F.col("score").alias("r_score"))
 
         def longer(left):
-            x = left.join(right, F.col("up") == F.col("r_node"), "left")
-            return x.select("tree", "node", F.col("r_up").alias("up"), F.concat(F.coalesce("r_path", F.expr("cast(array() as array<string>)")), "path").alias("path"), (F.col("score") + F.coalesce("r_score", F.lit(0.0))).alias("score"))
+            """Paths that haven't come to their root take on the path that ends at their parent."""
+            x = left.where("up is not null").join(right, F.col("up") == F.col("r_node"))
+            x = x.select("tree", "node", F.col("r_up").alias("up"), F.concat("r_path", "path").alias("path"), (F.col("score") + F.col("r_score")).alias("score"))
+            return x.unionByName(left.where("up is null"))
 
         tips = cut(longer(tips))
-        steps = cut(longer(steps))
+        if tips.where("up is not null").limit(1).count():
+            steps = cut(longer(steps))
     else:
         raise ValueError("replies form a circle")
     rank = F.row_number().over(Window.partitionBy("tree").orderBy(F.desc("score"), "node"))
