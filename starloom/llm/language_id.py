@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import re
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -17,58 +16,46 @@ TOP = 400
 UNKNOWN = "und"
 
 
-def word_grams(word: str, most: int = 3) -> np.ndarray:
-    """Grams of one to `most` code points of the word between blanks, each packed in 21 bits a code point."""
-    cp = np.frombuffer(f" {word} ".encode("utf-32-le", "surrogatepass"), dtype="<u4").astype(np.int64)
-    out = [cp[1:-1]]
-    for n in range(2, most + 1):
-        if len(cp) >= n:
-            g = cp[: len(cp) - n + 1].copy()
-            for k in range(1, n):
-                g = g | (cp[k : len(cp) - n + 1 + k] << (21 * k))
-            out.append(g)
-    return np.concatenate(out)
+def gram_counts(words: list[str], chunk: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
+    """Grams of one to three code points (21 bits each) of all words between blanks, sorted, and how often each occurs."""
+    parts = []
+    for i in range(0, len(words), chunk):  # bounded memory for very long texts
+        cp = np.frombuffer(f" {' '.join(words[i : i + chunk])} ".encode("utf-32-le", "surrogatepass"), dtype="<u4").astype(np.int64)
+        letter = cp != 32
+        pair = cp[:-1] | (cp[1:] << 21)
+        triple = (pair[:-1] | (cp[2:] << 42))[letter[1:-1]]  # none across a blank
+        g = np.sort(np.concatenate([cp[letter], pair, triple]))
+        at = np.flatnonzero(np.r_[True, g[1:] != g[:-1]])
+        parts.append((g[at], np.diff(np.r_[at, len(g)])))
+    if len(parts) == 1:
+        return parts[0]
+    g, back = np.unique(np.concatenate([p[0] for p in parts]), return_inverse=True)
+    return g, np.bincount(back, weights=np.concatenate([p[1] for p in parts])).astype(np.int64)
 
 
-class Grams:
-    """Gram counts of texts; the words' grams are kept, up to a bound."""
+def most_frequent(g: np.ndarray, n: np.ndarray, top: int) -> np.ndarray:
+    """The `top` most frequent grams in order, equal ones by gram."""
+    if len(g) > top:
+        enough = n >= np.partition(n, len(n) - top)[len(n) - top]
+        g, n = g[enough], n[enough]
+    return g[np.argsort(-n, kind="stable")[:top]]
 
-    def __init__(self, keep: int = 200_000):
-        self.known: dict[str, np.ndarray] = {}
-        self.keep = keep
 
-    def count(self, words: Counter) -> tuple[np.ndarray, np.ndarray]:
-        if len(self.known) > self.keep:
-            self.known.clear()
-        parts, sizes = [], []
-        for w in words:
-            g = self.known.get(w)
-            if g is None:
-                g = word_grams(w)
-                if len(w) <= 40:
-                    self.known[w] = g
-            parts.append(g)
-            sizes.append(len(g))
-        grams, at = np.unique(np.concatenate(parts), return_inverse=True)
-        return grams, np.bincount(at, weights=np.repeat(np.fromiter(words.values(), float, len(words)), sizes)).astype(np.int64)
-
-
-def words_of(text: str | None) -> Counter:
-    return Counter(w for w in WORD.findall((text or "").lower()))
+def words_of(text: str | None) -> list[str]:
+    return WORD.findall((text or "").lower())
 
 
 def profiles(docs: DataFrame, top: int = TOP) -> DataFrame:
     """lang, gram, rank (0-based) of each language's `top` most frequent grams over all the given texts; ties by gram."""
 
     def run(batches):
-        grams = Grams()
         for b in batches:
-            words: dict[str, Counter] = {}
+            words: dict[str, list[str]] = {}
             for lang, text in zip(b.column(0).to_pylist(), b.column(1)):
-                words.setdefault(lang, Counter()).update(words_of(text.as_py()))
+                words.setdefault(lang, []).extend(words_of(text.as_py()))
             for lang, w in words.items():
                 if w:
-                    g, n = grams.count(w)
+                    g, n = gram_counts(w)
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g), pa.string()), pa.array(g), pa.array(n)], ["lang", "gram", "n"])
 
     counts = docs.where("lang is not null").select("lang", "text").mapInArrow(run, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
@@ -90,7 +77,6 @@ def predict(docs: DataFrame, profile_rows: DataFrame, top: int = TOP) -> DataFra
 
     def run(batches):
         langs, ready = known.value
-        grams = Grams()
         for b in batches:
             pred, score = [], []
             for text in b.column(1):
@@ -98,8 +84,7 @@ def predict(docs: DataFrame, profile_rows: DataFrame, top: int = TOP) -> DataFra
                 if not langs or not any(c.isalpha() for w in words for c in w):
                     pred.append(UNKNOWN), score.append(0.0)
                     continue
-                g, n = grams.count(words)
-                g = g[np.lexsort((g, -n))[:top]]
+                g = most_frequent(*gram_counts(words), top)
                 place = np.arange(len(g))
                 away = []
                 for keys, ranks in ready:
