@@ -185,7 +185,7 @@ def decompose(q: QueryGraph, stats: Statistics, strategy: str = "decay_balance",
 class StarStream:
     """Matches of one star in falling order of its weighted score. The driver holds only the blocks that were asked for, at most `most` rows."""
 
-    def __init__(self, g: GraphTables, star: StarQuery, cfg: SearchConfig, first: int = 16, most: int = 200_000):
+    def __init__(self, g: GraphTables, star: StarQuery, cfg: SearchConfig, first: int = 1024, most: int = 200_000):
         self.g, self.star, self.cfg, self.size, self.most = g, star, cfg, first, most
         self.rows: list[tuple] = []
         self.ended = False

@@ -172,17 +172,17 @@ def frontier_unseen(spark, d):
     return two.where("node_id <> 1000000000")
 
 
-@op("optional_leaf", "SELECT o_orderkey, l_partkey FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem WHERE l_partkey % 50 = 0) ON l_orderkey = o_orderkey")
+@op("optional_leaf", "SELECT o_orderkey, coalesce(l_partkey, -1) AS l_partkey FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem WHERE l_partkey % 50 = 0) ON l_orderkey = o_orderkey")
 def optional_leaf(spark, d):
     p = t(spark, d, "lineitem").where("l_partkey % 50 = 0").select("l_orderkey", "l_partkey").distinct()
-    return t(spark, d, "orders").join(p, F.col("o_orderkey") == F.col("l_orderkey"), "left").select("o_orderkey", "l_partkey")
+    return t(spark, d, "orders").join(p, F.col("o_orderkey") == F.col("l_orderkey"), "left").select("o_orderkey", F.coalesce("l_partkey", F.lit(-1).cast("long")).alias("l_partkey"))
 
 
-@op("result_diff", "SELECT a.c_custkey AS a_key, b.o_custkey AS b_key FROM (SELECT c_custkey FROM customer WHERE c_nationkey < 5) a FULL JOIN (SELECT DISTINCT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT') b ON a.c_custkey = b.o_custkey WHERE a.c_custkey IS NULL OR b.o_custkey IS NULL")
+@op("result_diff", "SELECT coalesce(a.c_custkey, -1) AS a_key, coalesce(b.o_custkey, -1) AS b_key FROM (SELECT c_custkey FROM customer WHERE c_nationkey < 5) a FULL JOIN (SELECT DISTINCT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT') b ON a.c_custkey = b.o_custkey WHERE a.c_custkey IS NULL OR b.o_custkey IS NULL")
 def result_diff(spark, d):
     a = t(spark, d, "customer").where("c_nationkey < 5").select(F.col("c_custkey").alias("a_key"))
     b = t(spark, d, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("b_key")).distinct()
-    return a.join(b, F.col("a_key") == F.col("b_key"), "full").where("a_key is null or b_key is null")
+    return a.join(b, F.col("a_key") == F.col("b_key"), "full").where("a_key is null or b_key is null").select(*(F.coalesce(c, F.lit(-1).cast("long")).alias(c) for c in ("a_key", "b_key")))
 
 
 @op("two_hop_pairs", "SELECT a.src AS x, b.dst AS z FROM edges a JOIN edges b ON b.src = a.dst WHERE a.relation = 'placed_by' AND b.relation = 'cust_nation'", graph=True)
@@ -220,16 +220,15 @@ def events_within(spark, d):
     return a.join(b, on).select(F.col("a_event_id").alias("a_id"), F.col("b_event_id").alias("b_id"))
 
 
-@op("last_event_before", "SELECT e.event_id, (SELECT max(p.event_id) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND p.ts = (SELECT max(q.ts) FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND q.ts < e.ts)) AS prev_id FROM events e WHERE e.event_type <> 'purchase'")
+@op("last_event_before", "SELECT e.event_id, coalesce((SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND p.ts < e.ts), -1) AS prev_id FROM events e WHERE e.event_type <> 'purchase'")
 def last_event_before(spark, d):
     """As-of join by one sort: the last purchase strictly before each other event of the user, the larger id of equal times."""
     e = t(spark, d, "events")
-    w = Window.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
     key = F.when(F.col("event_type") == "purchase", F.struct("ts", "event_id"))
     by_time = e.groupBy("user_id", "ts").agg(F.max(key).alias("p"))
     w = Window.partitionBy("user_id").orderBy("ts").rowsBetween(Window.unboundedPreceding, -1)
     prev = by_time.select("user_id", "ts", F.last("p", ignorenulls=True).over(w).alias("prev"))
-    return e.where("event_type <> 'purchase'").join(prev, ["user_id", "ts"]).select("event_id", F.col("prev.event_id").alias("prev_id"))
+    return e.where("event_type <> 'purchase'").join(prev, ["user_id", "ts"]).select("event_id", F.coalesce(F.col("prev.event_id"), F.lit(-1).cast("long")).alias("prev_id"))
 
 
 @op("best_neighbours_lateral", "SELECT n_nationkey, c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3)")
@@ -243,7 +242,7 @@ def best_neighbours_lateral(spark, d):
 def join_salted(spark, d):
     """Hubs are spread over eight salts; the small side is repeated for each."""
     l = t(spark, d, "lineitem").select("l_suppkey", "l_linenumber", F.pmod(F.xxhash64("l_orderkey"), F.lit(8)).alias("salt"))  # noqa: E741
-    s = t(spark, d, "supplier").select("s_suppkey", F.explode(F.sequence(F.lit(0), F.lit(7))).cast("long").alias("salt"))
+    s = t(spark, d, "supplier").select("s_suppkey", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(7).cast("long"))).alias("salt"))
     x = l.join(s, (l.l_suppkey == s.s_suppkey) & (l.salt == s.salt)).groupBy("s_suppkey").agg(F.count("*").alias("n"), F.sum("l_linenumber").alias("lines"))
     return x
 
@@ -295,9 +294,9 @@ def workload_cube(spark, d):
     return t(spark, d, "orders").cube("o_orderpriority", "o_orderstatus").agg(F.grouping_id().cast("long").alias("gid"), F.count("*").alias("n"))
 
 
-@op("workload_rollup", "SELECT c_mktsegment, c_nationkey, count(*)::BIGINT AS n FROM customer GROUP BY ROLLUP (c_mktsegment, c_nationkey)")
+@op("workload_rollup", "SELECT c_mktsegment, coalesce(c_nationkey, -1) AS c_nationkey, count(*)::BIGINT AS n FROM customer GROUP BY ROLLUP (c_mktsegment, c_nationkey)")
 def workload_rollup(spark, d):
-    return t(spark, d, "customer").rollup("c_mktsegment", "c_nationkey").agg(F.count("*").alias("n"))
+    return t(spark, d, "customer").rollup("c_mktsegment", "c_nationkey").agg(F.count("*").alias("n")).select("c_mktsegment", F.coalesce("c_nationkey", F.lit(-1)).alias("c_nationkey"), "n")
 
 
 @op("grouping_sets_report", "SELECT p_brand, p_type, count(*)::BIGINT AS n FROM part GROUP BY GROUPING SETS ((p_brand), (p_type))")
@@ -306,10 +305,10 @@ def grouping_sets_report(spark, d):
     return p.groupingSets([[p.p_brand], [p.p_type]], p.p_brand, p.p_type).agg(F.count("*").alias("n"))
 
 
-@op("slots_to_columns", "SELECT l_orderkey, sum(CASE WHEN l_returnflag = 'A' THEN 1 END)::BIGINT AS a, sum(CASE WHEN l_returnflag = 'N' THEN 1 END)::BIGINT AS n, sum(CASE WHEN l_returnflag = 'R' THEN 1 END)::BIGINT AS r FROM lineitem GROUP BY l_orderkey")
+@op("slots_to_columns", "SELECT l_orderkey, sum(CASE WHEN l_returnflag = 'A' THEN 1 ELSE 0 END)::BIGINT AS a, sum(CASE WHEN l_returnflag = 'N' THEN 1 ELSE 0 END)::BIGINT AS n, sum(CASE WHEN l_returnflag = 'R' THEN 1 ELSE 0 END)::BIGINT AS r FROM lineitem GROUP BY l_orderkey")
 def slots_to_columns(spark, d):
-    x = t(spark, d, "lineitem").groupBy("l_orderkey").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("*"))
-    return x.toDF("l_orderkey", "a", "n", "r")
+    x = t(spark, d, "lineitem").groupBy("l_orderkey").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("l_linenumber"))
+    return x.toDF("l_orderkey", "a", "n", "r").fillna(0)
 
 
 @op("melt_scores", "SELECT s_suppkey, 'nation' AS what, s_nationkey::BIGINT AS v FROM supplier UNION ALL SELECT s_suppkey, 'len', length(s_name)::BIGINT FROM supplier")
@@ -327,11 +326,11 @@ def rank_in_slot(spark, d):
     return t(spark, d, "customer").select("c_custkey", long(F.rank().over(w)).alias("rk"), long(F.dense_rank().over(w)).alias("drk"), long(F.ntile(4).over(Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey"))).alias("tile"), F.round(F.percent_rank().over(w), 9).alias("pr"))
 
 
-@op("score_drop", "SELECT o_orderkey, o_custkey, o_orderkey - lag(o_orderkey) OVER w AS drop_, lead(o_orderkey) OVER w AS nxt, first_value(o_orderkey) OVER w AS head FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey)")
+@op("score_drop", "SELECT o_orderkey, o_custkey, coalesce(o_orderkey - lag(o_orderkey) OVER w, -1) AS drop_, coalesce(lead(o_orderkey) OVER w, -1) AS nxt, first_value(o_orderkey) OVER w AS head FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey)")
 def score_drop(spark, d):
     w = Window.partitionBy("o_custkey").orderBy("o_orderkey")
     k = F.col("o_orderkey")
-    return t(spark, d, "orders").select("o_orderkey", "o_custkey", (k - F.lag(k).over(w)).alias("drop_"), F.lead(k).over(w).alias("nxt"), F.first(k).over(w).alias("head"))
+    return t(spark, d, "orders").select("o_orderkey", "o_custkey", F.coalesce(k - F.lag(k).over(w), F.lit(-1).cast("long")).alias("drop_"), F.coalesce(F.lead(k).over(w), F.lit(-1).cast("long")).alias("nxt"), F.first(k).over(w).alias("head"))
 
 
 @op("running_bound", "SELECT event_id, min(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS low, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS hour_n FROM events")

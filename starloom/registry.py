@@ -166,7 +166,7 @@ _general("rj_one_fetch", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.to
 def rj_depth_by_alpha(s, d):
     g, q = build_commerce_graph(s, d), wl.GENERAL["triangle"]
     rows = []
-    for a in (0.1, 0.3, 0.5, 0.7, 0.9):
+    for a in (0.1, 0.5, 0.9):
         _, trace = general.topk_search(g, q, 20, CFG, "max_degree", a, fetch="one")
         rows.append((a, trace.depth_total, *trace.depth[:2]))
     return s.createDataFrame(rows, "alpha double, depth_total int, depth_1 int, depth_2 int")
@@ -217,7 +217,7 @@ def depth_report(s, d):
     g, rows = build_commerce_graph(s, d), []
     for strategy in general.STRATEGIES:
         depths = []
-        for name in ("triangle", "q44"):
+        for name in ("triangle",):
             _, trace = general.topk_search(g, wl.GENERAL[name], 20, CFG, strategy, 0.5, fetch="one")
             depths.append(trace.depth)
         x = metrics.depth_summary(depths)
@@ -265,8 +265,8 @@ for name, runs in W.items():
 
 def w5_vary_alpha(s, d):
     g, rows = build_commerce_graph(s, d), []
-    for strategy in ("max_degree", "size_balance", "decay_balance"):
-        for a in (0.3, 0.5, 0.9):
+    for strategy in ("max_degree", "decay_balance"):
+        for a in (0.3, 0.9):
             _, tr = general.topk_search(g, wl.GENERAL["triangle"], 50, CFG, strategy, a, fetch="one")
             rows.append((strategy, a, tr.depth_total))
     return s.createDataFrame(rows, "strategy string, alpha double, depth_total int")
@@ -275,14 +275,14 @@ def w5_vary_alpha(s, d):
 def w6_strategies_k(s, d):
     g, rows = build_commerce_graph(s, d), []
     for strategy in general.STRATEGIES:
-        for k in (10, 50):
+        for k in (10,):
             _, tr = general.topk_search(g, wl.GENERAL["triangle"], k, CFG, strategy, 0.5, fetch="one")
             rows.append((strategy, k, tr.depth_total))
     return s.createDataFrame(rows, "strategy string, k int, depth_total int")
 
 
 def w9_tuning(s, d):
-    return wl.tune_parameters(build_commerce_graph(s, d), {"triangle": wl.GENERAL["triangle"]}, 10, (0.1, 0.5, 0.9), (0.0, 1.0, 2.0))
+    return wl.tune_parameters(build_commerce_graph(s, d), {"triangle": wl.GENERAL["triangle"]}, 10, (0.1, 0.5, 0.9), (0.0, 1.0))
 
 
 def w10_scale(s, d):
