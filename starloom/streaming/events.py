@@ -15,9 +15,11 @@ SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value do
 
 
 def stream_events(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
-    """The events replayed in time order from a few files, one a trigger."""
+    """The events replayed in time order from a few files, one a trigger. One task writes the files, so that their order by age is the order
+    of their rows; a real stream is read from where it lands."""
     path = _scratch(spark)
-    table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props").repartitionByRange(files, "ts").write.parquet(path)
+    e = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
+    e.repartition(1).sortWithinPartitions("ts", "event_id").write.option("maxRecordsPerFile", -(-e.count() // files) or 1).parquet(path)
     return spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(path)
 
 
