@@ -134,11 +134,40 @@ def allocate(values: np.ndarray, cost: np.ndarray, total: int, most: int, probe:
     return out
 
 
-def linked(batches, width: int, verify: int, most_pairs: int = 1 << 21):
+def spanning(a: np.ndarray, b: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """Positions of the pairs (a, b) of a spanning forest that takes nearer pairs first, so that any pair left out is joined by a way
+    of pairs no farther apart. Ties go by a hash of the pair: a node among many equals gets few of them."""
+    ids, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
+    u, v = flat[: len(a)], flat[len(a) :]
+    mix = (np.minimum(a, b).astype(U64) * U64(0x9E3779B97F4A7C15)) ^ (np.maximum(a, b).astype(U64) * U64(0xC2B2AE3D27D4EB4F))
+    mix = (mix ^ (mix >> U64(29))) * U64(0xBF58476D1CE4E5B9)
+    order = np.argsort((off.astype(U64) << U64(48)) | (mix >> U64(16)), kind="stable")
+    rank = np.empty(len(order), dtype=np.int64)
+    rank[order] = np.arange(len(order))
+    root, alive, taken = np.arange(len(ids)), np.arange(len(a)), []
+    while True:
+        alive = alive[root[u[alive]] != root[v[alive]]]
+        if not len(alive):
+            return np.unique(np.concatenate(taken)) if taken else alive
+        best = np.full(len(ids), len(order))
+        np.minimum.at(best, root[u[alive]], rank[alive])
+        np.minimum.at(best, root[v[alive]], rank[alive])
+        picks = order[np.unique(best[best < len(order)])]
+        taken.append(picks)
+        x, y, low = root[u[picks]], root[v[picks]], np.arange(len(ids))
+        while (low[x] != low[y]).any():
+            least = np.minimum(low[x], low[y])
+            np.minimum.at(low, x, least)
+            np.minimum.at(low, y, least)
+            low = low[low]
+        root = low[root]
+
+
+def linked(batches, width: int, verify: int, pairs: bool = False, most_pairs: int = 1 << 21):
     """Edges (a, b) from rows sorted by group (key, bi, bp) and role: within a group every probe row meets every index row.
 
     Pairs are compared in slices of at most about `most_pairs` and only their spanning forest is kept, so neither memory nor
-    output grows with the square of a group."""
+    output grows with the square of a group. With `pairs` its edges are pairs that were compared, the nearest first; else any that connect the same."""
 
     def compare(x):
         start = np.flatnonzero(np.r_[True, (x[:3, 1:] != x[:3, :-1]).any(0)])
@@ -155,7 +184,11 @@ def linked(batches, width: int, verify: int, most_pairs: int = 1 << 21):
             a = np.repeat(start[group[p]], n) + np.arange(len(b)) - np.repeat(np.cumsum(n) - n, n)
             off = sum(np.bitwise_count((x[5 + k, a] ^ x[5 + k, b]).view(U64)).astype(np.int16) for k in range(width))
             near = (off <= verify) & (x[4, a] != x[4, b])
-            if near.any():
+            if near.any() and pairs:
+                a, b, off = x[4, a[near]], x[4, b[near]], off[near]
+                k = spanning(a, b, off)
+                yield a[k], b[k], off[k]
+            elif near.any():
                 yield forest(a[near], b[near], x[4], x[4])
             lo = hi
 
@@ -164,7 +197,10 @@ def linked(batches, width: int, verify: int, most_pairs: int = 1 << 21):
     def settle():
         if not edges:
             return []
-        a, b = (np.concatenate([e[i] for e in edges]) for i in (0, 1))
+        a, b, *off = (np.concatenate(e) for e in zip(*edges))
+        if pairs:
+            k = spanning(a, b, off[0])
+            return [(a[k], b[k], off[0][k])]
         return [forest(np.arange(len(a)), np.arange(len(b)), a, b)]
 
     def rows(batches):
@@ -187,12 +223,12 @@ def linked(batches, width: int, verify: int, most_pairs: int = 1 << 21):
             if held > 1 << 20:
                 edges = settle()
                 held = len(edges[0][0])
-    for a, b in settle():
+    for a, b, *_ in settle():
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
 
-def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, block: int = 512, sample: int = 4096) -> DataFrame:
-    """Edges (a, b) that connect all nodes whose first fingerprints differ in at most `within` bits.
+def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, pairs: bool = False, block: int = 512, sample: int = 4096) -> DataFrame:
+    """Edges (a, b) that connect all nodes whose first fingerprints differ in at most `within` bits (with `pairs`, each edge such a pair).
 
     nodes: node, fp (array of longs; fp[0] is searched by, and is verified with at most `verify` bits, `within` by default; where there
     are more, those are verified instead); one row per distinct fp. Every pair within reach is compared: thresholds of a fingerprint's parts add up
@@ -270,17 +306,45 @@ def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, ver
         rows = rows.withColumns({"bi": F.lit(0).cast("long"), "bp": F.lit(0).cast("long")})
     rows = rows.repartition("key", "bi", "bp").sortWithinPartitions("key", "bi", "bp", "role")
     n_sig = len(sig)
-    return rows.select("key", "bi", "bp", "role", "node", *sig).mapInArrow(lambda batches: linked(batches, n_sig, verify), "a long, b long")
+    return rows.select("key", "bi", "bp", "role", "node", *sig).mapInArrow(lambda batches: linked(batches, n_sig, verify, pairs), "a long, b long")
 
 
-def classes(prints: DataFrame, **search) -> DataFrame:
+def alike(docs: DataFrame, pairs: DataFrame, shingle: int = 5, least: float = 0.8) -> DataFrame:
+    """Those of the pairs (a, b) of doc_ids whose texts' sets of shingles have at least `least` of their union in common, counted exactly.
+
+    Only texts that some pair names are moved. Where an id has several texts, one that fits is enough."""
+    pairs = cut(pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    named = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
+    texts = cut(docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(named, "node", "left_semi"))
+
+    def grams(text):
+        words = words_of(text)
+        return set(map(b" ".join, zip(*(words[i:] for i in range(shingle))))) if len(words) > shingle else {b" ".join(words)}
+
+    def run(batches):
+        for x in batches:
+            good, last, left = [], None, set()
+            for i, (a, one, other) in enumerate(zip(x.column(0).to_pylist(), x.column(2), x.column(3))):
+                if a != last or not known.equals(one):
+                    last, known, left = a, one, grams(one.as_py())
+                right = grams(other.as_py())
+                both = len(left & right)
+                good.append(both >= least * (len(left) + len(right) - both) - 1e-9)
+            yield pa.RecordBatch.from_arrays([x.column(0), x.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))
+
+    one = texts.select(F.col("node").alias("a"), F.col("text").alias("one"))
+    other = texts.select(F.col("node").alias("b"), F.col("text").alias("other"))
+    return pairs.join(other, "b").join(one, "a").select("a", "b", "one", "other").mapInArrow(run, "a long, b long").distinct()
+
+
+def classes(prints: DataFrame, confirm=None, **search) -> DataFrame:
     """doc_id, fp, component_id (smallest doc_id reachable over links of fingerprints) for prints of (doc_id, fp).
 
-    Copies share a fingerprint and are one node; null doc_ids are grouped by their fingerprint but never name a class
+    `confirm` keeps the true ones of pairs (a, b) that the search found near. Copies share a fingerprint and are one node; null doc_ids are grouped by their fingerprint but never name a class
     unless all of it is null."""
     prints = cut(prints)
     nodes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("node")).where("node is not null"))
-    comp = components(near_links(nodes, **search))
+    comp = components(confirm(near_links(nodes, pairs=True, **search)) if confirm else near_links(nodes, **search))
     by_fp = nodes.join(comp, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return prints.join(by_fp, "fp", "left").select("doc_id", "fp", F.col("component_id"))
 
@@ -299,12 +363,13 @@ def search_prints(docs: DataFrame, shingle: int = 5) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp array<long>")
 
 
-def first_of_each(docs: DataFrame, within: int = 7, verify: int = 26) -> DataFrame:
+def first_of_each(docs: DataFrame, within: int = 7, verify: int = 34, shingle: int = 5, least: float = 0.8) -> DataFrame:
     """Rows of docs whose doc_id is the smallest of their class of near-duplicates; one of rows that repeat an id.
 
-    Candidates: fingerprints of word pairs, in four parts of 16 bits whose thresholds add up to within - 3. Links: 128 bits of five-word
-    shingles that differ in at most `verify`, about a similarity of 0.8. Rows without an id stay unless their class has one with an id."""
-    found = cut(classes(search_prints(docs), within=within, verify=verify))
+    Candidates: fingerprints of word pairs, in four parts of 16 bits whose thresholds add up to within - 3, of which 128 bits of `shingle`-word
+    shingles differ in at most `verify`. Links: candidates on the groups' spanning forests, nearest first, whose exact similarity is `least`
+    or more, so that no document goes without such a link. Rows without an id stay unless their class has one with an id."""
+    found = cut(classes(search_prints(docs, shingle), lambda pairs: alike(docs, pairs, shingle, least), within=within, verify=verify))
     keep = found.where("doc_id is not null and doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
     lone = keep.where("n = 1").select("doc_id")
     twice = keep.where("n > 1").select("doc_id")
@@ -312,7 +377,7 @@ def first_of_each(docs: DataFrame, within: int = 7, verify: int = 26) -> DataFra
     if found.where("doc_id is null").limit(1).count():
         with_id = found.where("component_id is not null").select("fp").distinct()
         nameless = docs.where("doc_id is null")
-        texts = search_prints(nameless.select(F.xxhash64("text").alias("doc_id"), "text")).join(with_id, "fp", "left_anti").select(F.col("doc_id").alias("_h")).distinct()
+        texts = search_prints(nameless.select(F.xxhash64("text").alias("doc_id"), "text"), shingle).join(with_id, "fp", "left_anti").select(F.col("doc_id").alias("_h")).distinct()
         once = once.unionByName(nameless.withColumn("_h", F.xxhash64("text")).join(texts, "_h", "left_semi").drop("_h"))
     return once.select(*docs.columns)
 
