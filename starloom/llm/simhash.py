@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -337,27 +339,30 @@ def alike(docs: DataFrame, pairs: DataFrame, shingle: int = 5, least: float = 0.
     return pairs.join(other, "b").join(one, "a").select("a", "b", "one", "other").mapInArrow(run, "a long, b long").distinct()
 
 
-def classes(prints: DataFrame, confirm=None, **search) -> DataFrame:
+def classes(prints: DataFrame, confirm=None, orders: tuple[tuple[int, ...], ...] = (), **search) -> DataFrame:
     """doc_id, fp, component_id (smallest doc_id reachable over links of fingerprints) for prints of (doc_id, fp).
 
-    `confirm` keeps the true ones of pairs (a, b) that the search found near. Copies share a fingerprint and are one node; null doc_ids are grouped by their fingerprint but never name a class
+    `confirm` keeps the true ones of pairs (a, b) that the search found near. `orders` names the fingerprints of each search, the one to
+    search by first (all in their order, once, by default). Copies share a fingerprint and are one node; null doc_ids are grouped by their fingerprint but never name a class
     unless all of it is null."""
     prints = cut(prints)
     nodes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("node")).where("node is not null"))
-    comp = components(confirm(near_links(nodes, pairs=True, **search)) if confirm else near_links(nodes, **search))
+    views = [nodes.select("node", F.array(*(F.col("fp")[i] for i in o)).alias("fp")) for o in orders] or [nodes]
+    links = reduce(DataFrame.unionByName, (near_links(v, pairs=confirm is not None, **search) for v in views))
+    comp = components(confirm(links) if confirm else links)
     by_fp = nodes.join(comp, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return prints.join(by_fp, "fp", "left").select("doc_id", "fp", F.col("component_id"))
 
 
 def search_prints(docs: DataFrame, shingle: int = 5) -> DataFrame:
-    """doc_id, fp of three: one of word pairs to search by (an edit touches few of them), two of `shingle` words to verify by."""
+    """doc_id, fp of four: two of word pairs to search by (an edit touches few of them), two of `shingle` words to verify by."""
 
     def run(batches):
         for b in batches:
             got = []
             for t in b.column(1):
                 words = words_of(t.as_py())
-                got.append([x - (1 << 64) if x >> 63 else x for x in (*fingerprint(words, 2, repeats=False), *fingerprint(words, shingle, (42, 43), repeats=False))])
+                got.append([x - (1 << 64) if x >> 63 else x for x in (*fingerprint(words, 2, (42, 43), repeats=False), *fingerprint(words, shingle, (42, 43), repeats=False))])
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], ["doc_id", "fp"])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp array<long>")
@@ -366,10 +371,10 @@ def search_prints(docs: DataFrame, shingle: int = 5) -> DataFrame:
 def first_of_each(docs: DataFrame, within: int = 7, verify: int = 34, shingle: int = 5, least: float = 0.8) -> DataFrame:
     """Rows of docs whose doc_id is the smallest of their class of near-duplicates; one of rows that repeat an id.
 
-    Candidates: fingerprints of word pairs, in four parts of 16 bits whose thresholds add up to within - 3, of which 128 bits of `shingle`-word
-    shingles differ in at most `verify`. Links: candidates on the groups' spanning forests, nearest first, whose exact similarity is `least`
+    Candidates: one of two fingerprints of word pairs within `within` bits (four parts of 16 bits whose thresholds add up to within - 3), and
+    at most `verify` of 128 bits of `shingle`-word shingles differ. Links: candidates on the groups' spanning forests, nearest first, whose exact similarity is `least`
     or more, so that no document goes without such a link. Rows without an id stay unless their class has one with an id."""
-    found = cut(classes(search_prints(docs, shingle), lambda pairs: alike(docs, pairs, shingle, least), within=within, verify=verify))
+    found = cut(classes(search_prints(docs, shingle), lambda pairs: alike(docs, pairs, shingle, least), orders=((0, 2, 3), (1, 2, 3)), within=within, verify=verify))
     keep = found.where("doc_id is not null and doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
     lone = keep.where("n = 1").select("doc_id")
     twice = keep.where("n > 1").select("doc_id")

@@ -132,6 +132,48 @@ def test_fingerprint_and_stage(spark):
     assert simhash.first_of_each(docs(spark, [])).count() == 0
 
 
+def test_spanning_pairs():
+    rng = np.random.default_rng(4)
+    a, b, off = rng.integers(0, 60, 900), rng.integers(0, 60, 900), rng.integers(0, 30, 900)
+    a, b, off = a[a != b], b[a != b], off[a != b]
+    k = simhash.spanning(a, b, off)
+
+    def reach(pairs):
+        root = list(range(60))
+        for u, v in pairs:
+            x, y = root[u], root[v]
+            root = [min(x, y) if r in (x, y) else r for r in root]
+        return root
+
+    for most in range(31):  # whatever pairs up to a distance join, the forest's pairs up to that distance join too
+        near = [i for i in k if off[i] <= most]
+        got = reach(zip(a[near], b[near]))
+        assert got == reach(zip(a[off <= most], b[off <= most]))
+        assert len(near) == 60 - len(set(got))
+
+
+def test_stage_against_exact_similarity(spark):
+    rng = np.random.default_rng(8)
+    texts = []
+    for _ in range(40):
+        base = [f"w{x}" for x in rng.integers(0, 400, int(rng.integers(6, 300)))]
+        for edits in (0, 0, 1, 2, 4, 9, 25):
+            t = list(base)
+            for at in rng.integers(0, len(t), edits):
+                t[at] = f"e{rng.integers(0, 999)}"
+            texts.append(" ".join(t))
+    rows = [(i, t, "en", "s", 1) for i, t in enumerate(texts)]
+    kept = {r["doc_id"] for r in simhash.first_of_each(docs(spark, rows)).collect()}
+    grams = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+    for i, j in itertools.combinations(range(len(texts)), 2):
+        if 5 * len(grams[i] & grams[j]) >= 4 * len(grams[i] | grams[j]):
+            x, y = root[i], root[j]
+            root = [min(x, y) if r in (x, y) else r for r in root]
+    want = {i for i, r in enumerate(root) if i == r}
+    assert want <= kept and len(kept - want) <= 0.02 * len(texts)  # nothing goes without an exact link; the search may miss a few
+
+
 def test_components(spark):
     chain = [(i, i + 1) for i in range(40)] + [(100, 101), (7, 7)]
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(chain, "a long, b long")).collect()}
