@@ -40,6 +40,20 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
+def perhaps_in(df: DataFrame, key: str, ids: DataFrame, words: int = 1 << 18) -> tuple[DataFrame, DataFrame]:
+    """(rows whose key may be among ids, rows whose key is surely not, null keys left out of both).
+
+    ids: one column, id. Its hashes become a bitmap of 64 bits in each of at most `words` rows, which is all that is broadcast, however many
+    ids there are; so rows that a join with ids can't touch need not be shuffled for it."""
+    spot = lambda c: (F.pmod(F.xxhash64(c), F.lit(words)), F.shiftrightunsigned(F.xxhash64(c), 58))
+    word, bit = spot(F.col("id"))
+    bits = ids.where("id is not null").select(word.alias("_word"), bit.alias("_bit")).groupBy("_word").agg(F.expr("bit_or(shiftleft(1L, cast(_bit as int)))").alias("_bits"))
+    word, bit = spot(F.col(key).cast("long"))
+    x = df.where(F.col(key).isNotNull()).withColumns({"_at": word, "_bit": bit}).join(F.broadcast(cut(bits)), F.col("_at") == F.col("_word"), "left")
+    hit = F.expr("coalesce(shiftright(_bits, cast(_bit as int)) & 1L, 0L)")
+    return x.where(hit == 1).select(*df.columns), x.where(hit == 0).select(*df.columns)
+
+
 def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
     """(node, component) for every node of an undirected edge list (a, b), component = smallest node reachable.
 

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import blocked, components, cut, forest, table
+from .common import blocked, components, cut, forest, perhaps_in, table
 
 PART_BITS = 16
 U64 = np.uint64
@@ -316,8 +316,9 @@ def alike(docs: DataFrame, pairs: DataFrame, shingle: int = 5, least: float = 0.
 
     Only texts that some pair names are moved. Where an id has several texts, one that fits is enough."""
     pairs = cut(pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    named = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-    texts = cut(docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(named, "node", "left_semi"))
+    named = cut(pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct())
+    some, _ = perhaps_in(docs.select(F.col("doc_id").cast("long").alias("node"), "text"), "node", named)
+    texts = cut(some.join(named.withColumnRenamed("id", "node"), "node", "left_semi"))
 
     def grams(text):
         words = words_of(text)
@@ -375,10 +376,11 @@ def first_of_each(docs: DataFrame, within: int = 7, verify: int = 34, shingle: i
     at most `verify` of 128 bits of `shingle`-word shingles differ. Links: candidates on the groups' spanning forests, nearest first, whose exact similarity is `least`
     or more, so that no document goes without such a link. Rows without an id stay unless their class has one with an id."""
     found = cut(classes(search_prints(docs, shingle), lambda pairs: alike(docs, pairs, shingle, least), orders=((0, 2, 3), (1, 2, 3)), within=within, verify=verify))
-    keep = found.where("doc_id is not null and doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
-    lone = keep.where("n = 1").select("doc_id")
-    twice = keep.where("n > 1").select("doc_id")
-    once = docs.join(lone, "doc_id", "left_semi").unionByName(docs.join(twice, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+    ids = found.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n"), F.max(F.col("doc_id") == F.col("component_id")).alias("first"))
+    ids = cut(ids.where("n > 1 or not first"))  # all others stay as they are
+    some, untouched = perhaps_in(docs, "doc_id", ids.select(F.col("doc_id").alias("id")))
+    twice = some.join(ids.where("first").select("doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    once = untouched.unionByName(some.join(ids.select("doc_id"), "doc_id", "left_anti").select(*docs.columns)).unionByName(twice.select(*docs.columns))
     if found.where("doc_id is null").limit(1).count():
         with_id = found.where("component_id is not null").select("fp").distinct()
         nameless = docs.where("doc_id is null")

@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from starloom.llm import chat, decontaminate, language_id, packing, pii, sharding, simhash, toxicity, url_filter, vector_dedup
-from starloom.llm.common import components
+from starloom.llm.common import components, perhaps_in
 
 KIND = "doc_id long, text string, lang string, source string, n_chars long"
 ODD = [(1, None, None, None, None), (2, "", "en", "s", 0), (3, "one two", "en", "s", 7), (3, "one two", "en", "s", 7), (None, "a b c d", "de", "s", 7), (5, "x y z w " * 3000, "en", "s", 24000), (6, "!!! 123", "en", None, 7)]
@@ -180,6 +180,15 @@ def test_components(spark):
     assert all(got[i] == 0 for i in range(41)) and got[101] == 100
 
 
+def test_bitmap_split(spark):
+    ids = spark.createDataFrame([(i,) for i in (3, 64, -5, None)], "id long")
+    rows = spark.createDataFrame([(i, "x") for i in [*range(-10, 100), None]], "doc_id long, text string")
+    for words in (1, 1 << 18):  # crowded and roomy
+        some, none = ({r[0] for r in x.collect()} for x in perhaps_in(rows, "doc_id", ids, words))
+        assert {3, 64, -5} <= some and not some & none and some | none == set(range(-10, 100))
+    assert perhaps_in(rows, "doc_id", ids.limit(0))[0].count() == 0
+
+
 def test_shards(spark, tmp_path):
     store = sharding.ShardStore(spark, str(tmp_path / "s"), target_bytes=1 << 20, smallest=1 << 10)
     for i in range(6):
