@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.ml.classification import LogisticRegression
+from pyspark.ml.feature import VectorAssembler
+from pyspark.ml.linalg import Matrices
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import ONE
@@ -128,6 +131,24 @@ def combine(parts) -> Column:
     return F.floor(total + 1e-6).cast("long")
 
 
+def fit_weights(pairs: DataFrame, measures=tuple(REGISTRY), label: str = "label", query: str = "query", truth: str = "same", ridge: float = 1e-3) -> dict[str, float]:
+    """Weights for `combine`, by measure, that add up to one: logistic regression, without negative weights, on pairs of a label and
+    a query text marked 1 where they mean the same, else 0.
+
+    Rows with a null in any of the three are left out; equal weights where nothing is left, all marks agree or no measure helps."""
+    rows = pairs.where(F.col(label).isNotNull() & F.col(query).isNotNull() & F.col(truth).isNotNull())
+    values = rows.select(F.col(truth).cast("double").alias("_y"), *((REGISTRY[m](F.col(label), F.col(query)) / ONE).alias(m) for m in measures))
+    even = {m: 1 / len(measures) for m in measures}
+    marks = values.agg(F.min("_y").alias("lo"), F.max("_y").alias("hi")).head()
+    if marks["lo"] == marks["hi"]:  # both null where there are no rows
+        return even
+    x = VectorAssembler(inputCols=list(measures), outputCol="_x").transform(values)
+    low = Matrices.dense(1, len(measures), [0.0] * len(measures))
+    model = LogisticRegression(featuresCol="_x", labelCol="_y", regParam=ridge, standardization=False, lowerBoundsOnCoefficients=low).fit(x)
+    total = float(sum(model.coefficients))
+    return {m: float(w) / total for m, w in zip(measures, model.coefficients)} if total > 0 else even
+
+
 def sql_text(s: str) -> str:
     return "'" + s.replace("'", "''") + "'"
 

@@ -45,10 +45,13 @@ def threshold_scan(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = Se
         before, depth = depth, depth * 4
 
 
-def belief_topk(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = SearchConfig(), rounds: int | None = None, beam: int | None = None) -> DataFrame:
+def belief_topk(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = SearchConfig(), rounds: int | None = None, beam: int | None = None, damping: float = 0.0) -> DataFrame:
     """Max-sum messages between query nodes, then a beam along the query by score so far and what beliefs promise for the rest.
 
-    Exact where the query has no cycle and nodes may repeat; else an approximation whose recall has to be measured."""
+    `damping` is the share of a round's message that stays from the round before, in whole millionths; it steadies queries with cycles.
+    Exact where the query has no cycle, nodes may repeat and nothing is damped; else an approximation whose recall has to be measured."""
+    if not 0 <= damping < 1:
+        raise ValueError("0 <= damping < 1")
     nodes = {n: cut(node_candidates(g, q.node(n), cfg)) for n in q.names()}
     tree = len(q.edges) == len(q.nodes) - 1
     rounds = rounds or (len(q.nodes) if tree else 3)
@@ -67,6 +70,9 @@ def belief_topk(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = Searc
                 if u2 == u and t != w and msg[t, u] is not None:
                     f = f.join(msg[t, u].select("node_id", F.col("value").alias("_v")), "node_id").select("node_id", (F.col("score") + F.col("_v")).alias("score"))
             m = pairs[u, w].join(f.withColumnRenamed("node_id", "x"), "x").groupBy(F.col("y").alias("node_id")).agg((F.max("score") + cfg.edge_score).alias("value"))
+            if damping and msg[u, w] is not None:
+                last = msg[u, w].select("node_id", F.col("value").alias("_last"))
+                m = m.join(last, "node_id").select("node_id", F.floor(F.col("value") * (1 - damping) + F.col("_last") * damping + 0.5).cast("long").alias("value"))
             new[u, w] = cut(m)
         msg = new
     order = connected_order(q)

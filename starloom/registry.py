@@ -76,6 +76,19 @@ key(
     lambda s, d: relational.t(s, d, "part").groupBy("p_name").agg(F.count("*").alias("n")).select("p_name", F.floor(F.lit(1_000_000) / F.col("n")).cast("long").alias("score")),
     "SELECT p_name, (1000000 // count(*))::BIGINT AS score FROM part GROUP BY p_name",
 )
+
+
+def sim_fitted_weights(s, d):
+    """Weights of the measures learned from part names: a name without its third letter is the same, that of each of the next three names is not."""
+    names = relational.t(s, d, "part").select(F.col("p_name").alias("label")).distinct()
+    names = names.withColumn("at", F.row_number().over(Window.orderBy("label")))  # as many rows as there are distinct names
+    noisy = names.select("at", F.concat(F.substring("label", 1, 2), F.expr("substring(label, 4)")).alias("query"))
+    pairs = names.withColumn("step", F.explode(F.sequence(F.lit(0), F.lit(3)))).select("label", (F.col("at") + F.col("step")).alias("at"), (F.col("step") == 0).cast("int").alias("same"))
+    got = sim.fit_weights(pairs.join(noisy, "at"), ("edit_ratio", "token_jaccard", "trigram_jaccard", "same_label"))
+    return s.createDataFrame([(m, round(w, 6)) for m, w in got.items()], "measure string, weight double")
+
+
+key("sim_fitted_weights", sim_fitted_weights)
 key("sim_vector", lambda s, d: (lambda e: e.select("vec_id", F.round(sim.cosine_embedding(F.col("embedding"), F.array(*(F.lit(float(i % 3 - 1)) for i in range(64)))), 6).alias("cosine")))(relational.t(s, d, "embeddings")))
 key("sim_combined", part(lambda c: sim.combine([(0.5, sim.edit_ratio(c, "smal ring")), (0.5, sim.token_jaccard(c, "small ring"))])))
 
@@ -195,6 +208,7 @@ _general("threshold_scan_star", wl.FOUR_STAR, lambda g, q, k, cfg: baselines.thr
 _general("threshold_scan_triangle", wl.GENERAL["triangle"], lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg)[0])
 _general("belief_star", wl.FOUR_STAR, baselines.belief_topk, cfg=CFG.with_(injective=False))
 _general("belief_triangle", wl.GENERAL["triangle"], baselines.belief_topk, sql=False)
+_general("belief_triangle_damped", wl.GENERAL["triangle"], lambda g, q, k, cfg: baselines.belief_topk(g, q, k, cfg, damping=0.5), sql=False)
 _general("exact_star", wl.FOUR_STAR, general.exact_topk)
 key("closure_nations", lambda s, d: (lambda g: bounded.walked(g, g.nodes.where("node_type = 'region'").select(F.col("node_id").alias("pivot")), 2))(build_commerce_graph(s, d)), G("SELECT n.dst AS pivot, n.src AS at, 1 AS hops FROM edges n WHERE n.relation = 'in_region' UNION ALL SELECT n.dst, e.src, 2 FROM edges n JOIN edges e ON e.dst = n.src AND e.relation IN ('cust_nation', 'supp_nation') WHERE n.relation = 'in_region'").replace(" AS at,", ' AS "at",').replace("AS pivot", 'AS "pivot"'))
 

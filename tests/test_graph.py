@@ -4,7 +4,9 @@ import itertools
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
+from starloom.functions import similarity as sim
 from starloom.model import ONE, QueryEdge, QueryGraph, QueryNode, SearchConfig, StarQuery, geometric_decay, table_decay
 from starloom.operators import baselines, general, slot_lists, star
 from starloom.operators.general import rank_join
@@ -151,3 +153,27 @@ def test_no_match_and_large_k(spark, commerce):
 def test_plans(commerce):
     plan = star.select_pivots(star.pivot_candidates(commerce, StarQuery.from_graph(wl.FOUR_STAR), SearchConfig()), 5)._jdf.queryExecution().executedPlan().toString()
     assert "TakeOrderedAndProject" in plan and "CartesianProduct" not in plan
+
+
+def test_fitted_weights(spark):
+    rows = [("small ring", "smal ring", 1), ("large hook", "larg hook", 1), ("red bolt", "rd bolt", 1), ("small ring", "red bolt", 0), ("large hook", "small ring", 0), ("red bolt", "large hook", 0), (None, "x", 1), ("x", "x", None)]
+    pairs = spark.createDataFrame(rows, "label string, query string, same int")
+    got = sim.fit_weights(pairs, ("edit_ratio", "same_label"))
+    assert abs(sum(got.values()) - 1) < 1e-9 and got["edit_ratio"] > 0.9  # no pair has equal labels, so that measure tells nothing
+    score = pairs.where("same is not null and label is not null").select("same", sim.combine([(w, sim.REGISTRY[m](F.col("label"), F.col("query"))) for m, w in got.items()]).alias("s"))
+    by = {r["same"]: (r["lo"], r["hi"]) for r in score.groupBy("same").agg(F.min("s").alias("lo"), F.max("s").alias("hi")).collect()}
+    assert by[1][0] > by[0][1]
+    for none in (pairs.limit(0), pairs.where("same = 1")):
+        assert sim.fit_weights(none, ("edit_ratio", "same_label")) == {"edit_ratio": 0.5, "same_label": 0.5}
+
+
+def test_damped_beliefs(spark):
+    tri = QueryGraph(STAR.nodes, (*STAR.edges, QueryEdge("x", "y")))
+    g, nodes, edges = random_graph(spark, 7)
+    cfg = SearchConfig(node_cutoff=200_000)
+    take = lambda df: [tuple(r)[:-1] for r in df.orderBy("rn").collect()]
+    every = brute(nodes, edges, tri, 10_000, cfg)
+    assert take(baselines.belief_topk(g, tri, 4, cfg, rounds=2, beam=10_000, damping=0.5)) == every[:4]  # a beam that cuts nothing
+    assert set(take(baselines.belief_topk(g, tri, 4, cfg, rounds=2, damping=0.5))) <= set(every)
+    with pytest.raises(ValueError):
+        baselines.belief_topk(g, tri, 4, cfg, damping=1.0)
