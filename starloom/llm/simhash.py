@@ -229,13 +229,14 @@ def linked(batches, width: int, verify: int, pairs: bool = False, most_pairs: in
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
 
-def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, pairs: bool = False, block: int = 512, sample: int = 4096) -> DataFrame:
+def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, verify: int | None = None, pairs: bool = False, block: int = 512, wide: int = 4096, sample: int = 4096) -> DataFrame:
     """Edges (a, b) that connect all nodes whose first fingerprints differ in at most `within` bits (with `pairs`, each edge such a pair).
 
     nodes: node, fp (array of longs; fp[0] is searched by, and is verified with at most `verify` bits, `within` by default; where there
     are more, those are verified instead); one row per distinct fp. Every pair within reach is compared: thresholds of a fingerprint's parts add up
     to within - parts + 1, so at least one part of any such pair is found by its probe. A value with over `block` index rows
-    is refined by a second part where the other parts' budget allows it, and what is still larger is compared in blocks of `block` x `block`.
+    is refined by a second part where the other parts' budget allows it, and what is still larger is compared in blocks of `wide` x `wide`, each of which
+    emits a forest of at most twice that many edges.
     On the driver: a sample of at most `sample` fingerprints and parts x 65,536 counts.
     """
     spark = nodes.sparkSession
@@ -302,7 +303,7 @@ def near_links(nodes: DataFrame, within: int, parts: int = 4, most: int = 1, ver
     rows = nodes.select("node", "fp").mapInArrow(emit, "key long, role int, heavy boolean, node long, " + ", ".join(f"{s} long" for s in sig))
     if (hist > block).any():
         rows = cut(rows)
-        few, many = rows.where("not heavy"), blocked(rows.where("heavy"), block)
+        few, many = rows.where("not heavy"), blocked(rows.where("heavy"), wide)
         rows = few.withColumns({"bi": F.lit(0).cast("long"), "bp": F.lit(0).cast("long")}).unionByName(many.select(*few.columns, "bi", "bp"))
     else:
         rows = rows.withColumns({"bi": F.lit(0).cast("long"), "bp": F.lit(0).cast("long")})
