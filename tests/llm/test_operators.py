@@ -111,7 +111,7 @@ def test_simhash_classes(spark, block):
             fp.add(v)
     fp = sorted(fp)
     prints = spark.createDataFrame([(i, [v]) for i, v in enumerate(fp)], "doc_id long, fp array<long>")
-    out = {r["doc_id"]: r["component_id"] for r in simhash.classes(prints, within=2, block=block).collect()}
+    out = {r["doc_id"]: r["component_id"] for r in simhash.classes(prints, within=2, block=block, wide=block).collect()}
     root = list(range(len(fp)))
     for _ in fp:
         for i, j in itertools.combinations(range(len(fp)), 2):
