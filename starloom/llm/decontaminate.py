@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 import re
 
 import numpy as np
@@ -35,10 +36,15 @@ def window_hashes(ids: np.ndarray, size: int) -> np.ndarray:
 def tile(doc: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     """Greedy string tiling: (start in doc, start in item, length) of non-overlapping shared runs, longest first, none under `least`.
 
-    Window hashes of a falling size give the seeds; a seed grows as far as both sides agree and are free. Equal lengths: first in
+    Window hashes of a falling size give the seeds; a seed grows as far as both sides agree and are free. A run that a tile has cut into meanwhile
+    goes back among the others with its free parts, so that no shared run of the size is left when the size falls. Equal lengths: first in
     the document, then first in the item. An id below zero matches nothing."""
     free_d, free_i = np.ones(len(doc), dtype=bool), np.ones(len(item), dtype=bool)
     tiles, size = [], max(least, len(item))
+
+    def fits(s, p):
+        return s < len(doc) and p < len(item) and doc[s] >= 0 and doc[s] == item[p] and free_d[s] and free_i[p]
+
     while True:
         where: dict[int, list[int]] = {}
         for p, h in enumerate(window_hashes(item, size).tolist()):
@@ -51,16 +57,25 @@ def tile(doc: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int,
             for s in hit.tolist():
                 if free_d[s : s + size].all():
                     for p in where[int(hashes[s])]:
+                        if s and p and fits(s - 1, p - 1):
+                            continue  # part of the run that starts before
                         n = 0
-                        while s + n < len(doc) and p + n < len(item) and doc[s + n] >= 0 and doc[s + n] == item[p + n] and free_d[s + n] and free_i[p + n]:
+                        while fits(s + n, p + n):
                             n += 1
                         if n >= size:
                             found.append((-n, s, p))
-        for n, s, p in sorted(found):
-            if free_d[s : s - n].all() and free_i[p : p - n].all():
+        heapq.heapify(found)
+        while found:
+            n, s, p = heapq.heappop(found)
+            free = free_d[s : s - n] & free_i[p : p - n]
+            if free.all():
                 free_d[s : s - n] = False
                 free_i[p : p - n] = False
                 tiles.append((s, p, -n))
+            else:
+                ends = np.flatnonzero(np.diff(np.r_[False, free, False])).reshape(-1, 2)
+                for lo, hi in ends[ends[:, 1] - ends[:, 0] >= size].tolist():
+                    heapq.heappush(found, (lo - hi, s + lo, p + lo))
         if size == least:
             return tiles
         size = max(least, size // 2)

@@ -231,6 +231,40 @@ def test_tiling(spark):
     assert decontaminate.overlaps(docs(spark), bench.limit(0)).count() == 0
 
 
+def naive_tiles(d, i, least):
+    """The longest free shared run again and again, none skipped."""
+    d, i, out = list(d), list(i), []
+    while True:
+        runs = []
+        for s, p in itertools.product(range(len(d)), range(len(i))):
+            n = 0
+            while s + n < len(d) and p + n < len(i) and d[s + n] is not None and d[s + n] == i[p + n]:
+                n += 1
+            runs.append((-n, s, p))
+        n, s, p = min(runs, default=(0, 0, 0))
+        if -n < least:
+            return out
+        out.append((s, p, -n))
+        d[s : s - n], i[p : p - n] = [None] * -n, ["used"] * -n
+
+
+def test_tiling_is_repeated(spark):
+    item, doc = np.arange(20), np.array([*range(8), 99, *range(5, 14)])
+    assert decontaminate.tile(doc, item, 5) == [(9, 5, 9), (0, 0, 5)]
+    words = lambda ids: " ".join(f"w{k}" for k in ids)
+    bench = spark.createDataFrame([(7, words(item))], "item_id long, text string")
+    (r,) = decontaminate.overlaps(docs(spark, [(1, words(doc), "en", "s", 1)]), bench).collect()
+    assert r["coverage"] == 0.7 and r["n_tiles"] == 2 and r["contaminated"]
+    rng = np.random.default_rng(6)
+    for k in range(150):
+        i, d = rng.integers(0, 3 + k % 9, rng.integers(3, 30)), rng.integers(0, 3 + k % 9, rng.integers(0, 60))
+        for at in range(0, max(0, len(d) - 12), 15):
+            n = min(12, len(i))
+            lo = int(rng.integers(0, len(i) - n + 1))
+            d[at : at + n] = i[lo : lo + n]
+        assert decontaminate.tile(d, i, 3) == naive_tiles(d, i, 3)
+
+
 def test_toxicity(spark):
     rng = np.random.default_rng(5)
     words = [f"w{k}" for k in range(300)]
