@@ -213,9 +213,10 @@ def choose(spotted: DataFrame, model: dict[int, tuple[Boosted, float]]) -> DataF
             s = F.when(c["kind"] == k, trees.column(lambda f: c[f]) - threshold).otherwise(s)
         return F.struct((-s + t).alias("loss"), c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))
 
-    new = F.array_sort(F.filter(F.transform(F.filter("_cand", lambda c: ~_overlaps(c, F.col("_base"))), scored), lambda c: c["loss"] <= 0))
+    clear = F.filter("_cand", lambda c: ~_overlaps(c, F.col("_base")))
+    new = F.array_sort(F.filter(F.transform(clear, scored), lambda c: c["loss"] <= 0))
     added = F.aggregate(new, F.expr(f"cast(array() as array<{SPAN}>)"), lambda acc, c: F.when(_overlaps(c, acc), acc).otherwise(F.concat(acc, F.array(F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))))))
-    return spotted.withColumn("_spans", F.array_sort(F.concat("_base", F.when(F.size("_cand") > F.size("_base"), added).otherwise(F.expr(f"cast(array() as array<{SPAN}>)")))))
+    return spotted.withColumn("_spans", F.array_sort(F.concat("_base", F.when(F.size(clear) > 0, added).otherwise(F.expr(f"cast(array() as array<{SPAN}>)")))))
 
 
 def digest(spans: str) -> Column:

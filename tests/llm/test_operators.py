@@ -51,6 +51,19 @@ def test_personal_data(spark):
     assert pii.redact(docs(spark, [])).count() == 0
 
 
+def test_candidates_beside_base_spans_without_one(spark):
+    learn = [f"some words +1 (5{i % 10}3) 555-10{i % 10}5 or so u{i}@mail.com" for i in range(200)]
+    texts = ["or so u12 [at] mail [dot] com", "words +14155550123 or so u12 [at] mail [dot] com", "words +14155550123 words (523) 555-1035", "host 1.2.3.4.5.6.7.8 or so u12 [at] mail [dot] com"]
+    df = spark.createDataFrame(list(enumerate(texts + learn)), "doc_id long, text string")
+    spotted = pii.spot(df)
+    model = pii.fit(spotted.where("doc_id > 3"))
+    got = {r[0]: r[1] for r in pii.choose(spotted, model).where("doc_id < 4").select("doc_id", pii.digest("_spans")).collect()}
+    assert got[0] == "email:6:29" and got[1] == "email:25:48,phone:6:18" and got[2] == "phone:6:18,phone:25:39"
+    assert got[3] == "email:27:50,ip:5:12,ip:13:20"
+    clean = {r["doc_id"]: r["text"] for r in pii.redact(df, model).where("doc_id < 4").collect()}
+    assert clean[1] == "words [PHONE] or so [EMAIL]" and clean[2] == "words [PHONE] words [PHONE]"
+
+
 def test_language_id(spark):
     rows = [(i, t * 8, l, "s", 1) for i, (t, l) in enumerate([("the house and the garden ", "en"), ("der hund und die katze ", "de")] * 4)]
     p = language_id.profiles(docs(spark, rows))
