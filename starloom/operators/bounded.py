@@ -44,26 +44,29 @@ def exchange(fresh: DataFrame, pairs: DataFrame, hop: int) -> DataFrame:
     return x.groupBy(F.col("nbr").alias("at"), "slot", "origin").agg(F.max("score").alias("score")).select("at", "slot", "origin", "score", F.lit(hop).alias("hops"))
 
 
-def retain(kept: DataFrame, incoming: DataFrame, origins: int, hop: int) -> DataFrame:
+def retain(kept: DataFrame, incoming: DataFrame, origins: int | None, hop: int) -> DataFrame:
     """New messages that are among the `origins` best of their receiver and slot. All that is held came over no more hops, so the
-    rank by score alone tells whether a new one is beaten in both score and distance. The window's rank limit is applied before the shuffle."""
+    rank by score alone tells whether a new one is beaten in both score and distance. The window's rank limit is applied before the shuffle.
+    Without a number of origins every new one stays."""
     both = kept.unionByName(incoming)
     first = both.groupBy("at", "slot", "origin").agg(F.max("score").alias("score"), F.min("hops").alias("hops"))
+    if origins is None:
+        return first.where(F.col("hops") == hop)
     rank = F.row_number().over(Window.partitionBy("at", "slot").orderBy(F.desc("score"), "origin"))
     return first.withColumn("r", rank).where(F.col("r") <= origins).where(F.col("hops") == hop).drop("r")
 
 
-def rounds(g: GraphTables, star: StarQuery, cfg: SearchConfig, hops: int | None = None) -> DataFrame:
-    """All messages that are held after the rounds: at, slot, origin, score, hops."""
+def rounds(g: GraphTables, star: StarQuery, cfg: SearchConfig, hops: int | None = None, every: bool = False) -> DataFrame:
+    """All messages that are held after the rounds: at, slot, origin, score, hops. every: those of all origins, none dropped."""
     hops = cfg.max_hops if hops is None else hops
     s = len(star.leaves)
-    origins = cfg.backups or (s + 1 if cfg.injective else 2)
+    origins = None if every else cfg.backups or (s + 1 if cfg.injective else 2)
     pairs = cut(neighbours(g, None))
     kept = fresh = cut(seed(g, star, cfg))
     for h in range(1, hops + 1):
         fresh = cut(retain(kept, exchange(fresh, pairs, h), origins, h))
         kept = kept.unionByName(fresh)
-        if cfg.prune == "potential" and h < hops:
+        if cfg.prune == "potential" and h < hops and not every:
             # one that another held message beats in score and in score with its decay is of no more use here; it was passed on already
             d = F.when(F.col("hops") == 0, F.lit(cfg.decay[0])).otherwise(decay_of(F.greatest(F.col("hops"), F.lit(1)), cfg))
             x = kept.withColumn("pot", F.col("score") + d)

@@ -158,7 +158,7 @@ _star("bounded_noninjective_d2", wl.BOUNDED, 20, B2.with_(injective=False, pruni
 
 
 def _messages(h):
-    return lambda s, d: bounded.rounds(build_commerce_graph(s, d), S(wl.BOUNDED), B2.with_(backups=10_000), h).select(F.col("at").alias("node_id"), F.col("slot").cast("int").alias("slot"), "origin", "hops")
+    return lambda s, d: bounded.rounds(build_commerce_graph(s, d), S(wl.BOUNDED), B2, h, every=True).select(F.col("at").alias("node_id"), F.col("slot").cast("int").alias("slot"), "origin", "hops")
 
 
 for h in (1, 2):

@@ -7,9 +7,11 @@ import pytest
 from pyspark.sql import functions as F
 
 from starloom.functions import similarity as sim
+from starloom import registry
 from starloom.model import ONE, QueryEdge, QueryGraph, QueryNode, SearchConfig, StarQuery, geometric_decay, table_decay
 from starloom.operators import baselines, general, slot_lists, star
 from starloom.operators.general import rank_join
+from starloom.operators.scoring import neighbours
 from starloom.plans import metrics, workloads as wl
 from starloom.sources.graphs import GraphTables, build_commerce_graph
 
@@ -77,6 +79,19 @@ def test_star_is_exact(spark, seed, hops, strategy):
     assert got == brute(nodes, edges, STAR, 5, cfg)
 
 
+@pytest.mark.parametrize("hops", [1, 2])
+def test_messages_of_all_origins_are_listed(spark, monkeypatch, hops):
+    n = 10_050
+    nodes = [(0, "order", None), (1, "nation", "elsewhere"), *((10 + i, "part", "smal rin") for i in range(n))]
+    edges = [(0, 1, "r", 1.0), *((0, 10 + i, "r", 1.0) for i in range(n))] if hops == 2 else [(0, 10 + i, "r", 1.0) for i in range(n)]
+    g = GraphTables(spark.createDataFrame(nodes, "node_id long, node_type string, label string"), spark.createDataFrame(edges, "src long, dst long, relation string, weight double"))
+    monkeypatch.setattr(registry, "build_commerce_graph", lambda s, d: g)
+    if hops == 2:  # the parts hear of each other in the second round, which is not counted here
+        monkeypatch.setattr(registry.bounded, "neighbours", lambda g, r: neighbours(g, r).where("nbr < 10"))
+    got = registry.queries()[f"bounded_messages_round{hops}"](spark, "")
+    assert got.where(f"node_id = {hops - 1} and hops = {hops}").count() == n
+
+
 def test_general_methods_agree(spark):
     tri = QueryGraph(STAR.nodes, (*STAR.edges, QueryEdge("x", "y")))
     g, nodes, edges = random_graph(spark, 7)
