@@ -145,48 +145,85 @@ def test_fingerprint_and_stage(spark):
     assert simhash.first_of_each(docs(spark, [])).count() == 0
 
 
-def test_spanning_pairs():
-    rng = np.random.default_rng(4)
-    a, b, off = rng.integers(0, 60, 900), rng.integers(0, 60, 900), rng.integers(0, 30, 900)
-    a, b, off = a[a != b], b[a != b], off[a != b]
-    k = simhash.spanning(a, b, off)
-
-    def reach(pairs):
-        root = list(range(60))
-        for u, v in pairs:
-            x, y = root[u], root[v]
+def brute_links(sets, least=0.8):
+    """Smallest index reachable over pairs whose sets are alike."""
+    root = list(range(len(sets)))
+    for i, j in itertools.combinations(range(len(sets)), 2):
+        if sets[i] and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+            x, y = root[i], root[j]
             root = [min(x, y) if r in (x, y) else r for r in root]
-        return root
+    return root
 
-    for most in range(31):  # whatever pairs up to a distance join, the forest's pairs up to that distance join too
-        near = [i for i in k if off[i] <= most]
-        got = reach(zip(a[near], b[near]))
-        assert got == reach(zip(a[off <= most], b[off <= most]))
-        assert len(near) == 60 - len(set(got))
 
-
-def test_stage_against_exact_similarity(spark):
-    rng = np.random.default_rng(8)
+def test_alike_sets():
+    rng = np.random.default_rng(4)
+    for cross in (False, True):
+        base = [rng.integers(0, 500, 40) for _ in range(6)]
+        sets = []
+        for k in range(60):
+            x = base[k % 6].copy()
+            x[rng.integers(0, 40, int(rng.integers(0, 8)))] = rng.integers(0, 500)
+            sets.append(np.unique(x))
+        sets += [np.zeros(0, np.int64), np.zeros(0, np.int64)]
+        parts = [(np.arange(62), None)] if not cross else [(np.array([*range(0, 62, 2)]), None), (np.array([*range(1, 62, 2)]), None), (np.arange(62), np.arange(62) % 2)]
+        root = list(range(62))
+        for who, side in parts:
+            for u, v in zip(*simhash.alike(who, side, [sets[i] for i in who], 0.8)):
+                x, y = root[u], root[v]
+                root = [min(x, y) if r in (x, y) else r for r in root]
+        assert root == brute_links([set(x.tolist()) for x in sets])
+
+
+def near_texts(seed, groups=40):
+    rng = np.random.default_rng(seed)
     texts = []
-    for _ in range(40):
+    for _ in range(groups):
         base = [f"w{x}" for x in rng.integers(0, 400, int(rng.integers(6, 300)))]
         for edits in (0, 0, 1, 2, 4, 9, 25):
             t = list(base)
             for at in rng.integers(0, len(t), edits):
                 t[at] = f"e{rng.integers(0, 999)}"
             texts.append(" ".join(t))
-    rows = [(i, t, "en", "s", 1) for i, t in enumerate(texts)]
-    kept = {r["doc_id"] for r in simhash.first_of_each(docs(spark, rows)).collect()}
-    grams = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for t in texts)]
-    root = list(range(len(texts)))
-    for i, j in itertools.combinations(range(len(texts)), 2):
-        if 5 * len(grams[i] & grams[j]) >= 4 * len(grams[i] | grams[j]):
-            x, y = root[i], root[j]
-            root = [min(x, y) if r in (x, y) else r for r in root]
+    return texts
+
+
+def test_stage_against_exact_similarity(spark):
+    texts = near_texts(8)
+    frame = docs(spark, [(i, t, "en", "s", 1) for i, t in enumerate(texts)])
+    kept = {r["doc_id"] for r in simhash.first_of_each(frame).collect()}
+    root = brute_links([{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for t in texts)])
     want = {i for i, r in enumerate(root) if i == r}
     assert want <= kept and len(kept - want) <= 0.02 * len(texts)  # nothing goes without an exact link; the search may miss a few
 
 
+def test_stage_is_a_function_of_its_rows(spark):
+    rows = [(i, t, "en", "s", 1) for i, t in enumerate(near_texts(9, 12))]
+    rng, out = np.random.default_rng(2), []
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    for n, search in ((4, {}), (12, {"parts": 4}), (37, {"parts": 5, "block": 3, "wide": 4}), (11, {"parts": 6, "block": 2, "wide": 3, "most": 2})):
+        spark.conf.set("spark.sql.shuffle.partitions", n)
+        frame = spark.createDataFrame([rows[i] for i in rng.permutation(len(rows))], KIND).repartition(n)
+        out.append({r["doc_id"] for r in simhash.first_of_each(frame, **search).collect()})
+        links = spark.createDataFrame([(i, 0) for i in range(len(rows))], "node long, component long")  # one class, in many blocks
+        again = {tuple(sorted(r)) for r in components(simhash.confirmed(frame, links, most=500 * n)).collect()}
+        assert n == 4 or again == last
+        last = again
+    spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert all(x == out[0] for x in out)
+
+
+def test_parts_and_thresholds():
+    assert simhash.choose_parts(1000, 5) == 6 and simhash.choose_parts(10**8, 5) == 4
+    rng = np.random.default_rng(3)
+    for parts, within in ((4, 5), (5, 5), (6, 5), (4, 2)):
+        fp = rng.integers(0, 1 << 63, 300, dtype=np.int64).view(np.uint64)
+        fp[:150] |= np.uint64(0x3FF)  # a value that many share
+        v = simhash.split_parts(fp, np.arange(64), parts)
+        hist = [np.bincount(v[:, i], minlength=1 << w) for i, w in enumerate(simhash.widths(parts))]
+        t = simhash.allocate(v, simhash.expected(hist, 2), within - parts + 1, 2, row=1.0)
+        assert (t.sum(1) == within - parts + 1).all() and t.min() >= -1 and len({tuple(x) for x in t}) > 1
+
+
 def test_components(spark):
     chain = [(i, i + 1) for i in range(40)] + [(100, 101), (7, 7)]
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(chain, "a long, b long")).collect()}
