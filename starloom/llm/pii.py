@@ -1,7 +1,10 @@
 """Personal data: high-recall generators propose overlapping spans, boosted trees judge format and context, calibrated thresholds select.
 
 Everything per document is a built-in function of its row; the trees are fitted on the driver from counts of feature
-vectors (a finite set, whatever the corpus holds) and applied as CASE expressions.
+vectors (a finite set, whatever the corpus holds) and applied as CASE expressions. Labels are weak: matches of the base forms (for
+secrets: values that are named as such) are known positives, what a kind's own rules refute is negative, the rest is unlabelled and judged.
+
+Null texts are empty; empty texts have no span; rows that repeat are judged alike; extra columns, whatever their names, pass through.
 """
 
 from __future__ import annotations
@@ -12,8 +15,9 @@ from pyspark.sql import functions as F
 
 from .common import cut, table
 
-KINDS = ("email", "ip", "card", "phone")
+KINDS = ("email", "ip", "card", "phone", "secret")  # the first four have base forms
 MARK, INSTEAD = "\u0001", "\u0002"
+PRECISION = 0.95
 
 # Base forms. Possessive and anchored at the start of a run, they give the leftmost matches of the plain forms in linear time.
 BASE = {
@@ -22,15 +26,19 @@ BASE = {
     "card": r"[0-9](?:[\x20-]?[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-# Generators: wider forms, among them written-out addresses and numbers without a country code.
-WIDE = {
-    "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++(?:@|\x20?[\[(]at[\])]\x20?)[A-Za-z0-9-]++(?:(?:\.|\x20?[\[(]dot[\])]\x20?)[A-Za-z0-9-]++)++",
-    "ip": r"(?<![0-9.])[0-9]++(?:\.[0-9]++){3,}+",
-    "card": r"(?<![0-9])[0-9](?:[\x20-]?[0-9]){12,}+",
-    "phone": r"(?<![0-9A-Za-z])\+?\(?[0-9]++(?:[\x20.()-]{1,2}[0-9]++)++",
-}
-HINT = {"email": r"@|[\[(]at[\])]", "ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){12}", "phone": r"[0-9][\x20().0-9-]{5}"}
-CUE = r"(?i)(mail|e-mail|contact|write|ip|addr|host|server|card|visa|pay|account|tel|phone|call|fax|mobile)[^A-Za-z]*$"
+# Generators: wider forms, whose spans may overlap. Written-out addresses, numbers of any grouping, single numbers of a run, long mixed strings.
+WIDE = (
+    ("email", r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++(?:@|\x20?[\[(]at[\])]\x20?)[A-Za-z0-9-]++(?:(?:\.|\x20?[\[(]dot[\])]\x20?)[A-Za-z0-9-]++)++"),
+    ("ip", r"(?<![0-9.])[0-9]++(?:\.[0-9]++){3,}+"),
+    ("ip", r"(?<![0-9])[0-9]{1,3}+(?:\.[0-9]{1,3}+){3}+(?![0-9])"),
+    ("card", r"(?<![0-9])[0-9](?:[\x20-]?[0-9]){12,}+"),
+    ("card", r"(?<![0-9])[0-9]{13,19}+(?![0-9])"),
+    ("phone", r"(?<![0-9A-Za-z])\+?\(?[0-9]++(?:[\x20.()-]{1,2}[0-9]++)++"),
+    ("secret", r"(?<![A-Za-z0-9_+/=-])[A-Za-z0-9_+/=-]{20,}+"),
+)
+HINT = {"email": r"@|[\[(]at[\])]", "ip": r"[0-9]\.[0-9]", "card": r"[0-9](?:[\x20-]?[0-9]){12}", "phone": r"[0-9][\x20().0-9-]{5}", "secret": r"[A-Za-z0-9_+/=-]{20}"}
+CUE = r"(?i)(mail|e-mail|contact|write|ip|addr|host|server|card|visa|pay|account|tel|phone|call|fax|mobile|token|secret|key|passw\w*|pwd)[^A-Za-z]*$"
+NAMED = r"(?i)(token|secret|key|passw\w*|pwd)\x20?[=:]\x20?[\"']?$"
 FEATURES = ("digits", "groups", "separator", "before", "cue", "valid", "first")
 
 
@@ -58,9 +66,25 @@ def _valid(kind: str, p: Column) -> Column:
         return F.size(F.split(p, r"\.")) == 4
     if kind == "card":
         return F.call_function("luhn_check", _digits(p))
+    if kind == "secret":
+        return p.rlike("[0-9]") & p.rlike("[A-Za-z]")
     return p.rlike(r"[0-9]{3}[\x20.)-]{1,2}[0-9]{3}[\x20.-][0-9]{4}$")
 
 
+def _refuted(kind: str, p: Column) -> Column:
+    """Whether the kind's own rules speak against a candidate that is no base match."""
+    n = F.length(_digits(p))
+    if kind == "email":
+        return ~_valid(kind, p)
+    if kind == "ip":
+        return F.exists(F.split(p, r"\."), lambda x: (F.length(x) > 3) | (F.coalesce(F.try_to_number(F.right(x, F.lit(3)), F.lit("999")), F.lit(0)) > 255))
+    if kind == "card":
+        return ~n.between(13, 19) | ~_valid(kind, p)
+    if kind == "secret":  # one alphabet only, or words joined by signs
+        return ~_valid(kind, p) | p.rlike(r"[A-Za-z]{3,}[-_/][A-Za-z]{3,}")
+    return ~n.between(8, 15) | p.rlike(r"^[0-9]{1,3}(\.[0-9]{1,3}){2,}$|^[0-9]{4}-[0-9]{1,2}-[0-9]{1,2}|^[0-9]{1,2}[.-][0-9]{1,2}[.-][0-9]{2,4}")
+
+
 def _walk(text: Column, kind: str, pattern: str, keep, build, kind_of_row: str) -> Column:
     """Array of what `build` makes of each kept match, with its place; one pass along the pieces between matches."""
     pieces = F.split(F.regexp_replace(text, pattern, f"{MARK}$0{MARK}"), MARK)
@@ -88,30 +112,48 @@ def _plain(kind: str, p: Column) -> Column:
 
 
 SPAN = "struct<kind:int,s:int,e:int>"
-CANDIDATE = "struct<kind:int,s:int,e:int," + ",".join(f"{f}:int" for f in FEATURES) + ">"
+CANDIDATE = "struct<kind:int,s:int,e:int," + ",".join(f"{f}:int" for f in FEATURES) + ",no:boolean,named:boolean>"
+NONE = f"cast(array() as array<{SPAN}>)"
+
+
+def _clean(text: Column) -> Column:
+    return F.translate(F.coalesce(text, F.lit("")), MARK, INSTEAD)
 
 
 def spot(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Adds _base (spans of the base forms) and _cand (candidates with features), both by kind and place. Null text is empty."""
-    t = F.translate(F.coalesce(F.col(text), F.lit("")), MARK, INSTEAD)
+    """row (all columns of docs), text, base (spans of the base forms) and cand (candidates with features), both by kind and place. Null text is empty."""
+    x = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(text).alias("text"))
+    t = _clean(F.col("text"))
     base, cand = [], []
-    for k, kind in enumerate(KINDS):
+    for kind in BASE:
+        k = KINDS.index(kind)
         base.append(_walk(t, kind, BASE[kind], lambda p, kind=kind: _passes(kind, p), lambda p, s, e, last, k=k: F.struct(F.lit(k).alias("kind"), s.alias("s"), e.alias("e")), SPAN))
+    for kind, pattern in WIDE:
 
-        def features(p, s, e, last, k=k, kind=kind):
-            p = _plain(kind, p)
-            n = F.length(_digits(p))
+        def features(p, s, e, last, k=KINDS.index(kind), kind=kind):
+            bare = _plain(kind, p)
+            n = F.length(_digits(bare))
             before = F.when(last == "", 0).when(last.rlike(r"\s$"), 1).when(last.rlike(r"[\p{L}0-9]$"), 2).otherwise(3)
-            separator = F.when(F.contains(p, F.lit("(")), 4).when(F.contains(p, F.lit("-")), 2).when(F.contains(p, F.lit(" ")), 1).when(F.contains(p, F.lit(".")), 3).otherwise(0)
+            separator = F.when(F.contains(bare, F.lit("(")), 4).when(F.contains(bare, F.lit("-")), 2).when(F.contains(bare, F.lit(" ")), 1).when(F.contains(bare, F.lit(".")), 3).otherwise(0)
+            cue = F.lit(0) if kind == "secret" else F.when(last.rlike(CUE), 1).otherwise(0)  # a secret's name is its label
             values = (
-                F.least(n, F.lit(20)), F.least(F.size(F.split(p, "[^0-9]+")), F.lit(7)), separator, before, F.when(last.rlike(CUE), 1).otherwise(0),
-                F.when(_valid(kind, p), 1).otherwise(0), F.coalesce(F.left(_digits(p), F.lit(1)).try_cast("int"), F.lit(10)),
+                F.least(n, F.lit(20)), F.least(F.size(F.split(bare, "[^0-9]+")), F.lit(7)), separator, before, cue,
+                F.when(_valid(kind, bare), 1).otherwise(0), F.coalesce(F.left(_digits(bare), F.lit(1)).try_cast("int"), F.lit(10)),
             )
-            return F.struct(F.lit(k).alias("kind"), s.alias("s"), e.alias("e"), *(v.cast("int").alias(f) for v, f in zip(values, FEATURES)))
+            named = last.rlike(NAMED) & ~_refuted(kind, p) if kind == "secret" else F.lit(False)
+            return F.struct(F.lit(k).alias("kind"), s.alias("s"), e.alias("e"), *(v.cast("int").alias(f) for v, f in zip(values, FEATURES)), _refuted(kind, p).alias("no"), named.alias("named"))
 
         wide = (lambda p: F.length(_digits(p)).between(7, 19)) if kind == "phone" else (lambda p: F.lit(True))
-        cand.append(_walk(t, kind, WIDE[kind], wide, features, CANDIDATE))
-    return docs.withColumns({"_base": F.concat(*base), "_cand": F.concat(*cand)})
+        cand.append(_walk(t, kind, pattern, wide, features, CANDIDATE))
+    return x.select("row", "text", F.concat(*base).alias("base"), F.array_distinct(F.concat(*cand)).alias("cand"))
+
+
+def may_hold(text: Column) -> Column:
+    """False only for texts without any candidate or base span."""
+    hit = F.lit(False)
+    for pattern in HINT.values():
+        hit = hit | _clean(text).rlike(pattern)
+    return hit
 
 
 class Boosted:
@@ -176,47 +218,57 @@ def _overlaps(c: Column, spans: Column) -> Column:
     return F.exists(spans, lambda b: (b["s"] < c["e"]) & (c["s"] < b["e"]))
 
 
-def fit(spotted: DataFrame, fold_on: str = "doc_id", quantile: float = 0.05) -> dict[int, tuple[Boosted, float]]:
+def fit(spotted: DataFrame, precision: float = PRECISION, quantile: float = 0.05) -> dict[int, tuple[Boosted, float]]:
     """Trees and a threshold for each kind, from all candidates of all documents.
 
-    Candidates on a base span of their kind are known positives, the others unlabelled. Trees learn from four fifths of the
-    documents; the threshold is the score that all but `quantile` of the positives of the other fifth reach, and one half at least.
-    The features don't tell the base form itself, so look-alikes of known positives pass. A kind without positives gets no trees and adds nothing."""
-    one = F.explode(F.transform("_cand", lambda c: F.struct(c.alias("c"), F.exists("_base", lambda b: (b["kind"] == c["kind"]) & (b["s"] < c["e"]) & (c["s"] < b["e"])).alias("yes"))))
-    fold = F.pmod(F.crc32(F.coalesce(F.col(fold_on).cast("string"), F.lit("")).cast("binary")), F.lit(5)) == 0
-    counts = (
-        spotted.where(F.size("_cand") > 0).select(fold.alias("check"), one.alias("x")).groupBy("check", "x.c.kind", *(f"x.c.{f}" for f in FEATURES))
-        .agg(F.sum(F.col("x.yes").cast("long")).alias("yes"), F.sum((~F.col("x.yes")).cast("long")).alias("no"))
-    )
-    rows = counts.collect()  # at most one row per feature vector: 20 x 7 x 5 x 4 x 2 x 2 x 11 for each kind and fold
+    Positive: candidates on a base span of their kind, and secrets that are named as such. Negative: others that their kind's rules refute. Trees learn
+    from four fifths of the texts. The threshold is the least score from which on `precision` of the labelled candidates of the last fifth are positive; where no
+    negative is among them, the score that all but `quantile` of its positives reach. The features don't tell the base form itself, so
+    look-alikes of known positives pass. A kind without positives gets no trees and adds nothing."""
+    on_base = lambda c: F.exists("base", lambda b: (b["kind"] == c["kind"]) & (b["s"] < c["e"]) & (c["s"] < b["e"]))
+    one = F.explode(F.transform("cand", lambda c: F.struct(c.alias("c"), (on_base(c) | c["named"]).alias("yes"))))
+    fold = F.pmod(F.crc32(_clean(F.col("text")).cast("binary")), F.lit(5)) == 0
+    labelled = spotted.where(F.size("cand") > 0).select(fold.alias("check"), one.alias("x")).where("x.yes or x.c.no")
+    counts = labelled.groupBy("check", "x.c.kind", *(f"x.c.{f}" for f in FEATURES)).agg(F.sum(F.col("x.yes").cast("long")).alias("yes"), F.sum((~F.col("x.yes")).cast("long")).alias("no"))
+    rows = counts.collect()  # at most one row per feature vector: 21 x 8 x 5 x 4 x 2 x 2 x 11 for each kind and fold
+    vector = lambda rs: np.array([[r[f] for f in FEATURES] for r in rs])
     out = {}
     for k in range(len(KINDS)):
         part = sorted((r for r in rows if r["kind"] == k and not r["check"]), key=lambda r: tuple(r[f] for f in FEATURES))
         yes, no = (np.array([r[c] for r in part], dtype=float) for c in ("yes", "no"))
         if not yes.sum():
             continue
-        trees = Boosted().fit(np.array([[r[f] for f in FEATURES] for r in part]), yes, no)
-        held = [r for r in rows if r["kind"] == k and r["check"] and r["yes"]] or [r for r in part if r["yes"]]
-        s, w = trees.score(np.array([[r[f] for f in FEATURES] for r in held])), np.array([r["yes"] for r in held], dtype=float)
-        order = np.argsort(s)
-        low = float(s[order][np.searchsorted(np.cumsum(w[order]), quantile * w.sum())])
-        out[k] = (trees, max(0.0, low) - 1e-9)
+        trees = Boosted().fit(vector(part), yes, no)
+        held = [r for r in rows if r["kind"] == k and r["check"]]
+        held = held if any(r["yes"] for r in held) else part
+        out[k] = (trees, threshold(trees.score(vector(held)), np.array([r["yes"] for r in held], dtype=float), np.array([r["no"] for r in held], dtype=float), precision, quantile))
     return out
 
 
+def threshold(s: np.ndarray, yes: np.ndarray, no: np.ndarray, precision: float, quantile: float) -> float:
+    """The least score from which on the share of positives is `precision`; infinite where none is, a quantile of the positives' where no negative is."""
+    if not no.sum():
+        order = np.argsort(s)
+        return float(s[order][np.searchsorted(np.cumsum(yes[order]), quantile * yes.sum())]) - 1e-9
+    scores = np.unique(s)[::-1]
+    good = [x for x in scores if yes[s >= x].sum() >= precision * (yes + no)[s >= x].sum()]
+    return float(min(good)) - 1e-9 if good else float("inf")
+
+
 def choose(spotted: DataFrame, model: dict[int, tuple[Boosted, float]]) -> DataFrame:
-    """Adds _spans: the base spans and, clear of them, candidates whose score reaches their kind's threshold; of overlapping ones the best scored."""
+    """Adds spans: the base spans and, clear of them, candidates whose score reaches their kind's threshold; of overlapping ones the best scored, then the longest."""
+    usable = {k: m for k, m in model.items() if np.isfinite(m[1])}
 
     def scored(c):
-        s, t = F.lit(-1.0), F.lit(0.0)
-        for k, (trees, threshold) in model.items():
-            s = F.when(c["kind"] == k, trees.column(lambda f: c[f]) - threshold).otherwise(s)
-        return F.struct((-s + t).alias("loss"), c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))
+        s = F.lit(-1.0)
+        for k, (trees, least) in usable.items():
+            s = F.when(c["kind"] == k, trees.column(lambda f: c[f]) - least).otherwise(s)
+        return F.struct((-s).alias("loss"), (c["s"] - c["e"]).alias("short"), c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))
 
-    clear = F.filter("_cand", lambda c: ~_overlaps(c, F.col("_base")))
+    clear = F.filter("cand", lambda c: ~_overlaps(c, F.col("base")))
     new = F.array_sort(F.filter(F.transform(clear, scored), lambda c: c["loss"] <= 0))
-    added = F.aggregate(new, F.expr(f"cast(array() as array<{SPAN}>)"), lambda acc, c: F.when(_overlaps(c, acc), acc).otherwise(F.concat(acc, F.array(F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))))))
-    return spotted.withColumn("_spans", F.array_sort(F.concat("_base", F.when(F.size(clear) > 0, added).otherwise(F.expr(f"cast(array() as array<{SPAN}>)")))))
+    added = F.aggregate(new, F.expr(NONE), lambda acc, c: F.when(_overlaps(c, acc), acc).otherwise(F.concat(acc, F.array(F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))))))
+    return spotted.withColumn("spans", F.array_sort(F.concat("base", F.when(F.size(clear) > 0, added).otherwise(F.expr(NONE)))))
 
 
 def digest(spans: str) -> Column:
@@ -226,11 +278,14 @@ def digest(spans: str) -> Column:
 
 
 def redact(docs: DataFrame, model: dict[int, tuple[Boosted, float]] | None = None) -> DataFrame:
-    """docs with every span replaced by its kind in brackets; overlapping spans become one. Null texts stay null."""
-    model = fit(cut(spot(docs.select("doc_id", "text")).where(F.size("_cand") > 0).select("doc_id", "_base", "_cand"))) if model is None else model
-    found = choose(spot(docs), model)
+    """docs with every span replaced by its kind in brackets; overlapping spans become one. Null texts stay null.
+
+    Texts that may hold a span are spotted once and kept; all others pass by."""
+    some = F.coalesce(may_hold(F.col("text")), F.lit(False))
+    spotted = cut(spot(docs.where(some)))
+    found = choose(spotted, fit(spotted) if model is None else model)
     names = F.array(*(F.lit(f"[{k.upper()}]") for k in KINDS))
-    by_place = F.array_sort(F.transform("_spans", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind"))))
+    by_place = F.array_sort(F.transform("spans", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind"))))
     zero = F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<string>)").alias("out"))
 
     def step(acc, x):
@@ -241,15 +296,21 @@ def redact(docs: DataFrame, model: dict[int, tuple[Boosted, float]] | None = Non
         )
 
     tail = lambda acc: F.array_join(F.concat(acc["out"], F.array(F.substring(F.col("text"), acc["at"] + 1, F.length("text") - acc["at"]))), "")
-    text = F.when(F.size("_spans") > 0, F.aggregate(by_place, zero, step, tail)).otherwise(F.col("text"))
-    return found.withColumn("text", text).select(*docs.columns)
+    text = F.when(F.size("spans") > 0, F.aggregate(by_place, zero, step, tail)).otherwise(F.col("text"))
+    changed = found.select(*((text if c == "text" else F.col("row")[c]).alias(c) for c in docs.columns))
+    return docs.where(~some).unionByName(changed)
+
+
+def of_kind(kind: str) -> Column:
+    """How many base spans are of the kind."""
+    k = KINDS.index(kind)
+    return F.size(F.filter("base", lambda b: b["kind"] == k)).cast("long")
 
 
 def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spotted = cut(spot(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "_base", "_cand"))
+    spotted = cut(spot(table(spark, sf_dir, "documents").select("doc_id", "text")).select("row.doc_id", F.when(F.size("cand") > 0, F.col("text")).alias("text"), "base", "cand"))
     out = choose(spotted, fit(spotted))
-    counts = (F.size(F.filter("_base", lambda b, k=k: b["kind"] == k)).cast("long").alias(f"n_{kind}") for k, kind in enumerate(KINDS))
-    return out.select("doc_id", *counts, F.sha2(digest("_base"), 256).alias("base_sha256"), digest("_spans").alias("spans"))
+    return out.select("doc_id", *(of_kind(k).alias(f"n_{k}") for k in BASE), F.sha2(digest("base"), 256).alias("base_sha256"), digest("spans").alias("spans"))
 
 
 QUERIES = {"op1_personal_data": op1_personal_data}

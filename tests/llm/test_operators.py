@@ -40,7 +40,7 @@ def test_personal_data(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     spotted = pii.spot(df)
     model = pii.fit(spotted)
-    got = {r[0]: (r[1], r[2]) for r in pii.choose(spotted, model).select("doc_id", pii.digest("_base"), pii.digest("_spans")).collect()}
+    got = {r[0]: (r[1], r[2]) for r in pii.choose(spotted, model).select("row.doc_id", pii.digest("base"), pii.digest("spans")).collect()}
     for i, t in enumerate(texts):
         assert got[i][0] == base_spans(t)
         assert set(filter(None, got[i][0].split(","))) <= set(got[i][1].split(","))
@@ -51,13 +51,29 @@ def test_personal_data(spark):
     assert pii.redact(docs(spark, [])).count() == 0
 
 
+def test_query_counts_every_kind(spark, tmp_path):
+    texts = ["a@b.co c@d.org 10.0.0.1 +1 (523) 555-1055", "4111111111111111 and 4111 1111 1111 1111 +49 30 1234567 +49 30 7654321", None, "", "1.2.3.4 5.6.7.8 9.9.9.9", *(f"user{i}@mail.com or 4111-1111-1111-1111, a 4111111111111111 b, a 4111111111111113 b" for i in range(40))]
+    texts += [f'so token = "{zlib.crc32(str(i).encode()):08x}{i:04d}abcdef0123456789" end' for i in range(40)] + ["see 0f3a9c77b1d2e4f60918273645abcdef here", "a 4111111111111111 4111111111111112 b", "x" * 50]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    rows = {r["doc_id"]: r for r in pii.op1_personal_data(spark, str(tmp_path)).collect()}
+    import hashlib
+
+    for i, t in enumerate(texts):
+        want = base_spans(t)
+        assert [rows[i][f"n_{k}"] for k in pii.BASE] == [want.count(k) for k in pii.BASE]
+        assert rows[i]["base_sha256"] == hashlib.sha256(want.encode()).hexdigest()
+        assert set(filter(None, want.split(","))) <= set(rows[i]["spans"].split(","))
+    added = [rows[i]["spans"] for i in range(len(texts))]
+    assert added[-3] == "secret:4:36" and added[-2] == "card:2:18" and added[-1] == "" and sum("secret" in x for x in added) == 41
+
+
 def test_candidates_beside_base_spans_without_one(spark):
     learn = [f"some words +1 (5{i % 10}3) 555-10{i % 10}5 or so u{i}@mail.com" for i in range(200)]
     texts = ["or so u12 [at] mail [dot] com", "words +14155550123 or so u12 [at] mail [dot] com", "words +14155550123 words (523) 555-1035", "host 1.2.3.4.5.6.7.8 or so u12 [at] mail [dot] com"]
     df = spark.createDataFrame(list(enumerate(texts + learn)), "doc_id long, text string")
     spotted = pii.spot(df)
-    model = pii.fit(spotted.where("doc_id > 3"))
-    got = {r[0]: r[1] for r in pii.choose(spotted, model).where("doc_id < 4").select("doc_id", pii.digest("_spans")).collect()}
+    model = pii.fit(spotted.where("row.doc_id > 3"))
+    got = {r[0]: r[1] for r in pii.choose(spotted, model).where("row.doc_id < 4").select("row.doc_id", pii.digest("spans")).collect()}
     assert got[0] == "email:6:29" and got[1] == "email:25:48,phone:6:18" and got[2] == "phone:6:18,phone:25:39"
     assert got[3] == "email:27:50,ip:5:12,ip:13:20"
     clean = {r["doc_id"]: r["text"] for r in pii.redact(df, model).where("doc_id < 4").collect()}
