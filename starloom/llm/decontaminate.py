@@ -14,6 +14,7 @@ from .common import table
 
 TOKEN = re.compile(r"[^\W_]+")
 BASE = np.uint64(0x9E3779B97F4A7C15)
+INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 
 def tokens(text: str | None) -> list[str]:
@@ -22,63 +23,70 @@ def tokens(text: str | None) -> list[str]:
 
 
 def window_hashes(ids: np.ndarray, size: int) -> np.ndarray:
-    """Karp-Rabin hash of every window of `size` ids, modulo 2^64."""
-    if len(ids) < size:
+    """Karp-Rabin hash of every window of `size` ids, modulo 2^64, each from the one before; the time doesn't depend on the size."""
+    n = len(ids) - size + 1
+    if n < 1:
         return np.zeros(0, dtype=np.uint64)
     with np.errstate(over="ignore"):
         mixed = (ids.astype(np.uint64) + np.uint64(1)) * np.uint64(0xBF58476D1CE4E5B9)
-        h = np.zeros(len(ids) - size + 1, dtype=np.uint64)
-        for k in range(size):
-            h = h * BASE + mixed[k : len(ids) - size + 1 + k]
-    return h
+        mixed ^= mixed >> np.uint64(29)
+        sums = np.r_[np.uint64(0), np.cumsum(mixed * np.cumprod(np.full(len(ids), INVERSE)))]
+        return (sums[size:] - sums[:n]) * np.cumprod(np.full(n, BASE))
 
 
-def tile(doc: np.ndarray, item: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+def run_length(x: np.ndarray, y: np.ndarray, step: int = 64) -> int:
+    """How many leading entries are equal."""
+    n, at = min(len(x), len(y)), 0
+    while at < n:
+        same = x[at : min(n, at + step)] == y[at : min(n, at + step)]
+        if not same.all():
+            return at + int(np.argmin(same))
+        at, step = at + step, step * 2
+    return n
+
+
+def tile(doc: np.ndarray, item: np.ndarray, least: int, most_pairs: int = 1 << 20) -> list[tuple[int, int, int]]:
     """Greedy string tiling: (start in doc, start in item, length) of non-overlapping shared runs, longest first, none under `least`.
 
-    Window hashes of a falling size give the seeds; a seed grows as far as both sides agree and are free. A run that a tile has cut into meanwhile
+    Window hashes of a falling size give the seeds; only those that start a run grow, as far as both sides agree and are free. A run that a tile has cut into meanwhile
     goes back among the others with its free parts, so that no shared run of the size is left when the size falls. Equal lengths: first in
-    the document, then first in the item. An id below zero matches nothing."""
-    free_d, free_i = np.ones(len(doc), dtype=bool), np.ones(len(item), dtype=bool)
+    the document, then first in the item. An id below zero matches nothing. Seeds are looked at `most_pairs` at a time, whatever repeats."""
+    d, i = doc.copy(), item.copy()  # what a tile holds becomes -1 on one side, -2 on the other
+    d[d < 0] = -1
+    i[i < 0] = -2
     tiles, size = [], max(least, len(item))
-
-    def fits(s, p):
-        return s < len(doc) and p < len(item) and doc[s] >= 0 and doc[s] == item[p] and free_d[s] and free_i[p]
-
-    while True:
-        where: dict[int, list[int]] = {}
-        for p, h in enumerate(window_hashes(item, size).tolist()):
-            if free_i[p : p + size].all():
-                where.setdefault(h, []).append(p)
-        found = []
-        if where:
-            hashes = window_hashes(doc, size)
-            hit = np.flatnonzero(np.isin(hashes, np.fromiter(where, dtype=np.uint64, count=len(where))))
-            for s in hit.tolist():
-                if free_d[s : s + size].all():
-                    for p in where[int(hashes[s])]:
-                        if s and p and fits(s - 1, p - 1):
-                            continue  # part of the run that starts before
-                        n = 0
-                        while fits(s + n, p + n):
-                            n += 1
-                        if n >= size:
-                            found.append((-n, s, p))
+    while (i >= 0).any():
+        hashes, mine = window_hashes(d, size), window_hashes(i, size)
+        order = np.argsort(mine, kind="stable")
+        lo, hi = np.searchsorted(mine[order], hashes, "left"), np.searchsorted(mine[order], hashes, "right")
+        hit = np.flatnonzero(hi > lo)
+        ends, found, a = np.cumsum(hi[hit] - lo[hit]), [], 0
+        while a < len(hit):
+            b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + most_pairs, side="right")))
+            n = (hi - lo)[hit[a:b]]
+            s = np.repeat(hit[a:b], n)
+            p = order[np.repeat(lo[hit[a:b]], n) + np.arange(len(s)) - np.repeat(np.cumsum(n) - n, n)]
+            fresh = (s == 0) | (p == 0) | (d[s - 1] != i[p - 1])  # others are part of the run that starts before
+            for u, v in zip(s[fresh].tolist(), p[fresh].tolist()):
+                n = run_length(d[u:], i[v:])
+                if n >= size:
+                    found.append((-n, u, v))
+            a = b
         heapq.heapify(found)
         while found:
             n, s, p = heapq.heappop(found)
-            free = free_d[s : s - n] & free_i[p : p - n]
+            free = d[s : s - n] == i[p : p - n]
             if free.all():
-                free_d[s : s - n] = False
-                free_i[p : p - n] = False
+                d[s : s - n], i[p : p - n] = -1, -2
                 tiles.append((s, p, -n))
             else:
-                ends = np.flatnonzero(np.diff(np.r_[False, free, False])).reshape(-1, 2)
-                for lo, hi in ends[ends[:, 1] - ends[:, 0] >= size].tolist():
-                    heapq.heappush(found, (lo - hi, s + lo, p + lo))
+                spans = np.flatnonzero(np.diff(np.r_[False, free, False])).reshape(-1, 2)
+                for lo_, hi_ in spans[spans[:, 1] - spans[:, 0] >= size].tolist():
+                    heapq.heappush(found, (lo_ - hi_, s + lo_, p + lo_))
         if size == least:
-            return tiles
+            break
         size = max(least, size // 2)
+    return tiles
 
 
 class Index:
@@ -121,7 +129,8 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverage: fl
     """doc_id, item_id, coverage, n_tiles, longest, contaminated of each pair of document and test item that share at least `coverage`
     of the item's tokens in tiles of `least` tokens or more.
 
-    Whole texts; null texts have no tokens; items shorter than `least` tokens match nothing. Documents are read once for every block of items."""
+    Whole texts; null and empty texts have no tokens; items shorter than `least` tokens match nothing; an empty table gives no rows; rows and items that repeat
+    are compared each for itself; null ids stay null; other columns aren't read. Documents are read once for every block of items."""
     spark = docs.sparkSession
     kind = "doc_id long, item_id long, coverage double, n_tiles int, longest int, contaminated boolean"
     out = None
@@ -136,12 +145,12 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, least: int = 5, coverage: fl
                 for doc, text in zip(b.column(0).to_pylist(), b.column(1)):
                     ids = np.array([get(w, -1) for w in tokens(text.as_py())], dtype=np.int64)
                     h = window_hashes(ids, least)
-                    h = h[ix.sieve[(h >> np.uint64(44)).astype(np.int64)]]
+                    h, often = np.unique(h[ix.sieve[(h >> np.uint64(44)).astype(np.int64)]], return_counts=True)
                     lo, hi = np.searchsorted(ix.hashes, h, "left"), np.searchsorted(ix.hashes, h, "right")
                     seeds: dict[int, int] = {}
-                    for x, y in zip(lo[hi > lo].tolist(), hi[hi > lo].tolist()):
-                        for k in set(ix.owner[x:y].tolist()):
-                            seeds[k] = seeds.get(k, 0) + 1
+                    for x, y, n in zip(lo[hi > lo].tolist(), hi[hi > lo].tolist(), often[hi > lo].tolist()):
+                        for k in np.unique(ix.owner[x:y]).tolist():
+                            seeds[k] = seeds.get(k, 0) + n
                     for k, n in seeds.items():
                         item, other = ix.items[k]
                         if (n + 1) * least < coverage * len(other):  # n seeds cover at most n * least tokens

@@ -331,6 +331,38 @@ def test_tiling_is_repeated(spark):
         assert decontaminate.tile(d, i, 3) == naive_tiles(d, i, 3)
 
 
+def test_tiling_of_repeated_words():
+    same = np.zeros(30_000, dtype=np.int64)
+    assert decontaminate.tile(same, np.zeros(500, dtype=np.int64), 5) == [(0, 0, 500)]
+    rng = np.random.default_rng(1)
+    ids = rng.integers(0, 3, 400)
+    h = decontaminate.window_hashes(ids, 7)
+    seen = {}
+    for k in range(len(h)):
+        assert seen.setdefault(tuple(ids[k : k + 7]), h[k]) == h[k]
+    assert len(set(seen.values())) == len(seen)
+
+
+def test_overlaps_against_plain_tiling(spark):
+    D = "/root/testdata/sf0.001"
+    frames = [spark.read.parquet(f"{D}/{t}.parquet") for t in ("documents", "benchmark")]
+    got = {(r["doc_id"], r["item_id"]): r["coverage"] for r in decontaminate.overlaps(*frames).collect()}
+    texts, items = ({r[0]: decontaminate.tokens(r["text"]) for r in f.collect()} for f in frames)
+    grams = lambda w: {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+    keys, want = {i: grams(w) for i, w in items.items()}, {}
+    for d, w in texts.items():
+        own = grams(w)
+        for i, other in items.items():
+            if len(own & keys[i]) * 5 >= 0.2 * len(other) and own & keys[i]:
+                # words outside the item match nothing, and the plain form needs few of them
+                near = sorted({k for p in range(len(w) - 4) if tuple(w[p : p + 5]) in keys[i] for k in range(p, p + 5)})
+                cut = [x for a, b in itertools.pairwise([-2, *near]) for x in ([None] if b != a + 1 else []) + [w[b]]]
+                share = sum(n for *_, n in naive_tiles(cut, other, 5)) / len(other)
+                if share >= 0.5:
+                    want[d, i] = share
+    assert want and got == want
+
+
 def test_toxicity(spark):
     rng = np.random.default_rng(5)
     words = [f"w{k}" for k in range(300)]
