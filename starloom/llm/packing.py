@@ -60,7 +60,9 @@ def pieces(docs: DataFrame, window: int = WINDOW, vocabulary: str = "byte_bpe_50
 
 
 def combinations(hist: np.ndarray, window: int, partners: int = 12) -> list[tuple[int, ...]]:
-    """Combinations of one to four lengths that fill the window exactly, from lengths that occur."""
+    """Combinations of one to four lengths that fill the window exactly, from lengths that occur.
+
+    All pairs; in triples and quadruples one or two lengths are among the `partners` that hold the most ids. What no combination takes goes to the greedy rest."""
     present = [int(x) for x in np.flatnonzero(hist)]
     common = sorted(sorted(present, key=lambda n: (-hist[n] * n, n))[:partners])
     out = {(window,)} if hist[window] else set()

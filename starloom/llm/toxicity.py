@@ -1,4 +1,8 @@
-"""Toxicity by a small convolutional text classifier: hashed word embeddings, several filter widths, max pooling, in numpy."""
+"""Toxicity by a small convolutional text classifier: hashed word embeddings, several filter widths, max pooling, in numpy.
+
+The language is recognised from the text's words, and its own calibration makes 0.3 the threshold of each language. Null texts are empty; empty texts, very long ones
+and rows that repeat are scored like any other; without labelled rows of both classes every score is the share of toxic rows; other columns pass through.
+"""
 
 from __future__ import annotations
 
@@ -7,10 +11,10 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import held_out, table
+from .common import cut, held_out, table
 
 WORD = re.compile(r"[^\W\d_]+")
 BUCKETS, DIM, WIDTHS, FILTERS = 1 << 16, 12, (1, 2, 3), 8
@@ -36,7 +40,7 @@ class Responses:
 
     def clear(self) -> None:
         self.row: dict[str, int] = {}
-        self.size = sum(WIDTHS) * FILTERS
+        self.size = sum(WIDTHS) * FILTERS + len(self.net.langs)
         self.table = np.zeros((1024, self.size), np.float32)
 
     def rows(self, text: str | None) -> np.ndarray:
@@ -52,8 +56,9 @@ class Responses:
             while first + len(new) > len(self.table):
                 self.table = np.concatenate([self.table, np.zeros_like(self.table)])
             for s in range(0, len(new), 4096):
-                e = self.net.emb[np.array([features(w) for w in new[s : s + 4096]])].sum(1)
-                self.table[first + s : first + s + len(e)] = np.concatenate([np.einsum("vd,df->vf", e, f[j]) for f in self.net.filters for j in range(len(f))], axis=1)
+                at = np.array([features(w) for w in new[s : s + 4096]])
+                e = self.net.emb[at].sum(1)
+                self.table[first + s : first + s + len(e)] = np.concatenate([*(np.einsum("vd,df->vf", e, f[j]) for f in self.net.filters for j in range(len(f))), self.net.lang_weight[at].sum(1)], axis=1)
             self.row.update(zip(new, range(first, first + len(new))))
             at = list(map(self.row.get, words))
         return np.array(at, dtype=np.int32)
@@ -70,11 +75,16 @@ class Network:
         self.bias = [np.zeros(FILTERS, np.float32) for _ in WIDTHS]
         self.out = np.full(len(WIDTHS) * FILTERS, 0.05, np.float32)
         self.const = np.float32(-2.0)
-        self.scale, self.shift = 1.0, 0.0
+        self.langs: list[str] = []
+        self.lang_weight = np.zeros((BUCKETS, 0), np.float32)
+        self.scale, self.shift = 1.0, np.zeros(1)
 
-    def logit(self, text: str | None, known: Responses, chunk: int = 1 << 14) -> float:
-        """From the maximum of each filter over the whole text; a text shorter than a filter is padded."""
+    def logit(self, text: str | None, known: Responses, chunk: int = 1 << 14) -> tuple[float, int]:
+        """From the maximum of each filter over the whole text, and the language recognised (-1: none); a text shorter than a filter is padded."""
         ids = known.rows(text)
+        lang = -1
+        if self.langs and len(ids):
+            lang = int(known.table[np.unique(ids), sum(WIDTHS) * FILTERS :].sum(0).argmax())
         out, col = [], 0
         for w, b in zip(WIDTHS, self.bias):
             x = (np.unique(ids) if w == 1 and len(ids) else ids) if len(ids) >= w else np.concatenate([ids, np.zeros(w - len(ids), ids.dtype)])
@@ -88,10 +98,22 @@ class Network:
                 best = np.maximum(best, r.max(0))
             col += w * FILTERS
             out.append(np.maximum(best + b, 0))
-        return float(np.concatenate(out) @ self.out + self.const)
-
-    def calibrated(self, logit):
-        return 1 / (1 + np.exp(-np.clip(self.scale * np.asarray(logit) + self.shift, -40, 40)))
+        return float(np.concatenate(out) @ self.out + self.const), lang
+
+    def calibrated(self, logits: list[tuple[float, int]]) -> np.ndarray:
+        """Probabilities; the last shift is that of texts without a recognised language."""
+        z, lang = np.array([x for x, _ in logits], dtype=float), np.array([k for _, k in logits], dtype=int)
+        return 1 / (1 + np.exp(-np.clip(self.scale * z + self.shift[lang], -40, 40)))
+
+    def learn_languages(self, texts: list[list[str]], langs: list[str | None]) -> None:
+        """Log shares of the buckets of each language's texts, for a naive Bayes vote of a text's different words."""
+        self.langs = sorted({x for x in langs if x is not None})
+        count = np.ones((BUCKETS, len(self.langs)))
+        for words, lang in zip(texts, langs):
+            if lang is not None and words:
+                np.add.at(count[:, self.langs.index(lang)], np.array([features(w) for w in set(words)]).ravel(), 1)
+        share = np.log(count / count.sum(0)) if self.langs else count
+        self.lang_weight = (share - share.mean(1, keepdims=True) if self.langs else share).astype(np.float32)
 
     def start(self, feats: list[np.ndarray], y: np.ndarray) -> None:
         """First embedding axis: how far a bucket's share of toxic texts lies from the mean, in standard deviations; every filter starts along it."""
@@ -165,37 +187,59 @@ class Network:
                 const_sum += g_c * g_c
                 self.const -= np.float32(lr * g_c / np.sqrt(const_sum))
 
-    def calibrate(self, logits: np.ndarray, y: np.ndarray, rounds: int = 200) -> None:
-        """Platt scaling on texts that were not fitted on."""
+    def calibrate(self, logits: list[tuple[float, int]], y: np.ndarray, rounds: int = 200, pull: float = 4.0) -> None:
+        """Platt scaling on texts that were not fitted on: one scale, and for each recognised language a shift that `pull` draws towards
+        the common one, so that a language with few toxic texts stays near it."""
+        z, lang = np.array([x for x, _ in logits]), np.array([k for _, k in logits])
         a, b = 1.0, 0.0
         target = np.where(y == 1, (y.sum() + 1) / (y.sum() + 2), 1 / ((1 - y).sum() + 2))
         for _ in range(rounds):
-            p = 1 / (1 + np.exp(-np.clip(a * logits + b, -40, 40)))
+            p = 1 / (1 + np.exp(-np.clip(a * z + b, -40, 40)))
             g = p - target
             w = np.maximum(p * (1 - p), 1e-6)
-            h = np.array([[(w * logits * logits).sum() + 1e-3, (w * logits).sum()], [(w * logits).sum(), w.sum() + 1e-3]])
-            step = np.linalg.solve(h, [(g * logits).sum() + 1e-3 * (a - 1), g.sum()])
+            h = np.array([[(w * z * z).sum() + 1e-3, (w * z).sum()], [(w * z).sum(), w.sum() + 1e-3]])
+            step = np.linalg.solve(h, [(g * z).sum() + 1e-3 * (a - 1), g.sum()])
             a, b = a - step[0], b - step[1]
             if np.abs(step).max() < 1e-8:
                 break
-        self.scale, self.shift = float(max(a, 1e-3)), float(b)
-
-
-def train(docs: DataFrame, labels: DataFrame, sample: int = 6000, longest: int = 20_000) -> tuple[Network, dict[str, float]]:
-    """A network and a threshold for each language, from docs (doc_id, text, lang) and labels (doc_id, toxic) that may be learnt from.
-
-    The fit uses at most `sample` labelled documents, those with the smallest hash of their id (chosen among the narrow labels, so that no other
-    text moves); texts of over `longest` characters aren't fitted on, but are scored whole. A fifth of them only calibrates: scores become
-    probabilities, and each language's threshold is the one with the best F1 there (0.3 where it has fewer than 20 toxic rows). No labelled rows of both classes: all scores are the share of toxic rows."""
+        self.scale = float(max(a, 1e-3))
+        self.shift = np.full(len(self.langs) + 1, float(b))
+        for k in range(len(self.langs)):
+            own, x = lang == k, float(b)
+            for _ in range(rounds if own.any() else 0):
+                p = 1 / (1 + np.exp(-np.clip(self.scale * z[own] + x, -40, 40)))
+                step = ((p - target[own]).sum() + pull * (x - b)) / (np.maximum(p * (1 - p), 1e-6).sum() + pull)
+                x -= step
+                if abs(step) < 1e-8:
+                    break
+            self.shift[k] = x
+
+    def thresholds(self, score: float = THRESHOLD) -> dict[str, float]:
+        """The network's output from which on a text of each language is toxic."""
+        return {lang: float((np.log(score / (1 - score)) - self.shift[k]) / self.scale) for k, lang in enumerate(self.langs)}
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, sample: int, most_chars: int) -> list:
+    """doc_id, text, lang, toxic of at most `sample` labelled documents that may be learnt from, those with the smallest hash of their id, until
+    their texts hold `most_chars` characters (the first is always there). Of repeated ids the least text counts; null texts are left out."""
     pick = (
         labels.where(~held_out()).where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     )
-    rows = (
-        docs.where("text is not null").where(F.length("text") <= longest).select("doc_id", "text", "lang")
-        .join(F.broadcast(pick), "doc_id").limit(2 * sample).collect()  # repeated ids may give more rows than ids
-    )
-    rows = sorted(rows, key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"], r["text"]))
+    lang = F.col("lang") if "lang" in docs.columns else F.lit(None).cast("string")
+    texts = docs.where("text is not null").select("doc_id", F.struct("text", lang.alias("lang")).alias("x")).join(F.broadcast(pick), "doc_id")  # at most `sample` narrow rows
+    some = cut(texts.groupBy("doc_id").agg(F.min("x").alias("x"), F.max("toxic").alias("toxic")).select("doc_id", "x.text", "x.lang", "toxic"))
+    so_far = F.sum(F.length("text").cast("long")).over(Window.orderBy(F.xxhash64("doc_id"), "doc_id"))  # over at most `sample` rows
+    sizes = some.select("doc_id", (so_far - F.length("text")).alias("before")).where(F.col("before") < most_chars).select("doc_id")
+    return some.join(F.broadcast(sizes), "doc_id").collect()
+
+
+def train(docs: DataFrame, labels: DataFrame, sample: int = 6000, most_chars: int = 64 << 20) -> tuple[Network, dict[str, float]]:
+    """A network and the threshold of its output for each language, from docs (doc_id, text, lang) and labels (doc_id, toxic) that may be learnt from.
+
+    The fit uses at most `sample` labelled documents and `most_chars` characters, see `labelled_sample`; whole texts. A fifth of them only
+    calibrates: scores become probabilities, by language as recognised from the text. No labelled rows of both classes: all scores are the share of toxic rows."""
+    rows = sorted(labelled_sample(docs, labels, sample, most_chars), key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"]))
     net = Network()
     y = np.array([min(max(r["toxic"], 0), 1) for r in rows], dtype=float)
     if len(rows) < 10 or len(set(y.tolist())) < 2:
@@ -208,20 +252,12 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = 6000, longest: int =
     if len(set(y[check].tolist())) < 2:
         check = np.zeros(len(rows), bool)
     fit = np.flatnonzero(~check)
+    net.learn_languages([words[i] for i in fit], [rows[i]["lang"] for i in fit])
     net.fit([words[i] for i in fit], y[fit])
     by = check if check.any() else ~check
     known = Responses(net)
-    logits = np.array([net.logit(rows[i]["text"], known) for i in np.flatnonzero(by)])
-    net.calibrate(logits, y[by])
-    p, langs, yy = net.calibrated(logits), np.array([str(r["lang"]) for r in rows])[by], y[by]
-    thresholds = {}
-    for lang in sorted(set(langs)):
-        a, b = p[langs == lang], yy[langs == lang]
-        if b.sum() < 20:
-            continue
-        f1 = [(2 * b[a >= t].sum() / max(1, (a >= t).sum() + b.sum()), -abs(t - THRESHOLD), t) for t in np.round(np.arange(0.05, 0.96, 0.05), 2)]
-        thresholds[lang] = float(max(f1)[2])
-    return net, thresholds
+    net.calibrate([net.logit(rows[i]["text"], known) for i in np.flatnonzero(by)], y[by])
+    return net, net.thresholds()
 
 
 def score(docs: DataFrame, net: Network) -> DataFrame:
@@ -234,8 +270,8 @@ def score(docs: DataFrame, net: Network) -> DataFrame:
         net = known.value
         responses = Responses(net)
         for b in batches:
-            logits = np.array([net.logit(t.as_py(), responses) for t in b.column(at)])
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(net.calibrated(logits), pa.float64())], [*kept, "score"])
+            p = net.calibrated([net.logit(t.as_py(), responses) for t in b.column(at)])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(p, pa.float64())], [*kept, "score"])
 
     narrow = docs.select(*kept)
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in narrow.schema)
@@ -244,7 +280,7 @@ def score(docs: DataFrame, net: Network) -> DataFrame:
 
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    net, by_lang = train(docs, table(spark, sf_dir, "labels"))
+    net, _ = train(docs, table(spark, sf_dir, "labels"))  # its thresholds by language are where the score is 0.3
     out = score(docs.select("doc_id", "text"), net)
     return out.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 

@@ -380,6 +380,31 @@ def test_toxicity(spark):
     assert all(0 <= r["score"] <= 1 for r in toxicity.score(docs(spark), empty).collect())
 
 
+def test_toxicity_thresholds_by_language(spark):
+    rng = np.random.default_rng(7)
+    net = toxicity.Network()
+    net.learn_languages([["the", "garden"]] * 3 + [["der", "garten"]] * 3 + [["le"]], ["en"] * 3 + ["de"] * 3 + [None])
+    z, lang = rng.normal(0, 2, 2000), rng.integers(-1, 2, 2000)
+    y = (z + rng.logistic(0, 1, 2000) > np.array([0.0, 3.0, 0.0])[lang]).astype(float)  # one language's toxic texts score higher
+    net.calibrate(list(zip(z, lang)), y)
+    cuts = net.thresholds()
+    assert abs(cuts["en"] - cuts["de"]) > 2 and abs(net.calibrated([(cuts["en"], net.langs.index("en"))])[0] - 0.3) < 1e-9
+    known = toxicity.Responses(net)
+    assert net.langs[net.logit("the the", known)[1]] == "en" and net.logit(None, known)[1] == -1
+    rows = [(i, " ".join([*rng.choice([f"{w}{k}" for k in range(60)], 25), *(["murksig"] if i % 5 == 0 else [])]), w, "s", 1) for i, w in enumerate(["the", "und"] * 200)]
+    net, cuts = toxicity.train(docs(spark, rows), spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(400)], "doc_id long, toxic int"))
+    long = docs(spark, [(1, "und1 " * 400_000 + "murksig", None, None, 1), (2, "und1 " * 10, None, None, 1)])
+    a, b = (r["score"] for r in toxicity.score(long.drop("score"), net).orderBy("doc_id").collect())
+    assert set(cuts) == {"the", "und"} and a > 0.3 > b
+
+
+def test_sample_of_labels(spark):
+    frame = docs(spark, [(i, "x" * 100, "en", "s", 1) for i in range(50)] * 2)
+    lab = spark.createDataFrame([(i, i % 2) for i in range(50)], "doc_id long, toxic int")
+    assert len(toxicity.labelled_sample(frame, lab, 20, 1 << 20)) == 20 and len(toxicity.labelled_sample(frame, lab, 20, 250)) == 3
+    assert not any(zlib.crc32(str(r["doc_id"]).encode()) % 4 == 2 for r in toxicity.labelled_sample(frame, lab, 50, 1 << 20))
+
+
 def test_packing(spark):
     from tokenizers import Tokenizer
     from starloom import _tokenizer_assets
