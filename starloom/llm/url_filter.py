@@ -1,14 +1,19 @@
-"""URL filter: explicit rules, then a tree of path templates per host whose branches are judged by smoothed labelled purity."""
+"""URL filter: explicit rules, then a tree of path templates per host whose branches are judged by smoothed labelled purity.
+
+Null urls and ids, and urls without `://`, have an empty host and path and are judged with those; pages that repeat are judged alike; an empty
+table gives no rows; other columns aren't read."""
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import cut, table
 
 RULES = (("com/", "allow"), ("example.com/en/", "block"), ("www.example.com/en/", "allow"), ("net/es/", "block"), ("net/fr/", "block"))
-DEPTH, CHILDREN, STRENGTH, CUTOFF, Z2 = 4, 32, 5.0, 0.6, 3.8416
+CHILDREN, SUPPORT, STRENGTH, CUTOFF, Z2 = 32, 8, 5.0, 0.6, 3.8416
 
 
 def host_and_path(url: Column) -> tuple[Column, Column]:
@@ -30,44 +35,62 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 
 
 def template(path: Column) -> Column:
-    """The path with runs of digits and long hexadecimal names as wildcards; what lies below the fourth segment is one wildcard."""
+    """The path with runs of digits and long hexadecimal names as wildcards."""
     p = F.regexp_replace(path, r"(^|/)[0-9a-f]{16,}", "$1{h}")
-    p = F.regexp_replace(p, r"[0-9]+", "{n}")
-    return F.regexp_replace(p, r"^((?:/[^/]*){4})/.*$", "$1/**")
+    return F.regexp_replace(p, r"[0-9]+", "{n}")
+
+
+def _differ(n: Column, good: Column, m: Column, fine: Column) -> Column:
+    """Two-proportion z test at 5 % of good of n against fine of m."""
+    share = lambda a, b: F.try_divide(a.cast("double"), b.cast("double"))  # noqa: E731  null without pages
+    gap, pooled = share(good, n) - share(fine, m), share(good + fine, n + m)
+    return F.coalesce(gap * gap > Z2 * pooled * (1 - pooled) * (share(F.lit(1), n) + share(F.lit(1), m)), F.lit(False))
 
 
-def judge_templates(labelled: DataFrame, depth: int = DEPTH, children: int = CHILDREN, strength: float = STRENGTH, cutoff: float = CUTOFF) -> DataFrame:
+def judge_templates(labelled: DataFrame, children: int = CHILDREN, support: int = SUPPORT, strength: float = STRENGTH, cutoff: float = CUTOFF) -> DataFrame:
     """host, template, verdict from host, template, n (labelled pages), good (of them good): one row per template.
 
-    Literal segments become wildcards where a host has more than `children` of them at a depth. A branch whose purity does not
-    differ from its siblings' (two-proportion z test, 5 %) is merged with its parent and takes what its parent resolves to; another
-    stands for itself. A template is blocked if (good + strength x prior) / (n + strength) is under the cutoff; the prior is the
-    share of good pages among all labelled ones. Rows are templates, not pages."""
+    The tree of each host grows level by level. Where a node has more than `children` different segments below it, those become one wildcard, but for
+    segments with `support` labelled pages that differ from their siblings (two-proportion z test, 5 %). Then siblings are put in order of their purity, and
+    neighbours that don't differ are merged into one branch, subtrees included; unlabelled segments stay their own. A branch's purity is (good + strength x its
+    parent's purity) / (n + strength), an unlabelled one's its parent's; above the roots stands the share of good pages among all labelled ones. A template is
+    blocked if the purity of its last branch is under the cutoff. A node goes no deeper where it has one template or no labelled page: nothing is left to
+    tell apart. So the number of levels follows the paths; rows are templates, not pages."""
     total = labelled.agg(F.sum("n").alias("n"), F.sum("good").alias("g")).head()
-    prior = (total["g"] or 0) / total["n"] if total["n"] else 1.0
-    seg = labelled.select("host", "template", "n", "good", F.filter(F.split("template", "/"), lambda x, i: i > 0).alias("seg"))
-    fan = seg.select("host", F.posexplode("seg").alias("d", "s")).distinct().groupBy("host", "d").agg(F.count("*").alias("n")).where(F.col("n") > children)
-    wild = fan.groupBy("host").agg(F.collect_set("d").alias("wild"))
-    seg = seg.join(wild, "host", "left").withColumn("seg", F.transform("seg", lambda x, i: F.when(F.array_contains(F.coalesce("wild", F.array().cast("array<int>")), i), F.lit("*")).otherwise(x)))
-    pre = F.transform(F.sequence(F.lit(0), F.least(F.size("seg"), F.lit(depth + 1))), lambda d: F.struct(d.alias("d"), F.array_join(F.slice("seg", F.lit(1), d), "/").alias("p")))
-    nodes = seg.select("host", "n", "good", F.explode(pre).alias("x")).groupBy("host", "x.d", "x.p").agg(F.sum("n").alias("n"), F.sum("good").alias("good"))
-    resolved = nodes.where("d = 0").select("host", "d", "p", F.col("n").alias("rn"), F.col("good").alias("rg"), "n", "good")
-    levels = [resolved]
-    for d in range(1, depth + 2):
-        parent = levels[-1].select(F.col("host").alias("h"), F.col("p").alias("pp"), F.col("rn").alias("prn"), F.col("rg").alias("prg"), F.col("n").alias("pn"), F.col("good").alias("pg"))
-        up = F.array_join(F.slice(F.split("p", "/"), F.lit(1), F.lit(d - 1)), "/") if d > 1 else F.lit("")
-        x = nodes.where(F.col("d") == d).withColumn("up", up).join(parent, (F.col("host") == F.col("h")) & (F.col("up") == F.col("pp")))
-        other, pooled = F.col("pn") - F.col("n"), F.col("pg") / F.col("pn")
-        gap = F.col("good") / F.col("n") - (F.col("pg") - F.col("good")) / other
-        same = F.when((F.col("n") == 0) | (other == 0), True).otherwise(gap * gap <= Z2 * pooled * (1 - pooled) * (1 / F.col("n") + 1 / other))
-        levels.append(x.select("host", "d", "p", F.when(same, F.col("prn")).otherwise(F.col("n")).alias("rn"), F.when(same, F.col("prg")).otherwise(F.col("good")).alias("rg"), "n", "good"))
-    every = levels[0]
-    for x in levels[1:]:
-        every = every.unionByName(x)
-    purity = (F.col("rg") + strength * prior) / (F.col("rn") + strength)
-    every = every.select("host", F.col("d").alias("depth"), F.col("p").alias("prefix"), F.when(purity < cutoff, "block").otherwise("allow").alias("verdict"))
-    leaf = seg.select("host", "template", F.size("seg").alias("depth"), F.array_join("seg", "/").alias("prefix"))
-    return leaf.join(every, ["host", "depth", "prefix"], "left").select("host", "template", F.coalesce("verdict", F.lit("allow")).alias("verdict"))
+    prior = float((total["g"] or 0) / total["n"]) if total["n"] else 1.0
+    of = lambda *c: Window.partitionBy("host", *c)
+    smooth = lambda up: F.when(F.col("bn") > 0, (F.col("bg") + strength * up) / (F.col("bn") + strength)).otherwise(up)
+    roots = labelled.groupBy("host").agg(F.sum("n").alias("bn"), F.sum("good").alias("bg"))
+    seg = F.filter(F.split("template", "/"), lambda x, i: i > 0)
+    left = cut(labelled.select("host", "template", "n", "good", seg.alias("seg"), F.lit("").alias("at")).join(roots, "host").withColumn("purity", smooth(F.lit(prior))).drop("bn", "bg"))
+    settled, depth = [], 1
+    while True:
+        size = of("at")
+        left = left.withColumns({"nt": F.count("*").over(size), "nl": F.sum("n").over(size)})
+        more = (F.size("seg") >= depth) & (F.col("nt") > 1) & (F.col("nl") > 0)
+        left = cut(left.withColumn("more", more).drop("nt", "nl"))
+        settled.append(left.where(~F.col("more")).select("host", "template", "purity"))
+        left = left.where("more").drop("more").withColumn("s", F.element_at("seg", depth))
+        if not left.limit(1).count():
+            break
+        kids = left.groupBy("host", "at", "s").agg(F.sum("n").alias("n"), F.sum("good").alias("good"), F.first("purity").alias("up"))
+        every = of("at")
+        kids = kids.withColumns({"fan": F.count("*").over(every), "pn": F.sum("n").over(every), "pg": F.sum("good").over(every)})
+        stays = (F.col("fan") <= children) | ((F.col("n") >= support) & _differ(F.col("n"), F.col("good"), F.col("pn") - F.col("n"), F.col("pg") - F.col("good")))
+        kids = kids.withColumn("name", F.when(stays, F.col("s")).otherwise("*"))
+        branch = kids.groupBy("host", "at", "name").agg(F.sum("n").alias("n"), F.sum("good").alias("good"), F.first("up").alias("up"))
+        line = of("at").orderBy(F.col("n") == 0, F.try_divide(F.col("good").cast("double"), F.col("n").cast("double")), "name")
+        before = [F.lag(c).over(line) for c in ("n", "good")]
+        apart = (F.col("n") == 0) | _differ(F.col("n"), F.col("good"), *before)
+        branch = branch.withColumn("apart", F.when(apart, 1).otherwise(0)).withColumn("run", F.sum("apart").over(line.rowsBetween(Window.unboundedPreceding, 0)))
+        same = of("at", "run")
+        branch = branch.withColumns({"bn": F.sum("n").over(same), "bg": F.sum("good").over(same), "to": F.min("name").over(same)})
+        branch = branch.select("host", "at", "name", "to", smooth(F.col("up")).alias("new"))
+        names = kids.select("host", "at", "s", "name").join(branch, ["host", "at", "name"]).select("host", "at", "s", "to", "new")
+        left = left.join(names, ["host", "at", "s"]).select("host", "template", "n", "good", "seg", F.concat("at", F.lit("/"), "to").alias("at"), F.col("new").alias("purity"))
+        depth += 1
+    out = reduce(DataFrame.unionByName, settled)
+    return out.select("host", "template", F.when(F.col("purity") < cutoff, "block").otherwise("allow").alias("verdict"))
 
 
 def judge(pages: DataFrame, good: DataFrame, rules=RULES) -> DataFrame:
@@ -79,7 +102,7 @@ def judge(pages: DataFrame, good: DataFrame, rules=RULES) -> DataFrame:
     key = F.regexp_extract("path", r"/([0-9]{1,18})[^/0-9]*$", 1).try_cast("long")
     seen = x.select("host", "template", key.alias("doc_id"))
     sums = seen.join(good.where("good is not null").groupBy("doc_id").agg(F.min("good").alias("good")), "doc_id", "left").groupBy("host", "template").agg(F.count("good").alias("n"), F.coalesce(F.sum("good"), F.lit(0)).cast("long").alias("good"))
-    verdicts = judge_templates(sums).withColumnRenamed("verdict", "by_template")
+    verdicts = judge_templates(cut(sums)).where("verdict = 'block'").withColumnRenamed("verdict", "by_template")
     out = x.join(verdicts, ["host", "template"], "left")
     return out.select("page_id", "host", "path", "rule", F.coalesce("by_rule", "by_template", F.lit("allow")).alias("verdict"))
 
@@ -93,15 +116,29 @@ _FITS = "\n".join(
     f"    WHEN (host = '{r.split('/', 1)[0]}' OR suffix(host, '.{r.split('/', 1)[0]}')) AND prefix(path, '/{r.split('/', 1)[1]}') THEN '{r}'"
     for r, _ in sorted(RULES, key=lambda x: -len(x[0]))
 )
+LEVELS = 10  # of the SQL, which can't loop; the given tables' paths have fewer segments
+
+
+def _sql_differ(n: str, good: str, m: str, fine: str) -> str:
+    p = f"(({good} + {fine})::DOUBLE / nullif({n} + {m}, 0))"
+    gap = f"({good}::DOUBLE / nullif({n}, 0) - {fine}::DOUBLE / nullif({m}, 0))"
+    return f"coalesce({gap} * {gap} > {Z2}::DOUBLE * {p} * (1 - {p}) * (1::DOUBLE / nullif({n}, 0) + 1::DOUBLE / nullif({m}, 0)), false)"
+
+
+_SMOOTH = lambda up: f"CASE WHEN bn > 0 THEN (bg + {STRENGTH}::DOUBLE * {up}) / (bn + {STRENGTH}::DOUBLE) ELSE {up} END"
 _LEVELS = "".join(
     f""",
-level{d} AS (
-  SELECT c.host, c.d, c.p, c.n, c.good, CASE WHEN same THEN rn ELSE n END AS rn, CASE WHEN same THEN rg ELSE good END AS rg FROM (
-    SELECT x.*, u.rn, u.rg, CASE WHEN x.n = 0 OR u.n = x.n THEN true ELSE
-      pow(x.good::DOUBLE / nullif(x.n, 0) - (u.good - x.good)::DOUBLE / nullif(u.n - x.n, 0), 2)
-        <= {Z2} * (u.good::DOUBLE / u.n) * (1 - u.good::DOUBLE / u.n) * (1.0::DOUBLE / nullif(x.n, 0) + 1.0::DOUBLE / nullif(u.n - x.n, 0)) END AS same
-    FROM node x JOIN level{d - 1} u ON u.host = x.host AND u.p = array_to_string(list_slice(string_split(x.p, '/'), 1, {d - 1}), '/') WHERE x.d = {d}) c)"""
-    for d in range(1, DEPTH + 2)
+open{d} AS (SELECT *, len(seg) >= {d} AND count(*) OVER w > 1 AND sum(n) OVER w > 0 AS more FROM left{d} WINDOW w AS (PARTITION BY host, spot)),
+kid{d} AS (SELECT *, count(*) OVER w AS fan, sum(n) OVER w AS pn, sum(good) OVER w AS pg
+  FROM (SELECT host, spot, seg[{d}] AS s, sum(n) AS n, sum(good) AS good, min(purity) AS up FROM open{d} WHERE more GROUP BY ALL) WINDOW w AS (PARTITION BY host, spot)),
+named{d} AS (SELECT *, CASE WHEN fan <= {CHILDREN} OR (n >= {SUPPORT} AND {_sql_differ('n', 'good', '(pn - n)', '(pg - good)')}) THEN s ELSE '*' END AS name FROM kid{d}),
+side{d} AS (SELECT *, lag(n) OVER w AS ln, lag(good) OVER w AS lg, row_number() OVER w AS rn
+  FROM (SELECT host, spot, name, sum(n) AS n, sum(good) AS good, min(up) AS up FROM named{d} GROUP BY ALL) WINDOW w AS (PARTITION BY host, spot ORDER BY n = 0, good::DOUBLE / nullif(n, 0), name)),
+run{d} AS (SELECT *, sum(CASE WHEN n = 0 OR {_sql_differ('n', 'good', 'ln', 'lg')} THEN 1 ELSE 0 END) OVER (PARTITION BY host, spot ORDER BY rn) AS run FROM side{d}),
+branch{d} AS (SELECT host, spot, name, min(name) OVER w AS next, up, sum(n) OVER w AS bn, sum(good) OVER w AS bg FROM run{d} WINDOW w AS (PARTITION BY host, spot, run)),
+left{d + 1} AS (SELECT o.host, o.template, o.n, o.good, o.seg, o.spot || '/' || b.next AS spot, {_SMOOTH('b.up')} AS purity
+  FROM open{d} o JOIN named{d} k ON k.host = o.host AND k.spot = o.spot AND k.s = o.seg[{d}] JOIN branch{d} b ON b.host = k.host AND b.spot = k.spot AND b.name = k.name WHERE o.more)"""
+    for d in range(1, LEVELS + 1)
 )
 SQL = {
     "op3_url_verdicts": f"""
@@ -111,24 +148,17 @@ part AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJ
 ruled AS (SELECT *, CASE
 {_FITS}
     ELSE NULL END AS rule,
-  regexp_replace(regexp_replace(regexp_replace(path, '(^|/)[0-9a-f]{{16,}}', '\\1{{h}}', 'g'), '[0-9]+', '{{n}}', 'g'), '^((?:/[^/]*){{4}})/.*$', '\\1/**') AS template,
+  regexp_replace(regexp_replace(path, '(^|/)[0-9a-f]{{16,}}', '\\1{{h}}', 'g'), '[0-9]+', '{{n}}', 'g') AS template,
   try_cast(nullif(regexp_extract(path, '/([0-9]{{1,18}})[^/0-9]*$', 1), '') AS BIGINT) AS doc_id FROM part),
 lab AS (SELECT doc_id, min(CASE WHEN quality = 1 AND coalesce(toxic, 0) = 0 THEN 1 ELSE 0 END) AS good FROM labels WHERE doc_id IS NOT NULL GROUP BY doc_id),
 leaf AS (SELECT host, template, count(good) AS n, coalesce(sum(good), 0)::BIGINT AS good, string_split(template, '/')[2:] AS seg
   FROM ruled LEFT JOIN lab USING (doc_id) GROUP BY host, template),
-prior AS (SELECT CASE WHEN sum(n) > 0 THEN sum(good)::DOUBLE / sum(n) ELSE 1.0 END AS prior FROM leaf),
-fan AS (SELECT host, d FROM (SELECT DISTINCT host, d, seg[d] AS s FROM leaf, unnest(range(1, len(seg) + 1)) r(d)) GROUP BY host, d HAVING count(*) > {CHILDREN}),
-wild AS (SELECT host, list(d) AS wild FROM fan GROUP BY host),
-gen AS (SELECT l.host, l.template, l.n, l.good, list_transform(range(1, len(seg) + 1), lambda d: CASE WHEN list_contains(coalesce(wild, []), d) THEN '*' ELSE seg[d] END) AS seg
-  FROM leaf l LEFT JOIN wild USING (host)),
-node AS (SELECT host, d, array_to_string(seg[1:d], '/') AS p, sum(n)::BIGINT AS n, sum(good)::BIGINT AS good
-  FROM gen, unnest(range(0, least(len(seg), {DEPTH + 1}) + 1)) r(d) GROUP BY ALL),
-level0 AS (SELECT host, d, p, n, good, n AS rn, good AS rg FROM node WHERE d = 0){_LEVELS},
-verdicts AS (SELECT host, d, p, CASE WHEN (rg + {STRENGTH} * prior) / (rn + {STRENGTH}) < {CUTOFF} THEN 'block' ELSE 'allow' END AS verdict
-  FROM ({' UNION ALL '.join(f'SELECT host, d, p, rn, rg FROM level{d}' for d in range(DEPTH + 2))}), prior)
-SELECT r.page_id, r.host, r.path, r.rule, CASE WHEN r.rule IN ({', '.join(f"'{r}'" for r, v in RULES if v == 'allow')}) THEN 'allow' WHEN r.rule IS NOT NULL THEN 'block' ELSE coalesce(v.verdict, 'allow') END AS verdict
-FROM ruled r LEFT JOIN gen g ON g.host = r.host AND g.template = r.template
-LEFT JOIN verdicts v ON v.host = g.host AND v.d = len(g.seg) AND v.p = array_to_string(g.seg, '/')
+prior AS (SELECT CASE WHEN sum(n) > 0 THEN sum(good)::DOUBLE / sum(n) ELSE 1.0::DOUBLE END AS prior FROM leaf),
+left1 AS (SELECT l.host, l.template, l.n, l.good, l.seg, '' AS spot, {_SMOOTH('prior')} AS purity
+  FROM leaf l JOIN (SELECT host, sum(n) AS bn, sum(good) AS bg FROM leaf GROUP BY host) USING (host), prior){_LEVELS},
+verdicts AS ({' UNION ALL '.join(f'SELECT host, template, purity FROM open{d} WHERE NOT more' for d in range(1, LEVELS + 1))} UNION ALL SELECT host, template, purity FROM left{LEVELS + 1})
+SELECT r.page_id, r.host, r.path, r.rule, CASE WHEN r.rule IN ({', '.join(f"'{r}'" for r, v in RULES if v == 'allow')}) THEN 'allow' WHEN r.rule IS NOT NULL THEN 'block' WHEN v.purity < {CUTOFF}::DOUBLE THEN 'block' ELSE 'allow' END AS verdict
+FROM ruled r LEFT JOIN verdicts v ON v.host = r.host AND v.template = r.template
 """
 }
 QUERIES = {"op3_url_verdicts": op3_url_verdicts}

@@ -107,6 +107,36 @@ def test_url_rules_and_templates(spark):
     assert all(r["verdict"] == ("block" if r["page_id"] % 2 else "allow") for r in got)
 
 
+def test_url_tree_against_sql(spark, tmp_path):
+    import duckdb
+
+    rng = np.random.default_rng(2)
+    urls, labels = [], []
+    for i in range(3000):
+        section = int(rng.integers(0, 45)) if rng.random() < 0.6 else 3 + i // 4 % 2
+        name = f"sec{chr(97 + section % 26)}{chr(97 + section // 26)}"
+        deep = "/".join(["a", "b", "c", "d", ("spam" if i % 8 == 1 else "good")])
+        path = [f"{name}/x{i}y", f"mix/{deep}/{i}", f"t{'abcdefgh'[i % 8]}/{'pq'[i % 2]}/{i}", f"name{i}x/{i}"][i % 4]
+        urls.append((i, f"http://h{i % 3}.org/{path}" if i % 4 else f"http://h{i % 3}.org/{name}/{i}"))
+        bad = (i % 4 == 0 and section in (3, 4)) or (i % 4 == 1 and i % 8 == 1) or (i % 4 == 2 and i % 3 == 0)
+        labels.append((i, 0 if bad and rng.random() < 0.95 else 1, 0))
+    urls += [(None, None), (1, "http://h0.org/sec3/5"), (1, "http://h0.org/sec3/5"), (5000, "nourl"), (5001, "http://h0.org/" + "deep/" * 9 + "x")]
+    spark.createDataFrame(urls, "page_id long, url string").withColumn("host", F.lit("clash")).write.parquet(str(tmp_path / "pages.parquet"))
+    spark.createDataFrame(labels[: 2000], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    got = url_filter.op3_url_verdicts(spark, str(tmp_path))
+    con = duckdb.connect()
+    for t in ("pages", "labels"):
+        con.execute(f"create view {t} as select * from '{tmp_path}/{t}.parquet/*.parquet'")
+    want = con.execute(f"select {', '.join(got.columns)} from ({url_filter.SQL['op3_url_verdicts']})").fetchall()
+    rows = sorted(map(str, (tuple(r) for r in got.collect())))
+    assert rows == sorted(map(str, want)) and len(rows) == len(urls)
+    blocked = {r[2] for r in want if r[4] == "block"}
+    assert any("/secda/" in p for p in blocked) and any(p.startswith("/mix/a/b/c/d/") for p in blocked)  # one section of many, one branch below the fourth segment
+    assert not any("/secfa/" in p for p in blocked) and sum(r[4] == "block" for r in want) < 1500
+    none = spark.createDataFrame([], "page_id long, url string")
+    assert url_filter.judge(none, spark.createDataFrame([], "doc_id long, good int")).count() == 0
+
+
 def test_embedding_links(spark):
     rng = np.random.default_rng(1)
     base = rng.normal(size=(40, 16))
