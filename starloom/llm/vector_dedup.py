@@ -1,12 +1,16 @@
-"""Embedding near-duplicates: an inverted multi-index of two codebooks, nearest cells first, then exact verification."""
+"""Embedding near-duplicates: an inverted multi-index of two codebooks, nearest cells first, then exact verification.
+
+Vectors that are null, empty, zero or hold null or non-finite components, and rows without a label or an id, link with nothing and keep their own id. Rows
+that repeat a vector are one node; rows that repeat an id share its class, each with its own links; an empty table gives no rows; other columns aren't read."""
 
 from __future__ import annotations
 
+import heapq
 from statistics import NormalDist
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import blocked, components, cut, forest, table
@@ -44,28 +48,53 @@ def reach(cosine: float, dim: int, target_recall: float) -> float:
     return min(apart * (1 + 1e-9), z * z * apart / dim)
 
 
-def valid_vectors(vectors: DataFrame) -> DataFrame:
-    """Rows with a label and a vector that can link: not null, not empty, finite in all components, not zero."""
+def nearest_cells(one: np.ndarray, other: np.ndarray, limit: float):
+    """Pairs (i, j) in rising order of one[i] + other[j], up to `limit`: a queue over two sorted lists, in which a pair follows
+    once its neighbours towards both starts are out."""
+    a, b = np.argsort(one, kind="stable"), np.argsort(other, kind="stable")
+    x, y = one[a].tolist(), other[b].tolist()
+    queue, done = [(x[0] + y[0], 0, 0)], [0] * (len(x) + 1)  # done[r]: columns taken of row r
+    while queue and queue[0][0] <= limit:
+        _, r, c = heapq.heappop(queue)
+        yield int(a[r]), int(b[c])
+        done[r] = c + 1
+        if c + 1 < len(y) and (r == 0 or done[r - 1] > c + 1):
+            heapq.heappush(queue, (x[r] + y[c + 1], r, c + 1))
+        if r + 1 < len(x) and done[r + 1] == c:
+            heapq.heappush(queue, (x[r + 1] + y[c], r + 1, c))
+
+
+def can_link() -> Column:
+    """Whether a row has an id, a label and a vector that can link: not null, not empty, finite in all components, not zero. Never null."""
     e = F.col("embedding")
     finite = F.forall(e, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v.cast("double")) < float("inf")))
-    return vectors.where(F.col("label").isNotNull() & e.isNotNull() & (F.size(e) > 0)).where(finite & F.exists(e, lambda v: v != 0))
+    return F.coalesce(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & e.isNotNull() & (F.size(e) > 0) & finite & F.exists(e, lambda v: v != 0), F.lit(False))
+
+
+def valid_vectors(vectors: DataFrame) -> DataFrame:
+    return vectors.select("vec_id", "embedding", "label").where(can_link())
+
 
+def hashed(vectors: DataFrame) -> DataFrame:
+    """With 128 bits of each vector's hash, by which copies are known: joins move those, not the vectors."""
+    return vectors.withColumns({"h1": F.xxhash64("embedding"), "h2": F.xxhash64(F.lit(1), F.col("embedding"))})
 
-def links(vectors: DataFrame, cosine: float = 0.93, target_recall: float = 0.9999, sample: int = 8192, cell_size: int = 64, block: int = 1024) -> tuple[DataFrame, DataFrame]:
-    """(nodes, found): nodes has one row per different (label, vector): label, embedding, node (smallest vec_id), copies.
+
+def links(vectors: DataFrame, cosine: float = 0.93, target_recall: float = 0.9999, sample: int = 8192, cell_size: int = 2048, block: int = 2048) -> tuple[DataFrame, DataFrame]:
+    """(nodes, found): nodes has one row per different (label, vector): label, h1, h2 (a 128-bit hash of the vector), embedding, node (smallest vec_id), copies.
     found has per node and block its links into the block and an edge of the block's spanning forest: node, n, root (or null).
 
-    Codebooks are fitted on at most `sample` vectors; every vector is indexed. Each one goes to its home cell and, nearest first, to the
-    other cells within reach that sort after it; a cell too large for one task is compared block by block.
+    Codebooks are fitted on at most `sample` vectors, with as many centres as give a label that a vector is likely to have cells of about `cell_size`; every vector is indexed.
+    Each one goes to its home cell and, nearest first, to the other cells within reach that sort after it; a cell too large for one task is compared block by block.
     """
     spark = vectors.sparkSession
     nodes = cut(
-        valid_vectors(vectors).groupBy("label", "embedding").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies"))
+        hashed(valid_vectors(vectors)).groupBy("label", "h1", "h2").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies"), F.first("embedding").alias("embedding"))
     )
-    n, labels = nodes.agg(F.count("*"), F.count_distinct("label")).head()
+    likely = nodes.groupBy("label").agg(F.count("*").alias("n")).agg(F.sum(F.col("n") * F.col("n")) / F.sum("n")).head()[0] or 1
     some = [np.array(r[0], dtype=float) for r in nodes.orderBy(F.xxhash64("node")).limit(sample).select("embedding").collect()]
     books: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-    k = int(np.clip(round((n / max(labels, 1) / cell_size) ** 0.5), 1, 64))
+    k = max(1, min(round((float(likely) / cell_size) ** 0.5), len(some)))
     for dim in sorted({len(x) for x in some}):
         x = np.stack([v / np.abs(v).max() for v in some if len(v) == dim])
         x /= np.linalg.norm(x, axis=1, keepdims=True)
@@ -93,11 +122,9 @@ def links(vectors: DataFrame, cosine: float = 0.93, target_recall: float = 0.999
                         half = dim // 2
                         (i, hi), (j, hj) = bounds(x[:, :half], a), bounds(x[:, half:], c)
                         home = i * len(c) + j
-                        far = (hi[:, :, None] + hj[:, None, :]).reshape(len(r), -1)
-                        nearest = np.argsort(far, axis=1, kind="stable")
-                        inside = np.take_along_axis(far, nearest, 1) <= reach(cosine, int(dim), target_recall)
-                        q, rank = np.nonzero(inside)
-                        cell = nearest[q, rank]
+                        limit = reach(cosine, int(dim), target_recall)
+                        visits = [(w, i_ * len(c) + j_) for w in range(len(r)) for i_, j_ in nearest_cells(hi[w], hj[w], limit)] if len(a) * len(c) > 1 else []
+                        q, cell = np.array(visits, dtype=np.int64).reshape(-1, 2).T
                         later = cell > home[q]
                         q, cell = q[later], cell[later]
                     else:  # a length that the sample lacks: one cell
@@ -142,14 +169,11 @@ def near_duplicates(vectors: DataFrame, **search) -> DataFrame:
     nodes, found = links(vectors, **search)
     comp = components(found.where("root is not null").select(F.col("node").alias("a"), F.col("root").alias("b")))
     n = found.groupBy("node").agg(F.sum("n").alias("n"))
-    per_node = nodes.join(n, "node", "left").join(comp, "node", "left").select(
-        "label", "embedding", (F.coalesce("n", F.lit(0)) + F.col("copies") - 1).alias("n"), F.coalesce("component", "node").alias("c")
+    per_node = nodes.drop("embedding").join(n, "node", "left").join(comp, "node", "left").select(
+        "label", "h1", "h2", (F.coalesce("n", F.lit(0)) + F.col("copies") - 1).alias("n"), F.coalesce("component", "node").alias("c")
     )
-    good = valid_vectors(vectors).select("vec_id", "label", "embedding").join(per_node, ["label", "embedding"], "left").select("vec_id", "n", "c")
-    e = F.col("embedding")
-    finite = F.forall(e, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v.cast("double")) < float("inf"))) & F.exists(e, lambda v: v != 0)
-    ok = F.coalesce(F.col("label").isNotNull() & e.isNotNull() & (F.size(e) > 0) & finite, F.lit(False))
-    bad = vectors.where(~ok).select("vec_id", F.lit(0).cast("long").alias("n"), F.col("vec_id").alias("c"))
+    good = hashed(valid_vectors(vectors)).select("vec_id", "label", "h1", "h2").join(per_node, ["label", "h1", "h2"], "left").select("vec_id", "n", "c")
+    bad = vectors.where(~can_link()).select("vec_id", F.lit(0).cast("long").alias("n"), F.col("vec_id").alias("c"))
     out = good.unionByName(bad)
     return out.select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), F.coalesce("c", "vec_id").cast("long").alias("component_id")).withColumn("kept", F.col("vec_id") == F.col("component_id"))
 

@@ -137,13 +137,23 @@ def test_url_tree_against_sql(spark, tmp_path):
     assert url_filter.judge(none, spark.createDataFrame([], "doc_id long, good int")).count() == 0
 
 
-def test_embedding_links(spark):
+def test_cells_come_nearest_first():
+    rng = np.random.default_rng(6)
+    for _ in range(20):
+        one, other = rng.integers(0, 9, 7).astype(float), rng.integers(0, 9, 5).astype(float)
+        got = list(vector_dedup.nearest_cells(one, other, 9.0))
+        far = [one[i] + other[j] for i, j in got]
+        assert far == sorted(far) and sorted(got) == [(i, j) for i in range(7) for j in range(5) if one[i] + other[j] <= 9]
+
+
+@pytest.mark.parametrize("search", [{}, {"cell_size": 4, "block": 8}, {"cell_size": 2, "target_recall": 1}])
+def test_embedding_links(spark, search):
     rng = np.random.default_rng(1)
     base = rng.normal(size=(40, 16))
     x = np.concatenate([base, base[:20] + rng.normal(size=(20, 16)) * 0.05, np.repeat(base[:1], 30, 0)]).astype(np.float32)
     rows = [(i, [float(v) for v in x[i]], i % 2 if i < 40 else (i - 40) % 2 if i < 60 else 0) for i in range(len(x))]
     rows += [(200, None, 0), (201, [0.0] * 16, 0), (202, [float("nan")] * 16, 0), (203, [1.0] * 16, None), (204, [], 1), (205, [1.0, 2.0], 0), (206, [2.0, 4.0], 0)]
-    out = {r["vec_id"]: r for r in vector_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")).collect()}
+    out = {r["vec_id"]: r for r in vector_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").withColumns({"h1": F.lit("clash"), "node": F.lit(1)}), **search).collect()}
     ok = [r for r in rows if r[1] and r[2] is not None and np.isfinite(r[1]).all() and any(r[1])]
     links = {i: set() for i, *_ in rows}
     for (a, u, la), (b, v, lb) in itertools.combinations(ok, 2):
@@ -158,6 +168,14 @@ def test_embedding_links(spark):
         assert out[i]["component_id"] == min(seen) and out[i]["kept"] == (i == min(seen))
 
 
+def test_embeddings_that_repeat(spark):
+    kind = "vec_id long, embedding array<float>, label int"
+    assert vector_dedup.near_duplicates(spark.createDataFrame([], kind)).count() == 0
+    rows = [(1, [1.0, 0.0], 0), (1, [1.0, 0.0], 0), (2, [1.0, 0.1], 0), (None, [0.0, 1.0], 0), (4, [0.0, 1.0], 1)]
+    got = sorted((str(r["vec_id"]), r["n_links"], r["component_id"]) for r in vector_dedup.near_duplicates(spark.createDataFrame(rows, kind)).collect())
+    assert got == [("1", 2, 1), ("1", 2, 1), ("2", 2, 1), ("4", 0, 4), ("None", 0, None)]
+
+
 @pytest.mark.parametrize("block", [4, 512])
 def test_simhash_classes(spark, block):
     rng = np.random.default_rng(3)
