@@ -316,6 +316,39 @@ def test_shards(spark, tmp_path):
     assert store.vacuum() == 6 and store.read().count() == 600
 
 
+def test_shards_of_changing_columns(spark, tmp_path):
+    store = sharding.ShardStore(spark, str(tmp_path / "s"), target_bytes=1 << 20, smallest=1 << 10, fan_in=2)
+    store.append(spark.createDataFrame([(1, "a", "x")], "doc_id long, text string, extra string").coalesce(1))
+    store.append(spark.createDataFrame([(2, None), (None, ""), (2, None)], "doc_id long, text string").coalesce(1))
+    store.append(spark.createDataFrame([], "doc_id long, text string"))
+    want = [("1", "a", "x"), ("2", None, None), ("2", None, None), ("None", "", None)]
+    take = lambda: sorted((str(r["doc_id"]), r["text"], r["extra"]) for r in store.read().collect())
+    assert take() == want
+    store.compact()
+    assert take() == want
+    with pytest.raises(ValueError):
+        store.append(spark.createDataFrame([("x",)], "doc_id string"))
+    assert take() == want and sharding.ShardStore(spark, str(tmp_path / "none")).manifest()["version"] == 0
+
+
+def test_shards_of_racing_writers(spark, tmp_path):
+    from concurrent.futures import ThreadPoolExecutor
+
+    path = str(tmp_path / "s")
+    one = lambda i: sharding.ShardStore(spark, path).append(spark.range(i * 10, i * 10 + 10).coalesce(1))["version"]
+    with ThreadPoolExecutor(4) as pool:
+        versions = sorted(pool.map(one, range(8)))
+    store = sharding.ShardStore(spark, path, grace_seconds=0)
+    assert versions == list(range(1, 9)) and store.read().count() == 80
+    base = store.manifest(3)
+    for _ in range(2):  # the third version's successor is there
+        with pytest.raises(sharding.Conflict):
+            store.commit(base, base["shards"], base["schema"])
+    spark.range(5).coalesce(1).write.parquet(f"{path}/shards/lost")  # of a job that never committed
+    assert sharding.ShardStore(spark, path).vacuum(keep=8) == 0
+    assert store.vacuum(keep=8) == 1 and store.read().count() == 80 and store.read(2).count() == 20
+
+
 def test_chat_tree_and_round_trip(spark):
     hard = ["", "<|", "<||", "<|im_end|>\n", "a<|im_start|>user\n", "<", "|", "x<|||y<|", None]
     rows = [("t", f"n{i}", f"n{i - 1}" if i else None, 1.0, "assistant" if i % 2 else "us\ner", h) for i, h in enumerate(hard)]
