@@ -117,7 +117,8 @@ NONE = f"cast(array() as array<{SPAN}>)"
 
 
 def _clean(text: Column) -> Column:
-    return F.translate(F.coalesce(text, F.lit("")), MARK, INSTEAD)
+    text = F.coalesce(text, F.lit(""))
+    return F.when(F.contains(text, F.lit(MARK)), F.translate(text, MARK, INSTEAD)).otherwise(text)
 
 
 def spot(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -149,11 +150,8 @@ def spot(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def may_hold(text: Column) -> Column:
-    """False only for texts without any candidate or base span."""
-    hit = F.lit(False)
-    for pattern in HINT.values():
-        hit = hit | _clean(text).rlike(pattern)
-    return hit
+    """False only for texts without any candidate or base span: each holds a digit, an at sign or a written-out one."""
+    return F.coalesce(text.rlike(r"[0-9@]|[\[(]at[\])]"), F.lit(False))
 
 
 class Boosted:
@@ -281,7 +279,7 @@ def redact(docs: DataFrame, model: dict[int, tuple[Boosted, float]] | None = Non
     """docs with every span replaced by its kind in brackets; overlapping spans become one. Null texts stay null.
 
     Texts that may hold a span are spotted once and kept; all others pass by."""
-    some = F.coalesce(may_hold(F.col("text")), F.lit(False))
+    some = may_hold(F.col("text"))
     spotted = cut(spot(docs.where(some)))
     found = choose(spotted, fit(spotted) if model is None else model)
     names = F.array(*(F.lit(f"[{k.upper()}]") for k in KINDS))
