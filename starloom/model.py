@@ -17,9 +17,25 @@ class QueryNode:
 
 @dataclass(frozen=True)
 class QueryEdge:
+    """relation: the name that an edge must have. like: a name that the edge's own is compared with by `measure`; its similarity is the edge's
+    score, cut off at SearchConfig.edge_cutoff. direction: "out" from a to b as stored, "in" from b to a, or "both"."""
+
     a: str
     b: str
     relation: str | None = None
+    like: str | None = None
+    measure: str = "edit_ratio"
+    direction: str = "both"
+
+    def __post_init__(self):
+        if self.direction not in ("both", "out", "in"):
+            raise ValueError(self.direction)
+
+    def seen_from(self, name: str) -> QueryEdge:
+        """The same edge with `name` first."""
+        if name == self.a:
+            return self
+        return replace(self, a=self.b, b=self.a, direction={"out": "in", "in": "out"}.get(self.direction, "both"))
 
 
 @dataclass(frozen=True)
@@ -52,7 +68,7 @@ class StarQuery:
 
     pivot: QueryNode
     leaves: tuple[QueryNode, ...]
-    relations: tuple[str | None, ...]
+    edges: tuple[QueryEdge, ...]  # from the pivot to each leaf
     weights: tuple[tuple[str, tuple[float, ...]], ...] = ()
 
     @staticmethod
@@ -63,7 +79,14 @@ class StarQuery:
         leaves = [e.b if e.a == centre else e.a for e in q.edges]
         if len(set(leaves)) != len(leaves):
             raise ValueError("two edges join the same nodes")
-        return StarQuery(q.node(centre), tuple(q.node(x) for x in leaves), tuple(e.relation for e in q.edges))
+        return StarQuery(q.node(centre), tuple(q.node(x) for x in leaves), tuple(e.seen_from(centre) for e in q.edges))
+
+    @property
+    def relations(self) -> tuple[str | None, ...]:
+        return tuple(e.relation for e in self.edges)
+
+    def graph(self) -> QueryGraph:
+        return QueryGraph((self.pivot, *self.leaves), self.edges)
 
     def names(self) -> list[str]:
         return [self.pivot.name, *(x.name for x in self.leaves)]
@@ -77,7 +100,8 @@ class StarQuery:
 class SearchConfig:
     node_cutoff: int = 400_000
     wildcard_score: int = 500_000
-    edge_score: int = ONE
+    edge_score: int = ONE  # of an edge that is not compared by name
+    edge_cutoff: int = 400_000
     max_hops: int = 1
     decay: tuple[int, ...] = field(default_factory=lambda: geometric_decay(0.8))
     injective: bool = True

@@ -83,22 +83,35 @@ def message_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots:
     return m.join(p, "at").select(F.col("at").alias("pivot"), "slot", F.col("origin").alias("leaf"), (F.col("score") + decay_of(F.col("hops"), cfg)).alias("score"))
 
 
-def walked(g: GraphTables, start: DataFrame, hops: int) -> DataFrame:
-    """pivot, at, hops: nodes within `hops` of each pivot, at the fewest hops; start: pivot. Each round joins only the newest nodes."""
+def walked(g: GraphTables, start: DataFrame, hops: int, goals: DataFrame | None = None) -> DataFrame:
+    """pivot, at, hops: nodes within `hops` of each pivot, at the fewest hops; start: pivot. Each round joins only the newest nodes.
+
+    goals: node_id; then only the goals are returned, and a walk goes on only at nodes from which a goal can still be reached."""
     pairs = neighbours(g, None)
+    if goals is not None:
+        pairs = cut(pairs)
+        reach = [cut(goals.select("node_id").distinct())]
+        for _ in range(hops - 1):
+            reach.append(cut(reach[-1].unionByName(pairs.join(reach[-1].withColumnRenamed("node_id", "nbr"), "nbr", "left_semi").select("node_id")).distinct()))
     seen = front = cut(start.select("pivot", F.col("pivot").alias("at"), F.lit(0).alias("hops")))
     for h in range(1, hops + 1):
-        new = front.join(pairs, front.at == pairs.node_id).select("pivot", F.col("nbr").alias("at")).distinct().join(seen.select("pivot", "at"), ["pivot", "at"], "left_anti")
+        on = pairs if goals is None else pairs.join(reach[hops - h].withColumnRenamed("node_id", "nbr"), "nbr", "left_semi")
+        new = front.join(on, front.at == on.node_id).select("pivot", F.col("nbr").alias("at")).distinct().join(seen.select("pivot", "at"), ["pivot", "at"], "left_anti")
         front = cut(new.select("pivot", "at", F.lit(h).alias("hops")))
         seen = seen.unionByName(front)
-    return seen.where("hops > 0")
+    out = seen.where("hops > 0")
+    return out if goals is None else out.join(reach[0].withColumnRenamed("node_id", "at"), "at", "left_semi")
 
 
 def walked_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame) -> DataFrame:
     """pivot, slot, leaf, score of all leaf candidates within reach of the pivots."""
-    w = walked(g, pivots, cfg.max_hops)
-    parts = []
-    for i, leaf in enumerate(star.leaves):
-        c = node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "at")
-        parts.append(w.join(c, "at").select("pivot", F.lit(i).alias("slot"), F.col("at").alias("leaf"), (F.col("score") + decay_of(F.col("hops"), cfg)).alias("score")))
+    leaves = [node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "at") for leaf in star.leaves]
+    w = walked(g, pivots, cfg.max_hops, reduce(DataFrame.unionByName, (c.select(F.col("at").alias("node_id")) for c in leaves)))
+    parts = [w.join(c, "at").select("pivot", F.lit(i).alias("slot"), F.col("at").alias("leaf"), (F.col("score") + decay_of(F.col("hops"), cfg)).alias("score")) for i, c in enumerate(leaves)]
     return reduce(DataFrame.unionByName, parts)
+
+
+def messages_held(messages: DataFrame) -> DataFrame:
+    """slot, messages, nodes, most: how many messages are held, at how many nodes, and the most at one node."""
+    per = messages.groupBy("at", "slot").agg(F.count("*").alias("n"))
+    return per.groupBy("slot").agg(F.sum("n").alias("messages"), F.count("*").alias("nodes"), F.max("n").alias("most"))

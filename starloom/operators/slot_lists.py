@@ -76,3 +76,28 @@ def lattice_topk(pivots: DataFrame, lists: DataFrame, slots: int, k: int, inject
 
     joined = lists.join(pivots.select("pivot", F.col("score").alias("base")), "pivot")
     return joined.groupBy("pivot").applyInPandas(run, "pivot long, " + ", ".join(f"leaf_{i} long" for i in range(slots)) + ", score long")
+
+
+def rescanned(pivots: DataFrame, options: DataFrame, slots: int, k: int, injective: bool) -> DataFrame:
+    """The same without lists: all combinations of a pivot are looked at anew for its first match, its second and so on up to k; what list pruning saves."""
+    from functools import reduce
+
+    from .bounded import cut
+
+    leaves = [f"leaf_{i}" for i in range(slots)]
+    every = pivots.select("pivot", "score")
+    for i in range(slots):
+        x = options.where(F.col("slot") == i).select("pivot", F.col("leaf").alias(leaves[i]), F.col("score").alias("_s"))
+        every = every.join(x, "pivot").withColumn("score", F.col("score") + F.col("_s")).drop("_s")
+        if injective:
+            for c in ("pivot", *leaves[:i]):
+                every = every.where(F.col(c) != F.col(leaves[i]))
+    found: list[DataFrame] = []
+    for _ in range(k):
+        rest = every if not found else every.join(reduce(DataFrame.unionByName, found), ["pivot", *leaves, "score"], "left_anti")
+        first = F.struct((-F.col("score")).alias("minus"), *leaves)
+        nxt = cut(rest.groupBy("pivot").agg(F.min(first).alias("x")).select("pivot", *(F.col(f"x.{c}").alias(c) for c in leaves), (-F.col("x.minus")).alias("score")))
+        if not nxt.limit(1).count():
+            break
+        found.append(nxt)
+    return reduce(DataFrame.unionByName, found) if found else every.select("pivot", *leaves, "score")

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from ..model import SearchConfig, StarQuery
 from ..sources.graphs import GraphTables
 from . import bounded
-from .scoring import candidates_sql, neighbours, node_candidates
-from .slot_lists import enumerate_best, packed, prune, unpacked
+from .scoring import candidates_sql, node_candidates, pairs_sql, scored_pairs
+from .slot_lists import enumerate_best, lattice_topk, packed, prune, rescanned, unpacked
 
 
 def pivot_candidates(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> DataFrame:
@@ -19,14 +19,27 @@ def pivot_candidates(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> Data
     return c.select(F.col("node_id").alias("pivot"), "score")
 
 
-def leaf_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame) -> DataFrame:
-    """pivot, slot, leaf, score (leaf and edge) of direct neighbours; pivots: pivot. Only ids and scores are joined."""
+def leaf_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame, once: bool = True) -> DataFrame:
+    """pivot, slot, leaf, score (leaf and edge) of direct neighbours; pivots: pivot. Only ids and scores are joined.
+
+    once=False: an option may come several times, for those who take maxima."""
     parts = []
-    for i, (leaf, relation) in enumerate(zip(star.leaves, star.relations)):
+    for i, (leaf, edge) in enumerate(zip(star.leaves, star.edges)):
+        c = node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "nbr")
+        a = scored_pairs(g, edge, cfg, False).join(c, "nbr").join(pivots.select(F.col("pivot").alias("node_id")), "node_id")
+        parts.append(a.select(F.col("node_id").alias("pivot"), F.lit(i).alias("slot"), F.col("nbr").alias("leaf"), (F.col("score") + F.col("e")).alias("score")))
+    out = reduce(DataFrame.unionByName, parts)
+    return out.groupBy("pivot", "slot", "leaf").agg(F.max("score").alias("score")) if once else out
+
+
+def pushed_best(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> DataFrame:
+    """pivot, score: each slot's best is aggregated at the leaves' neighbours first, whoever they are, and shared by all pivots; for many pivots. Nodes may repeat."""
+    out = pivot_candidates(g, star, cfg)
+    for leaf, edge in zip(star.leaves, star.edges):
         c = node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "nbr")
-        a = neighbours(g, relation).join(c, "nbr").join(pivots.select(F.col("pivot").alias("node_id")), "node_id")
-        parts.append(a.select(F.col("node_id").alias("pivot"), F.lit(i).alias("slot"), F.col("nbr").alias("leaf"), (F.col("score") + cfg.edge_score).alias("score")))
-    return reduce(DataFrame.unionByName, parts)
+        best = scored_pairs(g, edge, cfg, False).join(c, "nbr").groupBy(F.col("node_id").alias("pivot")).agg(F.max(F.col("score") + F.col("e")).alias("_s"))
+        out = out.join(best, "pivot").select("pivot", (F.col("score") + F.col("_s")).alias("score"))
+    return out
 
 
 def best_per_pivot(pivots: DataFrame, options: DataFrame, star: StarQuery, cfg: SearchConfig) -> DataFrame:
@@ -45,7 +58,7 @@ def best_per_pivot(pivots: DataFrame, options: DataFrame, star: StarQuery, cfg:
 def star_top1(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> DataFrame:
     """pivot, score, leaf_i: each pivot's best match, by one packed maximum a slot (nodes may repeat)."""
     pivots = pivot_candidates(g, star, cfg)
-    best = leaf_options(g, star, cfg, pivots).groupBy("pivot", "slot").agg(F.max(packed(F.col("score"), F.col("leaf"))).alias("p")).select("pivot", "slot", *unpacked(F.col("p")))
+    best = leaf_options(g, star, cfg, pivots, False).groupBy("pivot", "slot").agg(F.max(packed(F.col("score"), F.col("leaf"))).alias("p")).select("pivot", "slot", *unpacked(F.col("p")))
     wide = best.groupBy("pivot").pivot("slot", list(range(len(star.leaves)))).agg(F.first("leaf").alias("leaf"), F.first("score").alias("score"))
     s = range(len(star.leaves))
     full = wide.where(reduce(lambda a, b: a & b, (F.col(f"{i}_leaf").isNotNull() for i in s))).join(pivots, "pivot")
@@ -57,34 +70,44 @@ def select_pivots(best: DataFrame, k: int) -> DataFrame:
     return best.orderBy(F.desc("score"), "pivot").limit(k).select("pivot")
 
 
-def star_topk(g: GraphTables, star: StarQuery, k: int, cfg: SearchConfig = SearchConfig(), lattice: str = "relational") -> DataFrame:
+FEW = 1000  # pivots that are carried as literals of the plan
+
+
+def star_topk(g: GraphTables, star: StarQuery, k: int, cfg: SearchConfig = SearchConfig(), lattice: str = "relational", access: str = "pull") -> DataFrame:
     """q_<name> for every query node, score and rn of the k best matches, by score and then by ids in the order pivot, leaves.
 
-    Edges match paths of up to cfg.max_hops. Beyond one hop, leaf scores are passed on as messages ("messages") or pivots are walked from ("traverse")."""
-    if k <= 0:
-        k = 0
-    s = len(star.leaves)
+    Edges match paths of up to cfg.max_hops. Beyond one hop, leaf scores are passed on as messages ("messages") or pivots are walked from ("traverse").
+    access: "pull" looks at the pivots' neighbours, "push" aggregates leaf scores at their neighbours first (direct edges, where no two query nodes can collide)."""
+    k, collide = max(k, 0), star.may_collide(cfg.injective)
     pivots = pivot_candidates(g, star, cfg)
-    if cfg.max_hops == 1:
-        options = leaf_options(g, star, cfg, pivots)
-    elif cfg.strategy == "traverse":
-        options = bounded.walked_options(g, star, cfg, pivots)
+    if cfg.max_hops == 1 and access == "push" and not collide:
+        best = pushed_best(g, star, cfg)
     else:
-        options = bounded.message_options(g, star, cfg, pivots)
-    chosen = F.broadcast(select_pivots(best_per_pivot(pivots, options, star, cfg), max(k, 1)))  # at most k rows
-    few = bounded.cut(pivots.join(chosen, "pivot", "left_semi"))
-    if cfg.max_hops == 1:
-        lists = leaf_options(g, star, cfg, few)
+        if cfg.max_hops == 1:
+            options = leaf_options(g, star, cfg, pivots, collide)
+        elif cfg.strategy == "traverse":
+            options = bounded.walked_options(g, star, cfg, pivots)
+        else:
+            options = bounded.message_options(g, star, cfg, pivots)
+        best = best_per_pivot(pivots, options, star, cfg)
+    chosen = select_pivots(best, max(k, 1))
+    if k <= FEW:
+        few = pivots.where(F.col("pivot").isin([r[0] for r in chosen.collect()]))  # at most FEW ids
     else:
-        lists = bounded.walked_options(g, star, cfg, few)
-    lists = bounded.cut(prune(lists.where("leaf <> pivot") if cfg.injective else lists, k, s, cfg.pruning))
-    if lattice == "heap":
-        from .slot_lists import lattice_topk
+        few = bounded.cut(pivots.join(F.broadcast(chosen), "pivot", "left_semi"))  # at most k rows
+    return expand_pivots(g, star, k, cfg, few, lattice)
 
-        out = lattice_topk(few, lists, s, max(k, 1), cfg.injective)
-    else:
-        out = enumerate_best(few, lists, s, max(k, 1), cfg.injective)
-    return ranked(out, star, k)
+
+def expand_pivots(g: GraphTables, star: StarQuery, k: int, cfg: SearchConfig, few: DataFrame, lattice: str = "relational") -> DataFrame:
+    """The k best matches of the given pivots (pivot, score): pruned option lists, then combinations in order."""
+    s = len(star.leaves)
+    lists = leaf_options(g, star, cfg, few) if cfg.max_hops == 1 else bounded.walked_options(g, star, cfg, few)
+    lists = lists.where("leaf <> pivot") if cfg.injective else lists
+    if cfg.pruning == "rescan":
+        return ranked(rescanned(few, bounded.cut(lists), s, max(k, 1), cfg.injective), star, k)
+    lists = bounded.cut(prune(lists, k, s, cfg.pruning))
+    make = lattice_topk if lattice == "heap" else enumerate_best
+    return ranked(make(few, lists, s, max(k, 1), cfg.injective), star, k)
 
 
 def ranked(rows: DataFrame, star: StarQuery, k: int) -> DataFrame:
@@ -99,11 +122,10 @@ def star_sql(star: StarQuery, k: int, cfg: SearchConfig, graph_sql: str) -> str:
     """The same by joining everything and sorting. Paths beyond one hop grow from the leaf candidates, a hop at a time."""
     ctes = [graph_sql, f"c_p AS ({candidates_sql(star.pivot, cfg)})"]
     names = star.names()
-    for i, (leaf, relation) in enumerate(zip(star.leaves, star.relations)):
+    for i, (leaf, edge) in enumerate(zip(star.leaves, star.edges)):
         ctes.append(f"c_{i} AS ({candidates_sql(leaf, cfg)})")
         if cfg.max_hops == 1:
-            where = f" AND a.relation = '{relation}'" if relation else ""
-            ctes.append(f"o_{i} AS (SELECT DISTINCT a.node_id AS pivot, a.nbr AS leaf, c.score + {cfg.edge_score} AS s FROM adj a JOIN c_{i} c ON c.node_id = a.nbr WHERE a.node_id <> a.nbr{where})")
+            ctes.append(f"o_{i} AS (SELECT a.node_id AS pivot, a.nbr AS leaf, c.score + a.e AS s FROM ({pairs_sql(edge, cfg)}) a JOIN c_{i} c ON c.node_id = a.nbr)")
         else:
             ctes.append(f"h_{i}_0 AS (SELECT node_id AS origin, node_id AS spot, 0 AS h FROM c_{i})")
             for h in range(1, cfg.max_hops + 1):

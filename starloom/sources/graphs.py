@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -24,13 +24,24 @@ def node_id(kind: str, key):
 
 @dataclass
 class GraphTables:
+    """raw: the edges as they were read, each possibly several times; searches that only need maxima spare the shuffle that makes them distinct."""
+
     nodes: DataFrame
     edges: DataFrame
+    raw: DataFrame | None = None
+    known: dict = field(default_factory=dict)  # figures of the whole graph, once they have been asked for
 
     @property
     def adj(self) -> DataFrame:
         """Both directions of every edge."""
-        e = self.edges
+        return self._both(self.edges)
+
+    @property
+    def raw_adj(self) -> DataFrame:
+        return self._both(self.edges if self.raw is None else self.raw)
+
+    @staticmethod
+    def _both(e: DataFrame) -> DataFrame:
         return e.select(F.col("src").alias("node_id"), F.col("dst").alias("nbr"), "relation", F.lit(True).alias("is_out")).unionByName(
             e.select(F.col("dst").alias("node_id"), F.col("src").alias("nbr"), "relation", F.lit(False).alias("is_out"))
         )
@@ -59,12 +70,12 @@ def commerce_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def build_commerce_graph(spark: SparkSession, sf_dir: str) -> GraphTables:
-    edges = None
+    edges = raw = None
     for relation, name, a, a_key, b, b_key in EDGE_TABLES:
         part = table(spark, sf_dir, name).select(node_id(a, a_key).alias("src"), node_id(b, b_key).alias("dst"))
-        part = (part.distinct() if name == "lineitem" else part).select("src", "dst", F.lit(relation).alias("relation"), F.lit(1.0).alias("weight"))
-        edges = part if edges is None else edges.unionByName(part)
-    return GraphTables(commerce_nodes(spark, sf_dir), edges)
+        named = [x.select("src", "dst", F.lit(relation).alias("relation"), F.lit(1.0).alias("weight")) for x in (part.distinct() if name == "lineitem" else part, part)]
+        edges, raw = named if edges is None else (edges.unionByName(named[0]), raw.unionByName(named[1]))
+    return GraphTables(commerce_nodes(spark, sf_dir), edges, raw)
 
 
 COMMERCE_SQL = "nodes AS (" + " UNION ALL ".join(f"SELECT ({CODE[k] * BASE} + {key})::BIGINT AS node_id, '{k}' AS node_type, {label} AS label FROM {t}" for k, t, key, label, _, _ in NODE_TABLES) + "),\nedges AS (" + " UNION ALL ".join(

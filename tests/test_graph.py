@@ -100,7 +100,7 @@ def test_general_methods_agree(spark):
     take = lambda df: [tuple(r)[:-1] for r in df.orderBy("rn").collect()]
     assert take(general.exact_topk(g, tri, 4, cfg)) == want
     assert take(baselines.threshold_scan(g, tri, 4, cfg)[0]) == want
-    for fetch in ("one", "block"):
+    for fetch in ("one", "block", "bound"):
         assert take(general.topk_search(g, tri, 4, cfg, "size_balance", fetch=fetch)[0]) == want
 
 
