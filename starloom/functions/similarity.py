@@ -115,7 +115,53 @@ def cosine_embedding(x, y):
     return dot(x, y) / F.sqrt(dot(x, x) * dot(y, y))
 
 
-REGISTRY = {f.__name__: f for f in (same_label, same_label_ci, edit_ratio, token_jaccard, token_containment, first_or_last_token, trigram_jaccard, initials_match, prefix_abbrev, soundex_match, synonym, token_order_distance)}
+# Each type's parent, up to the root of all things.
+TYPE_PARENT = {"customer": "party", "supplier": "party", "part": "goods", "order": "record", "nation": "place", "region": "place", "party": "thing", "goods": "thing", "record": "thing", "place": "thing"}
+
+
+def type_line(kind: str) -> list[str]:
+    """A type and its ancestors, the root last."""
+    line = [kind]
+    while line[-1] in TYPE_PARENT:
+        line.append(TYPE_PARENT[line[-1]])
+    return line
+
+
+def same_type(kind, q: str):
+    return same_label(kind, q)
+
+
+def type_ancestor(kind, q: str):
+    """Whether the query's type is the node's or one of its ancestors."""
+    return F.when(kind.isin(sorted(k for k in {*TYPE_PARENT, *TYPE_PARENT.values()} if q in type_line(k))), ONE).otherwise(0).cast("long")
+
+
+def type_steps(a: str, b: str) -> int:
+    """Steps between two types over their nearest common ancestor."""
+    x, y = type_line(a), type_line(b)
+    return min((x.index(t) + y.index(t) for t in x if t in y), default=len(x) + len(y))
+
+
+def ontology_distance(kind, q: str, farthest: int = 4):
+    """One less the steps between the types, in parts of the farthest; types that the tree lacks are as far as can be."""
+    out = F.lit(0)
+    for t in sorted({*TYPE_PARENT, *TYPE_PARENT.values()}):
+        out = F.when(kind == t, max(0, farthest - type_steps(t, q)) * ONE // farthest).otherwise(out)
+    return out.cast("long")
+
+
+def degree_prior(degree, largest):
+    """How well connected a node is, as a share of the largest degree."""
+    return _ratio(degree, largest)
+
+
+def relation_synonym(a, q):
+    """Relations whose names agree up to synonyms, underscores read as blanks."""
+    spaced = lambda x: F.replace(_text(x), F.lit("_"), F.lit(" "))
+    return synonym(spaced(a), spaced(q))
+
+
+REGISTRY = {f.__name__: f for f in (same_label, same_label_ci, edit_ratio, token_jaccard, token_containment, first_or_last_token, trigram_jaccard, initials_match, prefix_abbrev, soundex_match, synonym, token_order_distance, relation_synonym)}
 
 
 def register(name: str, expr) -> None:

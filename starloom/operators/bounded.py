@@ -25,6 +25,13 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def all_pairs(g: GraphTables) -> DataFrame:
+    """(node_id, nbr) of the whole graph, made once for rounds and walks."""
+    if "pairs" not in g.known:
+        g.known["pairs"] = cut(neighbours(g, None))
+    return g.known["pairs"]
+
+
 def decay_of(hops, cfg: SearchConfig):
     return F.element_at(F.array(*(F.lit(v).cast("long") for v in cfg.decay[: cfg.max_hops])), hops)
 
@@ -61,7 +68,7 @@ def rounds(g: GraphTables, star: StarQuery, cfg: SearchConfig, hops: int | None
     hops = cfg.max_hops if hops is None else hops
     s = len(star.leaves)
     origins = None if every else cfg.backups or (s + 1 if cfg.injective else 2)
-    pairs = cut(neighbours(g, None))
+    pairs = all_pairs(g)
     kept = fresh = cut(seed(g, star, cfg))
     for h in range(1, hops + 1):
         fresh = cut(retain(kept, exchange(fresh, pairs, h), origins, h))
@@ -87,9 +94,8 @@ def walked(g: GraphTables, start: DataFrame, hops: int, goals: DataFrame | None
     """pivot, at, hops: nodes within `hops` of each pivot, at the fewest hops; start: pivot. Each round joins only the newest nodes.
 
     goals: node_id; then only the goals are returned, and a walk goes on only at nodes from which a goal can still be reached."""
-    pairs = neighbours(g, None)
+    pairs = all_pairs(g)
     if goals is not None:
-        pairs = cut(pairs)
         reach = [cut(goals.select("node_id").distinct())]
         for _ in range(hops - 1):
             reach.append(cut(reach[-1].unionByName(pairs.join(reach[-1].withColumnRenamed("node_id", "nbr"), "nbr", "left_semi").select("node_id")).distinct()))
@@ -103,10 +109,10 @@ def walked(g: GraphTables, start: DataFrame, hops: int, goals: DataFrame | None
     return out if goals is None else out.join(reach[0].withColumnRenamed("node_id", "at"), "at", "left_semi")
 
 
-def walked_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame) -> DataFrame:
-    """pivot, slot, leaf, score of all leaf candidates within reach of the pivots."""
+def walked_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame, many: bool = True) -> DataFrame:
+    """pivot, slot, leaf, score of all leaf candidates within reach of the pivots. many: walks are kept to nodes from which a candidate can be reached."""
     leaves = [node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "at") for leaf in star.leaves]
-    w = walked(g, pivots, cfg.max_hops, reduce(DataFrame.unionByName, (c.select(F.col("at").alias("node_id")) for c in leaves)))
+    w = walked(g, pivots, cfg.max_hops, reduce(DataFrame.unionByName, (c.select(F.col("at").alias("node_id")) for c in leaves)) if many else None)
     parts = [w.join(c, "at").select("pivot", F.lit(i).alias("slot"), F.col("at").alias("leaf"), (F.col("score") + decay_of(F.col("hops"), cfg)).alias("score")) for i, c in enumerate(leaves)]
     return reduce(DataFrame.unionByName, parts)
 

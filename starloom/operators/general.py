@@ -479,32 +479,32 @@ def star_rows(g: GraphTables, star: StarQuery, joint: list[str], cfg: SearchConf
     return out.select("score", *(f"s_{n}" for n in joint))
 
 
-def depths(g: GraphTables, q: QueryGraph, d: Decomposition, k: int, alphas: tuple[float, ...], cfg: SearchConfig = SearchConfig()) -> DataFrame:
-    """alpha, star, depth: how far each star's list has to be read under each split of the joint nodes' scores until no unread row can enter the k best:
+def depths(g: GraphTables, q: QueryGraph, d: Decomposition, ks: tuple[int, ...], alphas: tuple[float, ...], cfg: SearchConfig = SearchConfig()) -> DataFrame:
+    """k, alpha, star, depth: how far each star's list has to be read under each split of the joint nodes' scores until no unread row can enter the k best:
     the rows that with the other lists' heads reach the k-th score, and the one after them that proves it.
 
-    One pass over each star's matches for all splits; per star and split a head and a count reach the driver."""
+    One pass over each star's matches for all splits and k; per star, split and k a head and a count reach the driver."""
     from .bounded import cut
 
     spark = g.nodes.sparkSession
-    kth = [r[0] for r in all_matches(g, q, cfg).select("score").orderBy(F.desc("score")).limit(k).collect()]
-    theta = kth[-1] if len(kth) == k else 0
+    best = [r[0] for r in all_matches(g, q, cfg).select("score").orderBy(F.desc("score")).limit(max(ks)).collect()]
+    theta = {k: best[k - 1] if len(best) >= k else 0 for k in ks}
     rows, weighted = [], []
     for i in range(len(d.stars)):
         parts = [dict(weighted_stars(q, d, a)[i].weights) for a in alphas]
         joint = sorted(parts[0])
         frame = cut(star_rows(g, d.queries(q)[i], joint, cfg))
-        cols = [sum((shares(F.col(f"s_{n}"), w[n]) - F.col(f"s_{n}") for n in joint), F.col("score")) for w in parts]
-        weighted.append((frame, cols))
+        weighted.append((frame, [sum((shares(F.col(f"s_{n}"), w[n]) - F.col(f"s_{n}") for n in joint), F.col("score")) for w in parts]))
     heads = [frame.agg(F.count("*"), *(F.max(c) for c in cols)).head() for frame, cols in weighted]
+    grid = [(k, j) for k in ks for j in range(len(alphas))]
     for i, (frame, cols) in enumerate(weighted):
         if any(not h[0] for h in heads):
-            rows += [(float(a), i, 0) for a in alphas]
+            rows += [(k, float(alphas[j]), i, 0) for k, j in grid]
             continue
-        least = [theta - sum(h[j + 1] for x, h in enumerate(heads) if x != i) for j in range(len(alphas))]
-        n = frame.agg(*(F.sum(F.when(c >= b, 1).otherwise(0)) for c, b in zip(cols, least))).head()
-        rows += [(float(a), i, min(heads[i][0], n[j] + 1)) for j, a in enumerate(alphas)]
-    return spark.createDataFrame(rows, "alpha double, star int, depth long")
+        least = [theta[k] - sum(h[j + 1] for x, h in enumerate(heads) if x != i) for k, j in grid]
+        n = frame.agg(*(F.sum(F.when(cols[j] >= b, 1).otherwise(0)) for (_, j), b in zip(grid, least))).head()
+        rows += [(k, float(alphas[j]), i, min(heads[i][0], x + 1)) for (k, j), x in zip(grid, n)]
+    return spark.createDataFrame(rows, "k int, alpha double, star int, depth long")
 
 
 def depths_sql(q: QueryGraph, d: Decomposition, k: int, alphas: tuple[float, ...], cfg: SearchConfig, graph_sql: str) -> str:
@@ -532,5 +532,5 @@ def depths_sql(q: QueryGraph, d: Decomposition, k: int, alphas: tuple[float, ...
     for i in m:
         for j, a in enumerate(alphas):
             others = " - ".join(["(SELECT bar FROM bar)", *(f"(SELECT h_{j} FROM head_{x})" for x in m if x != i)])
-            out.append(f"SELECT {a}::DOUBLE AS alpha, {i}::INT AS star, least((SELECT n FROM head_{i}), (SELECT count(*) FROM star_{i} WHERE w_{j} >= {others}) + 1)::BIGINT AS depth")
+            out.append(f"SELECT {k}::INT AS k, {a}::DOUBLE AS alpha, {i}::INT AS star, least((SELECT n FROM head_{i}), (SELECT count(*) FROM star_{i} WHERE w_{j} >= {others}) + 1)::BIGINT AS depth")
     return "WITH " + ",\n".join(ctes) + "\n" + " UNION ALL ".join(out)

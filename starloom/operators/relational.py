@@ -192,7 +192,10 @@ def two_hop_pairs(spark, d):
     return a.select(F.col("src").alias("x"), F.col("dst").alias("m")).join(b.select(F.col("src").alias("m"), F.col("dst").alias("z")), "m").select("x", "z")
 
 
-@op("triangles", "SELECT a.src AS o, a.dst AS p, b.dst AS s FROM edges a JOIN edges b ON b.src = a.src JOIN edges c ON c.src = a.dst AND c.dst = b.dst WHERE a.relation = 'order_part' AND b.relation = 'order_supp' AND c.relation = 'part_supp'", graph=True)
+@op("triangles", """WITH op AS MATERIALIZED (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem),
+os AS MATERIALIZED (SELECT DISTINCT l_orderkey AS o, l_suppkey AS s FROM lineitem), ps AS MATERIALIZED (SELECT DISTINCT l_partkey AS p, l_suppkey AS s FROM lineitem),
+pair AS MATERIALIZED (SELECT op.o, op.p, os.s FROM op JOIN os ON os.o = op.o)
+SELECT 6000000000 + pair.o AS o, 5000000000 + pair.p AS p, 4000000000 + pair.s AS s FROM pair JOIN ps ON ps.p = pair.p AND ps.s = pair.s""")
 def triangles(spark, d):
     e = build_commerce_graph(spark, d).edges
     a = e.where("relation = 'order_part'").select(F.col("src").alias("o"), F.col("dst").alias("p"))

@@ -101,7 +101,7 @@ def star_topk(g: GraphTables, star: StarQuery, k: int, cfg: SearchConfig = Searc
 def expand_pivots(g: GraphTables, star: StarQuery, k: int, cfg: SearchConfig, few: DataFrame, lattice: str = "relational") -> DataFrame:
     """The k best matches of the given pivots (pivot, score): pruned option lists, then combinations in order."""
     s = len(star.leaves)
-    lists = leaf_options(g, star, cfg, few) if cfg.max_hops == 1 else bounded.walked_options(g, star, cfg, few)
+    lists = leaf_options(g, star, cfg, few) if cfg.max_hops == 1 else bounded.walked_options(g, star, cfg, few, many=False)
     lists = lists.where("leaf <> pivot") if cfg.injective else lists
     if cfg.pruning == "rescan":
         return ranked(rescanned(few, bounded.cut(lists), s, max(k, 1), cfg.injective), star, k)

@@ -36,6 +36,16 @@ GENERAL = {
 # bounded searches: selective leaves, any relation
 BOUNDED = QueryGraph((ORDER, QueryNode("nation", "nation", "NATION_7"), QueryNode("part", "part", "smal rin")), (QueryEdge("order", "nation"), QueryEdge("order", "part")))
 BOUNDED_CUTOFF = 790_000
+# the same, of two to five nodes
+BOUNDED_SIZES = {2: QueryGraph(BOUNDED.nodes[:2], BOUNDED.edges[:1]), 3: BOUNDED}
+BOUNDED_SIZES[4] = QueryGraph((*BOUNDED.nodes, SUPPLIER), (*BOUNDED.edges, QueryEdge("order", "supplier")))
+BOUNDED_SIZES[5] = QueryGraph((*BOUNDED_SIZES[4].nodes, QueryNode("region", "region", "ASIA")), (*BOUNDED_SIZES[4].edges, QueryEdge("order", "region")))
+DIRECT = QueryGraph((ORDER, QueryNode("part", "part", "smal rin"), CUSTOMER), (QueryEdge("order", "part"), QueryEdge("order", "customer")))
+# edges known by a name that is like theirs
+LIKE_STAR = QueryGraph((ORDER, CUSTOMER, PART, SUPPLIER), (QueryEdge("order", "customer", like="placed"), QueryEdge("order", "part", like="order_prt"), QueryEdge("order", "supplier", like="order_suply")))
+LIKE_TRIANGLE = QueryGraph((ORDER, PART, SUPPLIER), (QueryEdge("order", "part", like="ordr_part"), QueryEdge("order", "supplier", like="order_suply"), QueryEdge("part", "supplier", like="part_suppl")))
+OUTWARD = QueryGraph((ORDER, PART, SUPPLIER), (QueryEdge("order", "part", "order_part", direction="out"), QueryEdge("supplier", "order", "order_supp", direction="in")))
+PAGE_STAR = QueryGraph((QueryNode("page", "page"), QueryNode("host", "host", "www.example.com")), (QueryEdge("page", "host", "on_host"),))
 DOC_STAR = QueryGraph((QueryNode("document", "document"), QueryNode("source", "source", "src7"), QueryNode("language", "language", "en")), (QueryEdge("document", "source", "has_source"), QueryEdge("document", "language", "in_lang")))
 USER_STAR = QueryGraph((QueryNode("user", "user"), QueryNode("event_type", "event_type", "click")), (QueryEdge("user", "event_type", "did"),))
 
@@ -82,34 +92,67 @@ METHODS = {
     "threshold": lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg),
     "belief": lambda g, q, k, cfg: (baselines.belief_topk(g, q, k, cfg), {}),
     "exact": lambda g, q, k, cfg: (general.exact_topk(g, q, k, cfg), {}),
+    "push": lambda g, q, k, cfg: (star.star_topk(g, StarQuery.from_graph(q), k, cfg, access="push"), {}),
     "rank_join": lambda g, q, k, cfg: (lambda r: (r[0], {"depth": r[1].depth_total, "rounds": r[1].rounds}))(general.topk_search(g, q, k, cfg)),
 }
 
 
-def run_workload(g: GraphTables, queries: dict[str, QueryGraph], method: str, k: int, cfg: SearchConfig = SearchConfig()) -> DataFrame:
-    """query_id, method, k, d, rows, best, kth, wall_ms, depth, partial_matches of every query."""
+def run_workload(g: GraphTables, queries: dict[str, QueryGraph], method: str, k: int, cfg: SearchConfig = SearchConfig(), cold_runs: int = 1) -> DataFrame:
+    """query_id, method, k, d, rows, best, kth, wall_ms, depth, partial_matches of every query. wall_ms: the mean of `cold_runs` runs, none of
+    which finds figures or tables of another; it counts candidates, decomposition and the fetch of the k rows."""
     rows = []
     for name, q in queries.items():
-        begun = time.time()
-        df, seen = METHODS[method](g, q, k, cfg)
-        got = df.select("score").collect()  # k rows
-        s = [r[0] for r in got]
-        rows.append((name, method, k, cfg.max_hops, len(s), max(s, default=None), min(s, default=None), int((time.time() - begun) * 1000), int(seen.get("depth", 0)), int(seen.get("partial_matches", 0))))
+        spent = 0.0
+        for _ in range(max(1, cold_runs)):
+            begun = time.time()
+            df, seen = METHODS[method](GraphTables(g.nodes, g.edges, g.raw), q, k, cfg)
+            s = [r[0] for r in df.select("score").collect()]  # k rows
+            spent += time.time() - begun
+        rows.append((name, method, k, cfg.max_hops, len(s), max(s, default=None), min(s, default=None), int(spent * 1000 / max(1, cold_runs)), int(seen.get("depth", 0)), int(seen.get("partial_matches", 0))))
     return g.nodes.sparkSession.createDataFrame(rows, "query_id string, method string, k int, d int, rows int, best long, kth long, wall_ms long, depth long, partial_matches long")
 
 
+def speedups(runs: DataFrame, baseline: str) -> DataFrame:
+    """Each method's speed-up over the baseline on the same query, k and d: its time over the method's."""
+    base = runs.where(F.col("method") == baseline).select("query_id", "k", "d", F.col("wall_ms").alias("base_ms"))
+    return runs.join(base, ["query_id", "k", "d"]).select("query_id", "k", "d", "method", "wall_ms", F.round(F.col("base_ms") / F.greatest("wall_ms", F.lit(1)), 2).alias("speedup"))
+
+
+def growth(runs: DataFrame, over: str) -> DataFrame:
+    """How a method's time grows from the smallest to the largest value of a parameter ("k", "d"): the factor of each, and the power."""
+    ends = runs.groupBy("method").agg(F.min(over).alias("low"), F.max(over).alias("high"), F.min_by("wall_ms", over).alias("from_ms"), F.max_by("wall_ms", over).alias("to_ms"))
+    factor = F.col("to_ms") / F.greatest("from_ms", F.lit(1))
+    power = F.when(F.col("high") > F.col("low"), F.round(F.ln(factor) / F.ln(F.col("high") / F.col("low")), 3))
+    return ends.select("method", "low", "high", F.round(factor, 3).alias("factor"), power.alias("power"))
+
+
+def depth_grid(g: GraphTables, queries: dict[str, QueryGraph], strategies, ks=(20,), alphas=(0.5,), lam: float = 1.0, cfg: SearchConfig = SearchConfig()) -> DataFrame:
+    """query_id, strategy, k, alpha, star, depth for all combinations; strategies that cut a query alike share one pass."""
+    out = None
+    for name, q in queries.items():
+        stats = general.collect_stats(g, q, cfg) if {"peak_balance", "decay_balance"} & set(strategies) else general.no_stats(q)
+        same: dict = {}
+        for strategy in strategies:
+            same.setdefault(general.decompose(q, stats, strategy, lam), []).append(strategy)
+        by_cut: dict = {}
+        for d, names in same.items():
+            by_cut.setdefault((d.pivots, d.stars), (d, []))[1].extend(names)
+        for d, names in by_cut.values():
+            x = general.depths(g, q, d, tuple(ks), tuple(alphas), cfg).crossJoin(F.broadcast(g.nodes.sparkSession.createDataFrame([(name, n) for n in names], "query_id string, strategy string")))  # a few names
+            out = x if out is None else out.unionByName(x)
+    return out.select("query_id", "strategy", "k", "alpha", "star", "depth")
+
+
 def tune_parameters(g: GraphTables, queries: dict[str, QueryGraph], k: int = 20, alphas=tuple(i / 10 for i in range(11)), lams=tuple(i / 10 for i in range(21)), cfg: SearchConfig = SearchConfig()) -> DataFrame:
-    """alpha, lam, depth_total over the workload, for the decay-balanced decomposition; lam only changes the decomposition, so depths are kept by it."""
-    kept: dict = {}
-    rows = []
-    stats = {n: general.collect_stats(g, q, cfg) for n, q in queries.items()}
-    for alpha, lam in itertools.product(alphas, lams):
-        total = 0
-        for n, q in queries.items():
-            d = general.decompose(q, stats[n], "decay_balance", lam)
-            if (n, d, alpha) not in kept:
-                lists = [general.StarStream(g, s, cfg, first=512) for s in general.weighted_stars(q, d, alpha)]
-                kept[n, d, alpha] = general.rank_join(lists, q.names(), k, cfg.injective)[1].depth_total
-            total += kept[n, d, alpha]
-        rows.append((float(alpha), float(lam), total))
-    return g.nodes.sparkSession.createDataFrame(rows, "alpha double, lam double, depth_total long")
+    """alpha, lam, depth_total over the workload, for the decay-balanced decomposition; lam only changes the decomposition, so one pass over its stars' matches serves all alphas."""
+    total: dict = {}
+    for n, q in queries.items():
+        stats, known = general.collect_stats(g, q, cfg), {}
+        for lam in lams:
+            d = general.decompose(q, stats, "decay_balance", lam)
+            if d not in known:
+                rows = general.depths(g, q, d, (k,), tuple(alphas), cfg).groupBy("alpha").agg(F.sum("depth").alias("n")).collect()  # one row an alpha
+                known[d] = {r["alpha"]: r["n"] for r in rows}
+            for a in alphas:
+                total[a, lam] = total.get((a, lam), 0) + known[d][float(a)]
+    return g.nodes.sparkSession.createDataFrame([(float(a), float(lam), int(n)) for (a, lam), n in sorted(total.items())], "alpha double, lam double, depth_total long")

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Window
+from functools import reduce
+
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .functions import similarity as sim
@@ -90,7 +92,30 @@ def sim_fitted_weights(s, d):
 
 key("sim_fitted_weights", sim_fitted_weights)
 key("sim_vector", lambda s, d: (lambda e: e.select("vec_id", F.round(sim.cosine_embedding(F.col("embedding"), F.array(*(F.lit(float(i % 3 - 1)) for i in range(64)))), 6).alias("cosine")))(relational.t(s, d, "embeddings")))
-key("sim_combined", part(lambda c: sim.combine([(0.5, sim.edit_ratio(c, "smal ring")), (0.5, sim.token_jaccard(c, "small ring"))])))
+SQL["sim_vector"] = "SELECT vec_id, round(list_dot_product(v, u) / sqrt(list_dot_product(v, v) * list_dot_product(u, u)), 6) AS cosine FROM (SELECT vec_id, embedding::DOUBLE[] AS v, list_transform(range(64), lambda i: (i % 3 - 1)::DOUBLE) AS u FROM embeddings)"
+key(
+    "sim_combined", part(lambda c: sim.combine([(0.5, sim.edit_ratio(c, "smal ring")), (0.5, sim.token_jaccard(c, "small ring"))])),
+    f"SELECT a.p_partkey, floor(0.5::DOUBLE * a.score + 0.5::DOUBLE * b.score + 1e-6)::BIGINT AS score FROM ({SQL['sim_edit']}) a JOIN ({SQL['sim_token']}) b USING (p_partkey)",
+)
+_KINDS = sorted({*sim.TYPE_PARENT, *sim.TYPE_PARENT.values()})
+_case = lambda f: "CASE node_type " + " ".join(f"WHEN '{t}' THEN {f(t)}" for t in _KINDS) + " ELSE 0 END"
+key(
+    "sim_type", lambda s, d: build_commerce_graph(s, d).nodes.select("node_id", sim.same_type(F.col("node_type"), "customer").alias("same"), sim.type_ancestor(F.col("node_type"), "party").alias("below"), sim.ontology_distance(F.col("node_type"), "supplier").alias("near")),
+    G(f"SELECT node_id, (CASE WHEN node_type = 'customer' THEN 1000000 ELSE 0 END)::BIGINT AS same, (CASE WHEN node_type IN ('customer', 'supplier', 'party') THEN 1000000 ELSE 0 END)::BIGINT AS below, ({_case(lambda t: max(0, 4 - sim.type_steps(t, 'supplier')) * 250000)})::BIGINT AS near FROM nodes"),
+)
+
+
+def sim_degree(s, d):
+    """Each node's degree as a share of the largest."""
+    n = build_commerce_graph(s, d).adj.groupBy("node_id").agg(F.count("*").alias("n"))
+    return n.crossJoin(F.broadcast(n.agg(F.max("n").alias("largest")))).select("node_id", sim.degree_prior(F.col("n"), F.col("largest")).alias("score"))  # one row
+
+
+key("sim_degree", sim_degree, G("SELECT node_id, (n * 1000000 // max(n) OVER ())::BIGINT AS score FROM (SELECT node_id, count(*) AS n FROM adj GROUP BY node_id)"))
+key(
+    "sim_relation", lambda s, d: build_commerce_graph(s, d).edges.select("relation").distinct().select("relation", sim.edit_ratio(F.col("relation"), "order_suply").alias("score"), sim.relation_synonym(F.col("relation"), "order supp").alias("same")),
+    G(f"SELECT DISTINCT relation, {sim.edit_ratio_sql('relation', sim.sql_text('order_suply'))} AS score, (CASE WHEN relation = 'order_supp' THEN 1000000 ELSE 0 END)::BIGINT AS same FROM edges"),
+)
 
 # candidates
 key("cand_nodes", lambda s, d: scoring.all_candidates(build_commerce_graph(s, d), wl.FOUR_STAR, CFG), G(" UNION ALL ".join(f"SELECT {i} AS slot, node_id, score FROM ({scoring.candidates_sql(n, CFG)})" for i, n in enumerate(wl.FOUR_STAR.nodes))))
@@ -132,23 +157,28 @@ for n, q in wl.SIZES.items():
     _star(f"star_size_{n}", q)
 
 
-def star_push(s, d):
-    """The best leaf of every slot, aggregated at the leaves' neighbours first and shared by all pivots."""
-    g = build_commerce_graph(s, d)
-    out = None
-    for i, (leaf, relation) in enumerate(zip(_FOUR.leaves, _FOUR.relations)):
-        c = scoring.node_candidates(g, leaf, CFG)
-        a = scoring.neighbours(g, relation).select(F.col("nbr").alias("node_id"), F.col("node_id").alias("pivot"))
-        best = c.join(a, "node_id").groupBy("pivot").agg((F.max("score") + CFG.edge_score).alias(f"s{i}"))
-        out = best if out is None else out.join(best, "pivot")
-    p = star.pivot_candidates(g, _FOUR, CFG)
-    return out.join(p, "pivot").select("pivot", (F.col("score") + F.col("s0") + F.col("s1") + F.col("s2")).alias("score"))
+key("star_push", lambda s, d: star.pushed_best(build_commerce_graph(s, d), _FOUR, CFG), G(f'SELECT "pivot", score FROM ({_TOP1})'))
 
+_star("star_push_topk", wl.FOUR_STAR, access="push")
+_star("star_rescan", wl.FOUR_STAR, 5, CFG.with_(pruning="rescan"))
 
-key("star_push", star_push, G(f'SELECT "pivot", score FROM ({_TOP1})'))
+# edge similarity, cut-off and direction
+ROUGH = CFG.with_(edge_cutoff=500_000)
+_star("edge_star", wl.LIKE_STAR, 20, ROUGH)
+_star("edge_cutoff_star", wl.LIKE_STAR, 20, CFG.with_(edge_cutoff=650_000))
+_star("edge_direction_star", wl.OUTWARD)
+_general("edge_exact_star", wl.LIKE_STAR, general.exact_topk, cfg=ROUGH)
+_general("edge_belief_star", wl.LIKE_STAR, baselines.belief_topk, cfg=ROUGH.with_(injective=False))
+_general("edge_scan_star", wl.LIKE_STAR, lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg)[0], cfg=ROUGH)
+_general("edge_scan_triangle", wl.LIKE_TRIANGLE, lambda g, q, k, cfg: baselines.threshold_scan(g, q, k, cfg)[0], cfg=ROUGH)
+_general("edge_rj_triangle", wl.LIKE_TRIANGLE, lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree")[0], cfg=ROUGH)
+key("edge_alternating_star", lambda s, d: baselines.alternating_star_topk(build_commerce_graph(s, d), S(wl.LIKE_STAR), 20, ROUGH)[0], star.star_sql(S(wl.LIKE_STAR), 20, ROUGH, COMMERCE_SQL))
+key("edge_candidates_like", lambda s, d: scoring.edge_candidates(build_commerce_graph(s, d), wl.LIKE_TRIANGLE, ROUGH), G(" UNION ALL ".join(
+    f"SELECT {i} AS slot, e.node_id AS a, e.nbr AS b, e.e::BIGINT AS score FROM ({scoring.pairs_sql(e, ROUGH)}) e JOIN ({scoring.candidates_sql(wl.LIKE_TRIANGLE.node(e.a), ROUGH)}) x ON x.node_id = e.node_id JOIN ({scoring.candidates_sql(wl.LIKE_TRIANGLE.node(e.b), ROUGH)}) y ON y.node_id = e.nbr" for i, e in enumerate(wl.LIKE_TRIANGLE.edges))))
 
 # bounded search
-for h in (1, 2, 3):
+_star("bounded_d1", wl.DIRECT, 20, CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF))
+for h in (2, 3):
     _star(f"bounded_d{h}", wl.BOUNDED, 20, CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=h))
 B2 = CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=2)
 _star("bounded_traverse_d2", wl.BOUNDED, 20, B2.with_(strategy="traverse"))
@@ -170,8 +200,12 @@ key("alternating_star", lambda s, d: baselines.alternating_star_topk(build_comme
 
 # rank join
 for name in wl.GENERAL:
-    _general(f"rj_{name}", wl.GENERAL[name], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree")[0])
+    _general(f"rj_{name}", wl.GENERAL[name], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg)[0])
     _general(f"exact_{name}", wl.GENERAL[name], general.exact_topk)
+for x in general.STRATEGIES:
+    for name in ("triangle", "q56"):
+        _general(f"rj_{x}_{name}", wl.GENERAL[name], lambda g, q, k, cfg, x=x: general.topk_search(g, q, k, cfg, x)[0])
+_general("rj_block_triangle", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree", fetch="block")[0])
 _general("rj_plain_bound", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "max_degree", bound="plain")[0])
 _general("rj_one_fetch", wl.GENERAL["triangle"], lambda g, q, k, cfg: general.topk_search(g, q, k, cfg, "size_balance", fetch="one")[0])
 
@@ -213,7 +247,38 @@ _general("exact_star", wl.FOUR_STAR, general.exact_topk)
 key("closure_nations", lambda s, d: (lambda g: bounded.walked(g, g.nodes.where("node_type = 'region'").select(F.col("node_id").alias("pivot")), 2))(build_commerce_graph(s, d)), G("SELECT n.dst AS pivot, n.src AS at, 1 AS hops FROM edges n WHERE n.relation = 'in_region' UNION ALL SELECT n.dst, e.src, 2 FROM edges n JOIN edges e ON e.dst = n.src AND e.relation IN ('cust_nation', 'supp_nation') WHERE n.relation = 'in_region'").replace(" AS at,", ' AS "at",').replace("AS pivot", 'AS "pivot"'))
 
 
+key("closure_index_d1", lambda s, d: baselines.closure_index(build_commerce_graph(s, d), 1).withColumnsRenamed({"pivot": "a", "at": "b"}), G("SELECT DISTINCT node_id AS a, nbr AS b, 1 AS hops FROM adj WHERE node_id <> nbr"))
+
+
 # measures
+def list_items(s, d):
+    """slot, pivots, kept, most: what slot pruning keeps for k = 5; most is at most k + s - 1."""
+    per = star_slot_prune(s, d).groupBy("slot", "pivot").agg(F.count("*").alias("n"))
+    return per.groupBy("slot").agg(F.count("*").alias("pivots"), F.sum("n").alias("kept"), F.max("n").alias("most"))
+
+
+key("measure_list_items", list_items, G(f'SELECT slot, count(*)::BIGINT AS pivots, sum(n)::BIGINT AS kept, max(n)::BIGINT AS most FROM (SELECT slot, "pivot", count(*) AS n FROM ({_BEST}) WHERE l <= 7 GROUP BY ALL) GROUP BY slot'))
+key("measure_messages_held", lambda s, d: bounded.messages_held(bounded.rounds(build_commerce_graph(s, d), S(wl.BOUNDED), B2, 2)))
+
+
+def speedup_report(s, d):
+    """Times of the star search, its two baselines and the exact join over the same query, as speed-ups over the threshold scan."""
+    g = build_commerce_graph(s, d)
+    runs = [wl.run_workload(g, {"star4": wl.FOUR_STAR}, m, 20) for m in ("star", "push", "threshold", "belief", "exact")]
+    return wl.speedups(reduce(DataFrame.unionByName, runs), "threshold")
+
+
+def growth_report(s, d):
+    """How the star search's and the threshold scan's times grow with k."""
+    g = build_commerce_graph(s, d)
+    runs = [wl.run_workload(g, {"star4": wl.FOUR_STAR}, m, k) for m in ("star", "threshold") for k in (1, 100)]
+    return wl.growth(reduce(DataFrame.unionByName, runs), "k")
+
+
+key("speedup_report", speedup_report)
+key("growth_report", growth_report)
+
+
 def recall_report(s, d):
     g = build_commerce_graph(s, d)
     rows = []
@@ -227,14 +292,16 @@ def recall_report(s, d):
     return s.createDataFrame(rows, "query_id string, method string, recall double, precision double, score_ratio double, first_error int, tau double")
 
 
+def _summary(grid):
+    return grid.groupBy("strategy", "k", "alpha").agg(F.sum("depth").alias("total"), F.avg("depth").alias("mean"), F.stddev_pop("depth").alias("deviation"))
+
+
 def depth_report(s, d):
+    """Depths of row-by-row rank joins of the triangle, by strategy."""
     g, rows = build_commerce_graph(s, d), []
     for strategy in general.STRATEGIES:
-        depths = []
-        for name in ("triangle",):
-            _, trace = general.topk_search(g, wl.GENERAL[name], 20, CFG, strategy, 0.5, fetch="one")
-            depths.append(trace.depth)
-        x = metrics.depth_summary(depths)
+        _, trace = general.topk_search(g, wl.GENERAL["triangle"], 20, CFG, strategy, 0.5, fetch="one")
+        x = metrics.depth_summary([trace.depth])
         rows.append((strategy, x["total"], float(x["mean"]), float(x["deviation"])))
     return s.createDataFrame(rows, "strategy string, total long, mean double, deviation double")
 
@@ -267,63 +334,85 @@ def _runs_sql(*runs):
 
 D = {h: CFG.with_(node_cutoff=wl.BOUNDED_CUTOFF, max_hops=h) for h in (1, 2, 3)}
 W = {
-    "w1_vary_d": [("star4", wl.FOUR_STAR, m, 20, CFG) for m in ("star", "threshold", "alternating")] + [("bounded", wl.BOUNDED, m, 20, D[2]) for m in ("star", "traverse")],
-    "w2_vary_k": [("star4", wl.FOUR_STAR, "star", k, CFG) for k in (1, 5, 10, 20, 50, 100)],
-    "w3_star_size": [(f"size{n}", q, "star", 20, CFG) for n, q in wl.SIZES.items()],
-    "w4_complex": [(n, wl.GENERAL[n], "threshold", k, CFG) for n in ("triangle", "q55") for k in (1, 20)],
-    "w7_query_size": [(n, q, "exact", 20, CFG) for n, q in wl.GENERAL.items()],
+    "w1_vary_d": [("direct", wl.DIRECT, m, 20, D[1]) for m in ("star", "threshold", "alternating")] + [("bounded", wl.BOUNDED, m, 20, D[h]) for h in (2, 3) for m in ("star", "traverse")],
+    "w2_vary_k": [("bounded", wl.BOUNDED, "star", k, D[2]) for k in (1, 5, 10, 20, 50, 100)],
+    "w2_vary_k_direct": [("star4", wl.FOUR_STAR, m, k, CFG) for m in ("star", "threshold") for k in (1, 20, 100)],
+    "w3_star_size": [(f"size{n}", q, m, 20, D[2]) for n, q in wl.BOUNDED_SIZES.items() for m in ("star", "traverse")],
+    "w3_star_size_direct": [(f"size{n}", q, m, 20, CFG) for n, q in wl.SIZES.items() for m in ("star", "threshold")],
+    "w4_complex": [(n, wl.GENERAL[n], m, k, CFG) for n in ("triangle", "q55") for k in (1, 20) for m in ("rank_join", "threshold")],
+    "w7_query_size": [(n, q, "rank_join", 20, CFG) for n, q in wl.GENERAL.items()],
 }
 for name, runs in W.items():
     key(name, _runs(*runs), _runs_sql(*runs))
 
 
-def w5_vary_alpha(s, d):
-    g, rows = build_commerce_graph(s, d), []
-    for strategy in ("max_degree", "decay_balance"):
-        for a in (0.3, 0.9):
-            _, tr = general.topk_search(g, wl.GENERAL["triangle"], 50, CFG, strategy, a, fetch="one")
-            rows.append((strategy, a, tr.depth_total))
-    return s.createDataFrame(rows, "strategy string, alpha double, depth_total int")
+def w1_belief(s, d):
+    """The belief baseline on the same star: nodes may repeat, edges are direct."""
+    return wl.run_workload(build_commerce_graph(s, d), {"direct": wl.DIRECT}, "belief", 20, D[1].with_(injective=False)).select("query_id", "rows", "best", "kth")
 
 
-def w6_strategies_k(s, d):
-    g, rows = build_commerce_graph(s, d), []
-    for strategy in general.STRATEGIES:
-        for k in (10,):
-            _, tr = general.topk_search(g, wl.GENERAL["triangle"], k, CFG, strategy, 0.5, fetch="one")
-            rows.append((strategy, k, tr.depth_total))
-    return s.createDataFrame(rows, "strategy string, k int, depth_total int")
+key("w1_belief", w1_belief, f"SELECT 'direct' AS query_id, count(*)::INT AS rows, max(score) AS best, min(score) AS kth FROM ({general.exact_sql(wl.DIRECT, 20, D[1].with_(injective=False), COMMERCE_SQL)})")
+ALPHAS = tuple(i / 10 for i in range(1, 10))
+_FIXED = ("random_pivots", "max_degree", "size_balance")  # strategies that look at the query alone
 
 
-def w9_tuning(s, d):
-    return wl.tune_parameters(build_commerce_graph(s, d), {"triangle": wl.GENERAL["triangle"]}, 10, (0.1, 0.5, 0.9), (0.0, 1.0))
+def _depths_sql(queries, strategies, ks, alphas):
+    parts = []
+    for name, q in queries.items():
+        for x in strategies:
+            d = general.decompose(q, general.no_stats(q), x)
+            parts += [f"SELECT '{name}' AS query_id, '{x}' AS strategy, k, alpha, star, depth FROM ({general.depths_sql(q, d, k, alphas, CFG, COMMERCE_SQL)})" for k in ks]
+    return " UNION ALL ".join(parts)
+
+
+_grid = lambda queries, strategies, ks, alphas: lambda s, d: wl.depth_grid(build_commerce_graph(s, d), queries, strategies, ks, alphas)
+_TRI, _Q44 = {"triangle": wl.GENERAL["triangle"]}, {"q44": wl.GENERAL["q44"]}
+key("w5_vary_alpha", _grid(_Q44, general.STRATEGIES, (100,), ALPHAS))
+key("w5_vary_alpha_fixed", _grid(_Q44, ("max_degree",), (100,), ALPHAS), _depths_sql(_Q44, ("max_degree",), (100,), ALPHAS))
+key("w6_strategies_k", _grid(_Q44, general.STRATEGIES, (10, 20, 50, 100), (0.5,)))
+key("w6_strategies_k_fixed", _grid(_TRI, _FIXED, (10, 20, 50, 100), (0.5,)), _depths_sql(_TRI, _FIXED, (10, 20, 50, 100), (0.5,)))
+key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_graph(s, d), wl.GENERAL, general.STRATEGIES)))
+key("w9_tuning", lambda s, d: wl.tune_parameters(build_commerce_graph(s, d), _TRI | _Q44, 10))
 
 
 def w10_scale(s, d):
+    """Four nested graphs, grown breadth-first: the bounded star search and the rank join on each."""
     from .sources.graphs import grow_subgraph
 
     g, rows = build_commerce_graph(s, d), []
-    for hops in (2, 3, 4):
-        sub = grow_subgraph(g, hops)
-        top = star.star_topk(sub, _FOUR, 20).agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
-        rows.append((hops, sub.edges.count(), top["n"], top["best"]))
-    return s.createDataFrame(rows, "hops int, edges long, rows long, best long")
+    for hops in (2, 3, 4, 0):
+        sub = grow_subgraph(g, hops) if hops else g  # 0: all of it
+        a = star.star_topk(sub, S(wl.BOUNDED), 20, D[2]).agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
+        b = general.topk_search(sub, wl.GENERAL["triangle"], 20, CFG, "max_degree")[0].agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
+        rows.append((hops, sub.edges.count(), a["n"], a["best"], b["n"], b["best"]))
+    return s.createDataFrame(rows, "hops int, edges long, star_rows long, star_best long, join_rows long, join_best long")
+
+
+key("w10_scale", w10_scale)
 
 
 def w12_content(s, d):
     a = star.star_topk(build_content_graph(s, d), S(wl.DOC_STAR), 20, CFG).select(F.lit("documents").alias("graph"), F.col("q_document").alias("pivot"), "score")
     b = star.star_topk(build_activity_graph(s, d), S(wl.USER_STAR), 20, CFG).select(F.lit("activity").alias("graph"), F.col("q_user").alias("pivot"), "score")
-    return a.unionByName(b)
+    c = star.star_topk(build_content_graph(s, d), S(wl.PAGE_STAR), 20, CFG).select(F.lit("pages").alias("graph"), F.col("q_page").alias("pivot"), "score")
+    return a.unionByName(b).unionByName(c)
 
 
-key("w5_vary_alpha", w5_vary_alpha)
-key("w6_strategies_k", w6_strategies_k)
-key("w8_depth_deviation", depth_report)
-key("w9_tuning", w9_tuning)
-key("w10_scale", w10_scale)
 _star("w11_two_hop_edge", wl.BOUNDED, 10, B2)
 key("w12_content", w12_content)
-key("w13_link_probability", Q["link_probability"], SQL["link_probability"])
+
+
+def w13_sampling(s, d):
+    """Candidates, best and least score of each query node by a sample of 200 and in full, and the link probability of the query."""
+    g, q = build_commerce_graph(s, d), wl.GENERAL["q56"]
+    some, rows = general.collect_stats(g, q, CFG), []
+    full = general.collect_stats(g, q, CFG, sample=1 << 30, link=some.link)
+    for n in q.names():
+        rows.append((n, some.count[n], full.count[n], some.best[n], full.best[n], some.least[n], full.least[n], round(some.link, 9)))
+    return s.createDataFrame(rows, "node string, estimated long, counted long, best long, true_best long, least long, true_least long, link double")
+
+
+key("w13_sampling", w13_sampling)
 
 
 def workload_templates(s, d):
@@ -337,6 +426,21 @@ def workload_templates(s, d):
 
 
 key("workload_templates", workload_templates)
+
+
+def template_runs(s, d, n: int = 5):
+    """The first star templates with commonest labels, searched by both star forms and by the exact join: whether they agree, and the scores."""
+    g, rows = build_commerce_graph(s, d), []
+    labels = wl.commonest_labels(g)
+    for i, x in enumerate(wl.star_templates()[:n]):
+        q = wl.instantiate(x, labels)
+        take = lambda m, q=q: [tuple(r[f"q_{c}"] for c in q.names()) + (r["score"],) for r in wl.METHODS[m](g, q, 20, CFG)[0].orderBy("rn").collect()]  # noqa: E731  20 rows
+        a, b, c = take("star"), take("push"), take("exact")
+        rows.append((i, len(a), a[0][-1] if a else None, a == c, b == c))
+    return s.createDataFrame(rows, "template_id int, rows int, best long, star_exact boolean, push_exact boolean")
+
+
+key("template_runs", template_runs)
 for name, f in relational.OPS.items():
     key(name, f, relational.SQL.get(name))
 for name, f in events.OPS.items():

@@ -14,13 +14,17 @@ from ..sources.graphs import table
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
-def stream_events(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
-    """The events replayed in time order from a few files, one a trigger. One task writes the files, so that their order by age is the order
-    of their rows; a real stream is read from where it lands."""
+def stream_events(spark: SparkSession, sf_dir: str, slices: int = 4, rows_a_file: int = 1_000_000) -> DataFrame:
+    """The events replayed as `slices` equal spans of their time, one a trigger. Each span is written by as many tasks as its rows need, one span
+    after the other, so that files are older the earlier their rows; a real stream is read from where it lands."""
     path = _scratch(spark)
-    e = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
-    e.repartition(1).sortWithinPartitions("ts", "event_id").write.option("maxRecordsPerFile", -(-e.count() // files) or 1).parquet(path)
-    return spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(path)
+    e = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props").where("ts is not null")
+    lo, hi, n = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts")), F.count("*")).head()
+    files = max(1, -(-n // (slices * rows_a_file)))
+    for k in range(slices):
+        part = e.where((F.unix_micros("ts") >= lo + (hi + 1 - lo) * k // slices) & (F.unix_micros("ts") < lo + (hi + 1 - lo) * (k + 1) // slices)) if n else e
+        part.repartition(files, "event_id").write.mode("append").parquet(path)
+    return spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", files).parquet(path)
 
 
 def drained(df: DataFrame, mode: str = "append") -> DataFrame:
@@ -105,7 +109,24 @@ def stream_foreach_batch(spark, d):
 
 
 OPS = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedupe, stream_late_drop, stream_static_candidates, stream_stream_coactive, standing_star, stream_foreach_batch)}
+_BOUNDS = "b AS (SELECT epoch_us(min(ts)) AS lo, epoch_us(max(ts)) AS hi FROM events)"
 SQL = {
+    # A window is out once it ends 10 minutes before the latest event.
+    "stream_tumbling": """SELECT * FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts::TIMESTAMP) AS start, event_type, count(*)::BIGINT AS n FROM events WHERE ts IS NOT NULL GROUP BY ALL)
+WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts)::TIMESTAMP - INTERVAL 10 MINUTE FROM events)""",
+    "stream_sliding": """SELECT * FROM (SELECT time_bucket(INTERVAL 30 MINUTE, ts::TIMESTAMP) - INTERVAL 30 MINUTE * i AS start, count(*)::BIGINT AS n FROM events, range(2) r(i) WHERE ts IS NOT NULL GROUP BY ALL)
+WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts)::TIMESTAMP - INTERVAL 10 MINUTE FROM events)""",
+    "stream_session": """SELECT min(t) AS start, user_id, count(*)::BIGINT AS n FROM (
+  SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY t, event_id) AS run FROM (
+    SELECT event_id, user_id, ts::TIMESTAMP AS t, CASE WHEN ts::TIMESTAMP < lag(ts::TIMESTAMP) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WHERE ts IS NOT NULL WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)))
+GROUP BY user_id, run HAVING max(t) + INTERVAL 30 MINUTE <= (SELECT max(ts)::TIMESTAMP - INTERVAL 10 MINUTE FROM events)""",
+    "stream_stream_coactive": """SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id <> b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 2 MINUTE""",
+    "stream_late_drop": f"""WITH {_BOUNDS},
+e AS (SELECT event_id, CASE WHEN event_id % 100 = 0 THEN ts::TIMESTAMP - INTERVAL 1 HOUR ELSE ts::TIMESTAMP END AS t, max(k) AS k FROM events, b, range(4) r(k)
+  WHERE epoch_us(ts) >= lo + (hi + 1 - lo) * k // 4 GROUP BY ALL),
+mark AS (SELECT k + 2 AS k, max(max(t)) OVER (ORDER BY k) - INTERVAL 10 MINUTE AS mark FROM e GROUP BY k),
+kept AS (SELECT time_bucket(INTERVAL 10 MINUTE, t) AS start FROM e LEFT JOIN mark USING (k) WHERE mark IS NULL OR time_bucket(INTERVAL 10 MINUTE, t) + INTERVAL 10 MINUTE > mark)
+SELECT start, count(*)::BIGINT AS n FROM kept GROUP BY start HAVING start + INTERVAL 10 MINUTE <= (SELECT max(t) - INTERVAL 10 MINUTE FROM e)""",
     "standing_star": "SELECT user_id, count(*)::INT AS slots, round(sum(v), 6) AS score FROM (SELECT user_id, event_type, round(max(value), 6) AS v FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL AND value IS NOT NULL GROUP BY ALL) GROUP BY user_id",
     "stream_foreach_batch": "SELECT event_type, count(*)::BIGINT AS n FROM events GROUP BY event_type",
     "stream_dedupe": "SELECT DISTINCT event_id, user_id FROM events",
