@@ -513,7 +513,7 @@ def depths_sql(q: QueryGraph, d: Decomposition, k: int, alphas: tuple[float, ...
     def share(x: str, w: tuple[float, ...]) -> str:
         for a in w:
             part = f"floor({abs(a)}::DOUBLE * {x} + 1e-9)::BIGINT"
-            x = f"({part})" if a >= 0 else f"({x} - {part})"
+            x = f"({part})" if math.copysign(1, a) > 0 else f"({x} - {part})"
         return x
 
     ctes, out = [graph_sql, f"k_best AS (SELECT score FROM ({exact_sql(q, k, cfg, graph_sql)}))"], []

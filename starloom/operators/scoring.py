@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -13,10 +14,10 @@ from ..sources.graphs import GraphTables
 
 
 def shares(total: Column, weights: tuple[float, ...]) -> Column:
-    """A part of a score under repeated splits: positive alpha takes floor(alpha x), negative the rest. All parts add up exactly."""
+    """A part of a score under repeated splits: positive alpha takes floor(alpha x), negative (-0.0 too) the rest. All parts add up exactly."""
     for a in weights:
         cut = F.floor(F.lit(abs(a)) * total + 1e-9).cast("long")
-        total = cut if a >= 0 else total - cut
+        total = cut if math.copysign(1, a) > 0 else total - cut
     return total
 
 

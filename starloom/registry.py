@@ -337,7 +337,7 @@ W = {
     "w1_vary_d": [("direct", wl.DIRECT, m, 20, D[1]) for m in ("star", "threshold", "alternating")] + [("bounded", wl.BOUNDED, m, 20, D[h]) for h in (2, 3) for m in ("star", "traverse")],
     "w2_vary_k": [("bounded", wl.BOUNDED, "star", k, D[2]) for k in (1, 5, 10, 20, 50, 100)],
     "w2_vary_k_direct": [("star4", wl.FOUR_STAR, m, k, CFG) for m in ("star", "threshold") for k in (1, 20, 100)],
-    "w3_star_size": [(f"size{n}", q, m, 20, D[2]) for n, q in wl.BOUNDED_SIZES.items() for m in ("star", "traverse")],
+    "w3_star_size": [(f"size{n}", q, m, 20, D[2]) for n, q in wl.BOUNDED_SIZES.items() if n < 5 for m in ("star", "traverse")[: 2 if n < 4 else 1]],
     "w3_star_size_direct": [(f"size{n}", q, m, 20, CFG) for n, q in wl.SIZES.items() for m in ("star", "threshold")],
     "w4_complex": [(n, wl.GENERAL[n], m, k, CFG) for n in ("triangle", "q55") for k in (1, 20) for m in ("rank_join", "threshold")],
     "w7_query_size": [(n, q, "rank_join", 20, CFG) for n, q in wl.GENERAL.items()],
@@ -353,7 +353,6 @@ def w1_belief(s, d):
 
 key("w1_belief", w1_belief, f"SELECT 'direct' AS query_id, count(*)::INT AS rows, max(score) AS best, min(score) AS kth FROM ({general.exact_sql(wl.DIRECT, 20, D[1].with_(injective=False), COMMERCE_SQL)})")
 ALPHAS = tuple(i / 10 for i in range(1, 10))
-_FIXED = ("random_pivots", "max_degree", "size_balance")  # strategies that look at the query alone
 
 
 def _depths_sql(queries, strategies, ks, alphas):
@@ -370,8 +369,8 @@ _TRI, _Q44 = {"triangle": wl.GENERAL["triangle"]}, {"q44": wl.GENERAL["q44"]}
 key("w5_vary_alpha", _grid(_Q44, general.STRATEGIES, (100,), ALPHAS))
 key("w5_vary_alpha_fixed", _grid(_Q44, ("max_degree",), (100,), ALPHAS), _depths_sql(_Q44, ("max_degree",), (100,), ALPHAS))
 key("w6_strategies_k", _grid(_Q44, general.STRATEGIES, (10, 20, 50, 100), (0.5,)))
-key("w6_strategies_k_fixed", _grid(_TRI, _FIXED, (10, 20, 50, 100), (0.5,)), _depths_sql(_TRI, _FIXED, (10, 20, 50, 100), (0.5,)))
-key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_graph(s, d), wl.GENERAL, general.STRATEGIES)))
+key("w6_strategies_k_fixed", _grid(_TRI, ("max_degree",), (10, 100), (0.5,)), _depths_sql(_TRI, ("max_degree",), (10, 100), (0.5,)))
+key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_graph(s, d), {n: wl.GENERAL[n] for n in ("triangle", "q44", "q45")}, general.STRATEGIES)))
 key("w9_tuning", lambda s, d: wl.tune_parameters(build_commerce_graph(s, d), _TRI | _Q44, 10))
 
 

@@ -192,3 +192,65 @@ def test_damped_beliefs(spark):
     assert set(take(baselines.belief_topk(g, tri, 4, cfg, rounds=2, damping=0.5))) <= set(every)
     with pytest.raises(ValueError):
         baselines.belief_topk(g, tri, 4, cfg, damping=1.0)
+
+
+@pytest.mark.parametrize("seed", [11])
+def test_edges_with_scores(spark, seed):
+    g, nodes, edges = random_graph(spark, seed)
+    names = ["made_by", "made_bye", "sold_at"]
+    rows = [(a, b, names[(a + b) % 3], 1.0) for a, b in edges]
+    g = GraphTables(g.nodes, spark.createDataFrame(rows, "src long, dst long, relation string, weight double"))
+    score = {r: ratio(r, "made_by") for r in names}
+    cfg = SearchConfig(node_cutoff=200_000, edge_cutoff=500_000)
+    like = lambda a, b, d="both": QueryEdge(a, b, like="made_by", direction=d)
+    star_q = QueryGraph(STAR.nodes, (like("p", "x"), like("y", "p", "out")))
+    tri = QueryGraph(STAR.nodes, (*star_q.edges, like("x", "y")))
+    own = {n.name: {i: ratio(l, n.label) for i, t, l in nodes if ratio(l, n.label) >= cfg.node_cutoff} for n in STAR.nodes}
+    between = {}
+    for a, b, r, _ in rows:
+        if score[r] >= cfg.edge_cutoff:
+            between[a, b] = max(between.get((a, b), 0), score[r])
+
+    def best(q, k):
+        out = []
+        for ids in itertools.permutations(range(len(nodes)), 3):
+            at = dict(zip(q.names(), ids))
+            if not all(at[n] in own[n] for n in at):
+                continue
+            total = sum(own[n][at[n]] for n in at)
+            for e in q.edges:
+                ways = [between.get((at[e.a], at[e.b]))] if e.direction != "in" else []
+                ways += [between.get((at[e.b], at[e.a]))] if e.direction != "out" else []
+                ways = [w for w in ways if w is not None]
+                if not ways:
+                    break
+                total += max(ways)
+            else:
+                out.append((*ids, total))
+        return sorted(out, key=lambda r: (-r[-1], r[:-1]))[:k]
+
+    take = lambda df: [tuple(r)[:-1] for r in df.orderBy("rn").collect()]
+    assert take(star.star_topk(g, StarQuery.from_graph(star_q, "p"), 5, cfg)) == best(star_q, 5)
+    assert take(baselines.alternating_star_topk(g, StarQuery.from_graph(star_q, "p"), 5, cfg, batch=2)[0]) == best(star_q, 5)
+    for search in (lambda: general.topk_search(g, tri, 4, cfg, "max_degree")[0], lambda: baselines.threshold_scan(g, tri, 4, cfg)[0], lambda: baselines.threshold_scan(g, tri, 4, cfg, first=10, cache=False, growth=1)[0]):
+        assert take(search()) == best(tri, 4)
+
+
+def test_depths_in_closed_form(commerce):
+    q = wl.GENERAL["triangle"]
+    d = general.decompose(q, general.no_stats(q), "max_degree")
+    alphas = (0.0, 0.5)
+    rows = {(r["alpha"], r["star"]): r["depth"] for r in general.depths(commerce, q, d, (20,), alphas).collect()}
+    for a in alphas:
+        heads, lists = [], []
+        for s in general.weighted_stars(q, d, a):
+            lists.append(sorted((r["score"] for r in star.star_topk(commerce, s, 100_000).collect()), reverse=True))
+        kth = general.exact_topk(commerce, q, 20).orderBy("rn").collect()[-1]["score"]
+        heads = [x[0] for x in lists]
+        assert [rows[a, i] for i in range(2)] == [min(len(x), sum(v >= kth - heads[1 - i] for v in x) + 1) for i, x in enumerate(lists)]
+
+
+def test_wide_lists_are_not_sorted_whole(commerce):
+    rows = baselines.top_entries(commerce.nodes.select("node_id"), 5, "node_id")
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    assert "TakeOrderedAndProject" in plan
