@@ -370,7 +370,7 @@ key("w5_vary_alpha", _grid(_Q44, general.STRATEGIES, (100,), ALPHAS))
 key("w5_vary_alpha_fixed", _grid(_Q44, ("max_degree",), (100,), ALPHAS), _depths_sql(_Q44, ("max_degree",), (100,), ALPHAS))
 key("w6_strategies_k", _grid(_Q44, general.STRATEGIES, (10, 20, 50, 100), (0.5,)))
 key("w6_strategies_k_fixed", _grid(_TRI, ("max_degree",), (10, 100), (0.5,)), _depths_sql(_TRI, ("max_degree",), (10, 100), (0.5,)))
-key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_graph(s, d), {n: wl.GENERAL[n] for n in ("triangle", "q44", "q45")}, general.STRATEGIES)))
+key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_graph(s, d), {n: wl.GENERAL[n] for n in ("triangle", "q44")}, general.STRATEGIES)))
 key("w9_tuning", lambda s, d: wl.tune_parameters(build_commerce_graph(s, d), _TRI | _Q44, 10))
 
 
