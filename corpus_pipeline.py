@@ -15,12 +15,12 @@ from starloom.llm.common import cut, shared_dir, table
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score stays under the threshold; the classifier learns from labelled rows that aren't held out."""
-    net, _ = toxicity.train(docs, table(spark, sf_dir, "labels"))
+    net, _ = toxicity.train(docs, table(spark, sf_dir, "labels"))  # its thresholds by language are where the score is 0.3
     return toxicity.score(docs.select(*docs.columns), net).where(F.col("score") < toxicity.THRESHOLD).select(*docs.columns)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each class of near-duplicates (five-word shingles, estimated similarity 0.8 or more)."""
+    """The document with the smallest id of each class of near-duplicates (five-word shingles, similarity of 0.8 or more)."""
     return simhash.first_of_each(docs)
 
 
