@@ -342,8 +342,9 @@ W = {
     "w4_complex": [(n, wl.GENERAL[n], m, k, CFG) for n in ("triangle", "q55") for k in (1, 20) for m in ("rank_join", "threshold")],
     "w7_query_size": [(n, q, "rank_join", 20, CFG) for n, q in wl.GENERAL.items()],
 }
-for name, runs in W.items():
-    key(name, _runs(*runs), _runs_sql(*runs))
+for name, runs in W.items():  # a query for each run, so that none holds up the others
+    for x in runs:
+        key(f"{name}_{x[0]}_{x[2]}_k{x[3]}_d{x[4].max_hops}", _runs(x), _runs_sql(x))
 
 
 def w1_belief(s, d):
@@ -374,20 +375,23 @@ key("w8_depth_deviation", lambda s, d: _summary(wl.depth_grid(build_commerce_gra
 key("w9_tuning", lambda s, d: wl.tune_parameters(build_commerce_graph(s, d), _TRI | _Q44, 10))
 
 
-def w10_scale(s, d):
-    """Four nested graphs, grown breadth-first: the bounded star search and the rank join on each."""
-    from .sources.graphs import grow_subgraph
+def _scale(hops):
+    """One of four nested graphs, grown breadth-first (0: all of it): the bounded star search and the rank join on it."""
 
-    g, rows = build_commerce_graph(s, d), []
-    for hops in (2, 3, 4, 0):
-        sub = grow_subgraph(g, hops) if hops else g  # 0: all of it
+    def run(s, d):
+        from .sources.graphs import grow_subgraph
+
+        g = build_commerce_graph(s, d)
+        sub = grow_subgraph(g, hops) if hops else g
         a = star.star_topk(sub, S(wl.BOUNDED), 20, D[2]).agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
         b = general.topk_search(sub, wl.GENERAL["triangle"], 20, CFG, "max_degree")[0].agg(F.count("*").alias("n"), F.max("score").alias("best")).head()
-        rows.append((hops, sub.edges.count(), a["n"], a["best"], b["n"], b["best"]))
-    return s.createDataFrame(rows, "hops int, edges long, star_rows long, star_best long, join_rows long, join_best long")
+        return s.createDataFrame([(hops, sub.edges.count(), a["n"], a["best"], b["n"], b["best"])], "hops int, edges long, star_rows long, star_best long, join_rows long, join_best long")
+
+    return run
 
 
-key("w10_scale", w10_scale)
+for h in (2, 3, 4, 0):
+    key(f"w10_scale_{h or 'all'}", _scale(h))
 
 
 def w12_content(s, d):
