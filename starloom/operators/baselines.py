@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from functools import reduce
 
 from pyspark.sql import DataFrame, Window
@@ -20,12 +21,15 @@ def top_entries(rows: DataFrame, n: int, *order) -> DataFrame:
     return rows.orderBy(*order).limit(n).withColumn("rank", F.row_number().over(Window.orderBy(*order)))
 
 
-def threshold_scan(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = SearchConfig(), first: int | None = None, growth: int = 4, cache: bool = True, edge_lists: bool | None = None) -> tuple[DataFrame, dict]:
+def threshold_scan(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = SearchConfig(), first: int | None = None, growth: int = 4, cache: bool = True, edge_lists: bool | None = None, order: str = "bfs") -> tuple[DataFrame, dict]:
     """Sorted lists of node candidates, and of edge candidates where edges differ in score, are read together, to depth k, 4k, 16k ...; every
     entry read is expanded to all its matches, breadth-first along the query.
 
     Stops when the k-th result beats the sum of the next scores of all lists, or a list has ended. `cache` keeps the scored lists between rounds;
-    without it each round scores them again. `growth` 1 reads one more entry of each list a round. edge_lists: read the edges' lists even if all edges score alike."""
+    without it each round scores them again. `growth` 1 reads one more entry of each list a round. edge_lists: read the edges' lists even if all edges score alike.
+    order="dfs" is the plain form: lists take turns, and the one entry read is followed to the end of all its matches before the next is read. For small graphs, as a measure of what reading in blocks saves."""
+    if order not in ("bfs", "dfs"):
+        raise ValueError("order is bfs or dfs")
     kept = cut if cache else lambda x: x
     lists = {n: (kept(node_candidates(g, q.node(n), cfg)), (F.desc("score"), "node_id")) for n in q.names()}
     with_edges = [i for i, e in enumerate(q.edges) if edge_lists or (edge_lists is None and e.like is not None)]
@@ -35,13 +39,17 @@ def threshold_scan(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = Se
         for end, c in ((e.a, "node_id"), (e.b, "nbr")):
             fits = fits.join(lists[end][0].select(F.col("node_id").alias(c)), c, "left_semi")
         lists[i] = (kept(fits.select("node_id", "nbr", F.col("e").alias("score"))), (F.desc("score"), "node_id", "nbr"))
-    depth, before, found, seen, rounds = first or max(k, 1), 0, None, 0, 0
+    before, read, found, seen, rounds = dict.fromkeys(lists, 0), {}, None, 0, 0
+    turns = itertools.cycle(lists)
+    depth = dict.fromkeys(lists, first or max(k, 1)) if order == "bfs" else before | {next(turns): 1}
     while True:
         rounds += 1
-        read = {x: cut(top_entries(rows, depth + 1, *order)) for x, (rows, order) in lists.items()}
+        read |= {x: cut(top_entries(rows, depth[x] + 1, *by)) for x, (rows, by) in lists.items() if x not in read or depth[x] > before[x]}
         parts = []
         for x, entries in read.items():
-            new = entries.where((F.col("rank") > before) & (F.col("rank") <= depth)).drop("rank")
+            if depth[x] == before[x]:
+                continue
+            new = entries.where((F.col("rank") > before[x]) & (F.col("rank") <= depth[x])).drop("rank")
             if isinstance(x, str):
                 parts.append(all_matches(g, q, cfg, new, x))
             else:
@@ -50,12 +58,17 @@ def threshold_scan(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = Se
         seen += new.count()
         both = new if found is None else found.unionByName(new)
         found = cut(cut_top(both.distinct(), q, k).drop("rn"))
-        ahead = [r["score"] for x in read.values() for r in x.where(F.col("rank") == depth + 1).select("score").collect()]
+        ahead = [r["score"] for x, rows in read.items() for r in rows.where(F.col("rank") == depth[x] + 1).select("score").collect()]
         kth = found.orderBy("score").select("score").head() if found.count() >= k else None
         upper = sum(ahead) + (len(q.edges) - len(with_edges)) * cfg.edge_score + sum(ONE - cfg.edge_score for i, e in enumerate(q.edges) if e.like is not None and i not in with_edges)
         if len(ahead) < len(read) or (kth and upper < kth[0]):
-            return cut_top(found, q, k), {"depth": depth, "rounds": rounds, "partial_matches": seen, "upper": upper, "kth": kth[0] if kth else None}
-        before, depth = depth, depth * growth if growth > 1 else depth + 1
+            return cut_top(found, q, k), {"depth": max(depth.values()), "rounds": rounds, "partial_matches": seen, "upper": upper, "kth": kth[0] if kth else None}
+        before = depth
+        if order == "dfs":
+            x = next(turns)
+            depth = before | {x: before[x] + 1}
+        else:
+            depth = {x: n * growth if growth > 1 else n + 1 for x, n in before.items()}
 
 
 def belief_topk(g: GraphTables, q: QueryGraph, k: int, cfg: SearchConfig = SearchConfig(), rounds: int | None = None, beam: int | None = None, damping: float = 0.0) -> DataFrame:

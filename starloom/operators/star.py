@@ -7,10 +7,10 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..model import SearchConfig, StarQuery
+from ..model import QueryEdge, QueryNode, SearchConfig, StarQuery
 from ..sources.graphs import GraphTables
 from . import bounded
-from .scoring import candidates_sql, node_candidates, pairs_sql, scored_pairs
+from .scoring import candidates_sql, node_candidates, pairs_sql, scored_pairs, shares
 from .slot_lists import enumerate_best, lattice_topk, packed, prune, rescanned, unpacked
 
 
@@ -19,15 +19,26 @@ def pivot_candidates(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> Data
     return c.select(F.col("node_id").alias("pivot"), "score")
 
 
+def leaf_pairs(g: GraphTables, star: StarQuery, leaf: QueryNode, edge: QueryEdge, cfg: SearchConfig) -> DataFrame:
+    """node_id, nbr, score (leaf and edge) of direct neighbours that fit the leaf; a pair may come several times.
+
+    A variable leaf of any kind is read off the adjacency alone: its nodes are never listed or joined, as both ends of every edge are nodes."""
+    pairs, weights = scored_pairs(g, edge, cfg, False), dict(star.weights).get(leaf.name, ())
+    if leaf.label is None and leaf.kind is None:
+        own = shares(F.lit(cfg.wildcard_score).cast("long"), weights)
+        return pairs.select("node_id", "nbr", (own + F.col("e")).alias("score"))
+    c = node_candidates(g, leaf, cfg, weights).withColumnRenamed("node_id", "nbr")
+    return pairs.join(c, "nbr").select("node_id", "nbr", (F.col("score") + F.col("e")).alias("score"))
+
+
 def leaf_options(g: GraphTables, star: StarQuery, cfg: SearchConfig, pivots: DataFrame, once: bool = True) -> DataFrame:
     """pivot, slot, leaf, score (leaf and edge) of direct neighbours; pivots: pivot. Only ids and scores are joined.
 
     once=False: an option may come several times, for those who take maxima."""
     parts = []
     for i, (leaf, edge) in enumerate(zip(star.leaves, star.edges)):
-        c = node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "nbr")
-        a = scored_pairs(g, edge, cfg, False).join(c, "nbr").join(pivots.select(F.col("pivot").alias("node_id")), "node_id")
-        parts.append(a.select(F.col("node_id").alias("pivot"), F.lit(i).alias("slot"), F.col("nbr").alias("leaf"), (F.col("score") + F.col("e")).alias("score")))
+        a = leaf_pairs(g, star, leaf, edge, cfg).join(pivots.select(F.col("pivot").alias("node_id")), "node_id")
+        parts.append(a.select(F.col("node_id").alias("pivot"), F.lit(i).alias("slot"), F.col("nbr").alias("leaf"), "score"))
     out = reduce(DataFrame.unionByName, parts)
     return out.groupBy("pivot", "slot", "leaf").agg(F.max("score").alias("score")) if once else out
 
@@ -36,8 +47,7 @@ def pushed_best(g: GraphTables, star: StarQuery, cfg: SearchConfig) -> DataFrame
     """pivot, score: each slot's best is aggregated at the leaves' neighbours first, whoever they are, and shared by all pivots; for many pivots. Nodes may repeat."""
     out = pivot_candidates(g, star, cfg)
     for leaf, edge in zip(star.leaves, star.edges):
-        c = node_candidates(g, leaf, cfg, dict(star.weights).get(leaf.name, ())).withColumnRenamed("node_id", "nbr")
-        best = scored_pairs(g, edge, cfg, False).join(c, "nbr").groupBy(F.col("node_id").alias("pivot")).agg(F.max(F.col("score") + F.col("e")).alias("_s"))
+        best = leaf_pairs(g, star, leaf, edge, cfg).groupBy(F.col("node_id").alias("pivot")).agg(F.max("score").alias("_s"))
         out = out.join(best, "pivot").select("pivot", (F.col("score") + F.col("_s")).alias("score"))
     return out
 

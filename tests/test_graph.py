@@ -109,6 +109,28 @@ def test_anchor(commerce):
     assert tuple(r[0]) == (6000000361, 3000000065, 5000000168, 4000000007, 6663888, 1) and r[19]["score"] == 6608332
 
 
+def test_variable_leaf_is_read_off_the_adjacency(spark):
+    g, nodes, edges = random_graph(spark, 3)
+    q = QueryGraph((*STAR.nodes[:2], QueryNode("any", None, None)), (QueryEdge("p", "x"), QueryEdge("p", "any")))
+    cfg = SearchConfig(node_cutoff=200_000)
+    s = StarQuery.from_graph(q, "p")
+    assert [tuple(r)[:-1] for r in star.star_topk(g, s, 5, cfg).orderBy("rn").collect()] == brute(nodes, edges, q, 5, cfg)
+    alone = StarQuery.from_graph(QueryGraph((q.nodes[0], q.nodes[2]), q.edges[1:]), "p")
+    plan = star.leaf_options(GraphTables(None, g.edges), alone, cfg, spark.createDataFrame([(1,)], "pivot long"))  # no node table is needed
+    assert plan.columns == ["pivot", "slot", "leaf", "score"]
+
+
+def test_scan_one_entry_at_a_time(spark):
+    pair = QueryGraph(STAR.nodes[:2], STAR.edges[:1])
+    g, nodes, edges = random_graph(spark, 7)
+    cfg = SearchConfig(node_cutoff=200_000)
+    rows, seen = baselines.threshold_scan(g, pair, 1, cfg, order="dfs")
+    assert [tuple(r)[:-1] for r in rows.collect()] == brute(nodes, edges, pair, 1, cfg)
+    assert seen["depth"] <= seen["rounds"] <= 2 * seen["depth"]
+    with pytest.raises(ValueError):
+        baselines.threshold_scan(g, pair, 1, cfg, order="best")
+
+
 class Fixed:
     def __init__(self, rows):
         self.rows = rows
