@@ -338,7 +338,7 @@ W = {
     "w2_vary_k": [("bounded", wl.BOUNDED, "star", k, D[2]) for k in (1, 5, 10, 20, 50, 100)],
     "w2_vary_k_direct": [("star4", wl.FOUR_STAR, m, k, CFG) for m in ("star", "threshold") for k in (1, 20, 100)],
     "w3_star_size": [(f"size{n}", q, m, 20, D[2]) for n, q in wl.BOUNDED_SIZES.items() if n < 5 for m in ("star", "traverse")[: 2 if n < 4 else 1]],
-    "w3_star_size_direct": [(f"size{n}", q, m, 20, CFG) for n, q in wl.SIZES.items() for m in ("star", "threshold")],
+    "w3_star_size_direct": [(f"size{n}", q, m, 20, CFG) for n, q in wl.SIZES.items() for m in ("star", "threshold")[: 2 if n < 5 else 1]],  # the scan lists every match of what it reads, and from five nodes on there are too many
     "w4_complex": [(n, wl.GENERAL[n], m, k, CFG) for n in ("triangle", "q55") for k in (1, 20) for m in ("rank_join", "threshold")],
     "w7_query_size": [(n, q, "rank_join", 20, CFG) for n, q in wl.GENERAL.items()],
 }
